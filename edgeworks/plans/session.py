@@ -2,11 +2,27 @@
 
 from __future__ import annotations
 
+import os
+import shutil
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+ROOT = Path(__file__).resolve().parents[2]
+
+
+def ship(spark: SparkSession) -> None:
+    """Send this package to the workers, once a session, unless they find it by their own path."""
+    context = spark.sparkContext
+    found = [os.getcwd(), *os.environ.get("PYTHONPATH", "").split(os.pathsep)]
+    if getattr(context, "_edgeworks_shipped", False) or str(ROOT) in map(os.path.realpath, filter(None, found)):
+        return
+    folder = tempfile.mkdtemp(prefix="edgeworks-ship-")
+    context.addPyFile(shutil.make_archive(f"{folder}/edgeworks", "zip", ROOT, "edgeworks"))
+    context._edgeworks_shipped = True
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; one of our own only where none is configured (tests)."""
@@ -33,5 +49,6 @@ def reliable(df: DataFrame) -> DataFrame:
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     """One of the given Parquet tables, pruned to ``columns`` if any are named."""
+    ship(spark)
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
