@@ -6,21 +6,52 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgeworks.llm import quality, secrets
+from edgeworks.llm import knn, language, packing, quality, secrets, warc
 from edgeworks.plans.session import table
 
 
+def op1_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(spark, table(spark, sf_dir, "pages"))
+
+
 def op2_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents"))
 
 
+def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"))
+
+
+def op6_language_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identify(table(spark, sf_dir, "documents"))
+
+
+def op7_voronoi_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return knn.top_k_of_every(table(spark, sf_dir, "embeddings"))
+
+
 def op9_line_first_cleaning(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.digest(table(spark, sf_dir, "documents"))
 
 
+QUERIES = (
+    op1_warc_round_trip,
+    op2_secret_ledger,
+    op4_best_fit_packing,
+    op6_language_profiles,
+    op7_voronoi_top_k,
+    op9_line_first_cleaning,
+)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_secret_ledger, op9_line_first_cleaning)}
+    return {f.__name__: f for f in QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_secret_ledger": secrets.oracle(), "op9_line_first_cleaning": quality.oracle()}
+    return {
+        "op1_warc_round_trip": warc.ORACLE,
+        "op2_secret_ledger": secrets.oracle(),
+        "op7_voronoi_top_k": knn.ORACLE,
+        "op9_line_first_cleaning": quality.oracle(),
+    }
