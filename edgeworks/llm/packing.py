@@ -220,7 +220,7 @@ def _packer(level: int, capacity: int, last: bool):
     return pack
 
 
-def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, part_pieces: int = 20_000, least_parts: int = 32, fan: int = 8) -> DataFrame:
+def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, part_pieces: int = 4096, fan: int = 8) -> DataFrame:
     """``doc_id, piece, start, length, ids_crc32, sequence_id, offset`` of each piece.
 
     ``part_pieces`` bounds a partition, ``fan`` the number of partitions that exchange. An empty table gives no rows.
@@ -229,7 +229,7 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, par
     whole = pieces.filter(F.col("length") == capacity).withColumns({
         "sequence_id": F.monotonically_increasing_id() + F.lit(1 << 62), "offset": F.lit(0).cast("long")})
     open_pieces = pieces.filter(F.col("length") < capacity)
-    parts = max(least_parts, -(-open_pieces.count() // part_pieces))
+    parts = max(1, -(-open_pieces.count() // part_pieces))
     pool = open_pieces.withColumn("part", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(parts)))
     out, level = [whole], 0
     names = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]
