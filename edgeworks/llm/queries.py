@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgeworks.llm import knn, language, packing, quality, secrets, warc
+from edgeworks.llm import jaccard, knn, language, packing, quality, secrets, warc
 from edgeworks.plans.session import table
 
 
@@ -34,6 +34,10 @@ def op9_line_first_cleaning(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.digest(table(spark, sf_dir, "documents"))
 
 
+def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.near_duplicates(table(spark, sf_dir, "documents")).drop("n_links")
+
+
 QUERIES = (
     op1_warc_round_trip,
     op2_secret_ledger,
@@ -41,6 +45,7 @@ QUERIES = (
     op6_language_profiles,
     op7_voronoi_top_k,
     op9_line_first_cleaning,
+    op10_ngram_jaccard_join,
 )
 
 
@@ -54,4 +59,5 @@ def oracle_sql() -> dict[str, str]:
         "op2_secret_ledger": secrets.oracle(),
         "op7_voronoi_top_k": knn.ORACLE,
         "op9_line_first_cleaning": quality.oracle(),
+        "op10_ngram_jaccard_join": jaccard.ORACLE,
     }
