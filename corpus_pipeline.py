@@ -4,20 +4,43 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgeworks.llm import quality, secrets
+from edgeworks.llm import jaccard, mixing, packing, quality, secrets
 from edgeworks.plans.session import fresh_dir, table
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the rules reject go; failing lines of the others go."""
     return quality.stage(docs)
 
 
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group stays."""
+    return jaccard.stage(docs)
+
+
 def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every secret is replaced by a mark; all documents stay."""
     return secrets.redact(docs)
 
 
-STAGES = [("quality_rules", quality_rules), ("secret_scans", secret_scans)]
-ORACLE_SQL = None
+def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every document at least once, those of small sources up to twice."""
+    return mixing.mix(docs, mixing.Target(repetition=2.0))
+
+
+def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token pieces with their sequence and offset."""
+    return packing.pack(docs)
+
+
+STAGES = [
+    ("quality_rules", quality_rules),
+    ("near_duplicates", near_duplicates),
+    ("secret_scans", secret_scans),
+    ("source_mixing", source_mixing),
+    ("best_fit_packing", best_fit_packing),
+]
+ORACLE_SQL = None  # tokenising and packing are beyond SQL; tests/llm/test_pipeline.py checks every stage
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
