@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from edgeworks.operators import layouts
 from edgeworks.operators.config import Config
-from edgeworks.operators.engine import Log, Prepared, fixed_plans, messages, pick_flow, prepare, settle, small
+from edgeworks.operators.engine import CHECKPOINT_EVERY, Log, Prepared, fixed_plans, messages, pick_flow, prepare, settle, small
 from edgeworks.plans.session import reliable
 
 SCALE = 10**12
@@ -31,44 +31,30 @@ def _touched(p: Prepared, flow: str, frontier_edges: int, need_edges: int) -> in
     return frontier_edges if flow == "push" else need_edges
 
 
-def _minimum_loop(p: Prepared, start: DataFrame, message, settled_once: bool, max_iters: int, log: Log, degree: DataFrame, in_degree: DataFrame, counted: bool) -> DataFrame:
-    """Propagate minima until nothing improves. ``start`` is ``id, value``; ``settled_once`` never revisits a vertex."""
-    state, frontier = reliable(start), None
-    frontier, n_front = state, state.count()
-    every = layouts_ids(p)
+def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: Log, degree: DataFrame, in_edges: int, counted: bool) -> DataFrame:
+    """Propagate minima until nothing improves; ``start`` is ``id, value``.
+
+    The state is the least of all values a vertex ever had, so a step adds its improvements and is one job.
+    """
+    history = frontier = reliable(start)
+    n_front = history.count()
     for step in range(max_iters):
         if not n_front:
             break
-        began = time.time()
-        front_edges = 0
+        began, front_edges = time.time(), 0
         if counted or p.config.flow == "push_pull":
             front_edges = frontier.join(degree, "id").agg(F.sum("deg")).first()[0] or 0
         flow = pick_flow(p.config, front_edges, p.n_edges)
-        need, need_edges = None, p.n_edges
-        if flow == "pull" and settled_once and p.cells is None and p.edges is None:
-            need = every.join(state, "id", "left_anti")
-            if counted:
-                need_edges = need.join(in_degree, "id").agg(F.sum("deg")).first()[0] or 0
-        early = settled_once and p.config.early_stop and flow == "pull"
-        got = messages(p, frontier.select("id", "value"), n_front, flow, message, F.min, need, early)
-        if settled_once:
-            new = got.join(state, "id", "left_anti").select("id", F.col("msg").alias("value"))
-        else:
-            new = got.join(state.select("id", F.col("value").alias("old")), "id", "left").filter("old is null or msg < old").select("id", F.col("msg").alias("value"))
-        new = settle(new, step)
+        got = messages(p, frontier, n_front, flow, message, F.min)
+        old = history.groupBy("id").agg(F.min("value").alias("old"))
+        new = got.join(old, "id", "left").filter("old is null or msg < old").select("id", F.col("msg").alias("value")).persist()
         n_new = new.count()
-        log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, need_edges), n_new, time.time() - began)
-        if settled_once:
-            merged = state.unionByName(new)
-        else:
-            merged = state.join(new.select("id"), "id", "left_anti").unionByName(new)
-        state, frontier, n_front = settle(merged, step), new, n_new
-    return state
-
-
-def layouts_ids(p: Prepared) -> DataFrame:
-    spark = next(x for x in (p.edges, p.outs, p.ins, p.cells) if x is not None).sparkSession
-    return spark.range(p.n).select("id")
+        log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, in_edges), n_new, time.time() - began)
+        history = history.unionByName(new)
+        if step % CHECKPOINT_EVERY == CHECKPOINT_EVERY - 1:
+            history, new = reliable(history.groupBy("id").agg(F.min("value").alias("value"))), reliable(new)
+        frontier, n_front = new, n_new
+    return history.groupBy("id").agg(F.min("value").alias("value"))
 
 
 def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int = 10_000, counted: bool = False) -> Run:
@@ -82,8 +68,8 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
     start = spark.createDataFrame([(source, 0, None)], "id long, depth int, parent long")
     both = layouts.undirect(edges) if config.undirected else edges
     degree = layouts.degrees(both)
-    state, frontier, n_front = reliable(start), reliable(start.select("id")), 1
-    in_degree = layouts.degrees(both, "dst")
+    state, n_front = reliable(start), 1
+    frontier, in_degree = state.select("id"), layouts.degrees(both, "dst")
     for step in range(max_iters):
         if not n_front:
             break
@@ -99,10 +85,14 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
         early = config.early_stop and flow == "pull" and config.sorted_lists  # the first hit is the least parent only in sorted lists
         active = frontier.select("id", F.col("id").alias("value"))
         got = messages(p, active, n_front, flow, lambda v, w, s: v, F.min, need, early)
-        new = settle(got.join(state.select("id"), "id", "left_anti").select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent")), step)
+        new = got.join(state.select("id"), "id", "left_anti").select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent")).persist()
         n_new = new.count()
         log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, need_edges), n_new, time.time() - began)
-        state, frontier, n_front = settle(state.unionByName(new), step), new.select("id"), n_new
+        state = state.unionByName(new)
+        if step % CHECKPOINT_EVERY == CHECKPOINT_EVERY - 1:
+            state = reliable(state.coalesce(int(spark.conf.get("spark.sql.shuffle.partitions"))))
+            new = reliable(new)
+        frontier, n_front = new.select("id"), n_new
     return Run(state, log, p)
 
 
@@ -117,7 +107,7 @@ def wcc(edges: DataFrame, n: int, config: Config, max_iters: int = 10_000, count
     p = prepare(edges, n, config)
     log, both = Log(), layouts.undirect(edges)
     start = both.select(F.col("src").alias("id")).distinct().select("id", F.col("id").alias("value"))
-    out = _minimum_loop(p, start, lambda v, w, s: v, False, max_iters, log, layouts.degrees(both), layouts.degrees(both, "dst"), counted)
+    out = _minimum_loop(p, start, lambda v, w, s: v, max_iters, log, layouts.degrees(both), p.n_edges, counted)
     return Run(out.select("id", F.col("value").alias("component")), log, p)
 
 
@@ -127,7 +117,7 @@ def sssp(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
         raise ValueError("weights must be 0 or more")
     p, log = prepare(edges, n, config), Log()
     start = edges.sparkSession.createDataFrame([(source, 0)], "id long, value long")
-    out = _minimum_loop(p, start, lambda v, w, s: v + w, False, max_iters, log, layouts.degrees(edges), layouts.degrees(edges, "dst"), counted)
+    out = _minimum_loop(p, start, lambda v, w, s: v + w, max_iters, log, layouts.degrees(edges), p.n_edges, counted)
     return Run(out.select("id", F.col("value").alias("dist")), log, p)
 
 

@@ -19,7 +19,7 @@ EDGES: dict[str, str] = {
     "rate": f"SELECT o_custkey AS src, l_partkey + 10000000 AS dst, 1 + CAST(sum(l_quantity) AS BIGINT) % 5 AS w FROM ({BOUGHT}) GROUP BY 1, 2",
     "supply": f"SELECT o_custkey AS src, l_suppkey + 10000000 AS dst, count(*) AS w FROM ({BOUGHT}) GROUP BY 1, 2",
     "regions": f"SELECT CAST(s_nationkey AS BIGINT) AS src, CAST(c_nationkey AS BIGINT) AS dst, count(*) AS w FROM ({BOUGHT}) JOIN supplier ON l_suppkey = s_suppkey JOIN customer ON o_custkey = c_custkey WHERE s_nationkey <> c_nationkey GROUP BY 1, 2",
-    "road": """WITH pt AS (SELECT user_id, event_id, epoch_ms(ts) AS ms, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS k FROM events WHERE user_id < 24),
+    "road": """WITH pt AS (SELECT user_id, event_id, epoch_us(ts) // 1000 AS ms, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS k FROM events WHERE user_id < 24),
       one AS (SELECT a.event_id AS src, b.event_id AS dst, greatest(abs(a.ms - b.ms), 1) AS w FROM pt a JOIN pt b
         ON (a.user_id = b.user_id AND a.k + 1 = b.k) OR (a.user_id + 1 = b.user_id AND a.k = b.k AND a.k % 8 = a.user_id * 5 % 8))
       SELECT DISTINCT * FROM (SELECT src, dst, w FROM one UNION ALL SELECT dst, src, w FROM one)""",

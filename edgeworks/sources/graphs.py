@@ -67,7 +67,7 @@ def road(spark: SparkSession, d: str, users_: int = 24, rung: int = 8) -> DataFr
     """A lattice of high diameter and degree 4 at most; both ways, weights are time gaps in milliseconds."""
     ev = table(spark, d, "events", "event_id", "ts", "user_id").filter(F.col("user_id") < users_)
     k = F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "event_id")) - 1
-    at = ev.select("user_id", "event_id", F.expr("timestampdiff(MILLISECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)").alias("ms"), k.alias("k"))
+    at = ev.select("user_id", "event_id", F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts) div 1000").alias("ms"), k.alias("k"))
     a, b = at.alias("a"), at.alias("b")
     gap = F.greatest(F.abs(F.col("a.ms") - F.col("b.ms")), F.lit(1)).alias("w")
     ends = [F.col("a.event_id").alias("src"), F.col("b.event_id").alias("dst"), gap]
