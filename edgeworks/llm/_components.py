@@ -2,34 +2,39 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from edgeworks.plans.session import reliable
 
 
+def _tidy(links: DataFrame) -> DataFrame:
+    return links.filter("a <> b").distinct()
+
+
 def _large(links: DataFrame) -> DataFrame:
+    """Every greater neighbour of a node is linked to the node's least neighbour."""
     both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    least = reliable(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m")))
-    return both.join(least, "a").filter(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
+    least = F.least(F.min("b").over(Window.partitionBy("a")), F.col("a"))
+    return both.withColumn("m", least).filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
 
 
 def _small(links: DataFrame) -> DataFrame:
+    """A node and its lesser neighbours are linked to the least of them."""
     down = links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    least = reliable(down.groupBy("a").agg(F.min("b").alias("m")))
-    moved = down.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-    return moved.unionByName(least.select("a", F.col("m").alias("b")))
+    moved = down.withColumn("m", F.min("b").over(Window.partitionBy("a")))
+    return moved.select(F.explode(F.array(F.struct(F.col("b").alias("a"), F.col("m").alias("b")), F.struct(F.col("a").alias("a"), F.col("m").alias("b")))).alias("x")).select("x.a", "x.b")
 
 
 def components(links: DataFrame, rounds: int = 40) -> DataFrame:
     """``node, comp`` of every node in ``links`` (``a, b`` longs); ``comp`` is the smallest node reachable.
 
-    Nodes without links have no row. Every round is checkpointed in the shared folder.
+    Nodes without links have no row. Every round is checkpointed in the shared folder; windows stream, so no
+    node's neighbours are held at once.
     """
-    tidy = lambda df: df.filter("a <> b").distinct()
-    now, state = reliable(tidy(links.select("a", "b"))), None
+    now, state = _tidy(links.select("a", "b")), None
     for _ in range(rounds):
-        now = reliable(tidy(_small(tidy(_large(now)))))
+        now = reliable(_tidy(_small(_tidy(_large(now)))))
         seen = tuple(now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if seen == state:
             break

@@ -79,7 +79,8 @@ def anchors(texts: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.
 
 
 def _bucket(h: np.ndarray) -> np.ndarray:
-    return (h.view(U64) >> U64(64 - SKETCH_BITS)).astype(np.int64)
+    """Anchors are least hashes, so they crowd near zero: their bucket comes from mixed bits."""
+    return (mix(h.view(U64)) >> U64(64 - SKETCH_BITS)).astype(np.int64)
 
 
 def shard_counts(rows: DataFrame, unit: Unit) -> np.ndarray:
@@ -107,30 +108,29 @@ def shard_counts(rows: DataFrame, unit: Unit) -> np.ndarray:
 
 
 def _places(rows: DataFrame, unit: Unit, shards: np.ndarray) -> DataFrame:
-    """``h, salt, key, p0, p1`` of every anchor."""
+    """``h, key, p0`` of every anchor that is not frequent; frequent ones are known to repeat."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, keys = texts_of(batch), batch.column(0).to_numpy()
             for s, e in slices(texts):
-                h, d, p0, p1 = anchors(texts[s:e], unit)
-                key = keys[s:e][d]
-                salt = (mix(key.view(U64)) % shards[_bucket(h)].astype(U64)).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(salt), pa.array(key), pa.array(p0.astype(np.int32)), pa.array(p1.astype(np.int32))], names=["h", "salt", "key", "p0", "p1"])
+                h, d, p0, _ = anchors(texts[s:e], unit)
+                rare = shards[_bucket(h)] == 1
+                yield pa.RecordBatch.from_arrays([pa.array(h[rare]), pa.array(keys[s:e][d[rare]]), pa.array(p0[rare].astype(np.int32))], names=["h", "key", "p0"])
 
-    return rows.select("key", "text").mapInArrow(run, "h long, salt int, key long, p0 int, p1 int")
+    return rows.mapInArrow(run, "h long, key long, p0 int")
 
 
-def _repeated(places: DataFrame, shards: np.ndarray) -> DataFrame:
-    """The anchors seen twice or more, and all that are dealt over several shards. Groups stream by; none is held."""
+def _repeated(places: DataFrame) -> DataFrame:
+    """``key, p0`` of the anchors seen twice or more. Groups stream by in order; none is held."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, held = None, None  # the previous row's hash; that row, while it may be alone
         for batch in batches:
             if not batch.num_rows:
                 continue
-            h = batch.column(0).to_numpy()
-            keep = shards[_bucket(h)] > 1
+            h, rest = batch.column(0).to_numpy(), batch.select(["key", "p0"])
+            keep = np.zeros(len(h), bool)
             same = h[1:] == h[:-1]
             keep[1:] |= same
             keep[:-1] |= same
@@ -138,43 +138,56 @@ def _repeated(places: DataFrame, shards: np.ndarray) -> DataFrame:
                 keep[0] = True
                 if held is not None:
                     yield held
-            held = None if keep[-1] else batch.slice(batch.num_rows - 1, 1)
+            held = None if keep[-1] else rest.slice(batch.num_rows - 1, 1)
             last = h[-1]
-            yield batch.filter(pa.array(keep))
+            yield rest.filter(pa.array(keep))
 
-    return places.repartition("h", "salt").sortWithinPartitions("h", "salt").mapInArrow(run, "h long, salt int, key long, p0 int, p1 int")
+    return places.repartition("h").sortWithinPartitions("h").mapInArrow(run, "key long, p0 int")
 
 
-def _stretches(rows: DataFrame, repeated: DataFrame, unit: Unit) -> DataFrame:
-    """``h, salt, key, lo, starts, body``: the text around each repeated anchor; overlapping ones of a document are one."""
+def _stretches(rows: DataFrame, repeated: DataFrame, unit: Unit, shards: np.ndarray) -> DataFrame:
+    """``h, salt, key, lo, starts, body``: the text around each repeated anchor; overlapping ones of a document are one.
+
+    Anchors are found again in the text, so only their places travel.
+    """
     w = unit.window
-    of_doc = repeated.groupBy("key").agg(F.collect_list(F.struct("h", "salt", "p0", "p1")).alias("found"))
+    of_doc = repeated.repartition("key").groupBy("key").agg(F.collect_list("p0").alias("found"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, keys = texts_of(batch), batch.column(0).to_numpy()
-            lists = batch.column(2)
-            offsets, flat = lists.offsets.to_numpy(), lists.values.flatten()
-            h, salt, p0, p1 = (x.to_numpy() for x in flat)
+            listed = batch.column(2)
+            count = listed.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            bound = np.concatenate([[0], np.cumsum(count)])
+            known = np.sort(np.repeat(np.arange(len(texts)), count) << 40 | listed.flatten().to_numpy().astype(np.int64))
             for s, e in slices(texts):
-                a, b = int(offsets[s]), int(offsets[e])
-                owner = np.repeat(np.arange(e - s), np.diff(offsets[s : e + 1]))
-                hs, ss, x, y = h[a:b], salt[a:b], p0[a:b].astype(np.int64), p1[a:b].astype(np.int64)
-                order = np.lexsort((x, hs, owner))
-                owner, hs, ss, x, y = (v[order] for v in (owner, hs, ss, x, y))
-                new = np.concatenate([[True], (owner[1:] != owner[:-1]) | (hs[1:] != hs[:-1]) | (x[1:] > y[:-1] + w)])
+                hs, own, x, y = anchors(texts[s:e], unit)
+                mine = known[bound[s] : bound[e]]
+                code = (own + s) << 40 | x
+                at = np.searchsorted(mine, code)
+                seen = np.zeros(len(code), bool) if not len(mine) else mine[np.minimum(at, len(mine) - 1)] == code
+                keep = seen | (shards[_bucket(hs)] > 1)
+                if not keep.any():
+                    continue
+                hs, own, x, y = (v[keep] for v in (hs, own, x, y))
+                order = np.lexsort((x, hs, own))
+                hs, own, x, y = (v[order] for v in (hs, own, x, y))
+                new = np.concatenate([[True], (own[1:] != own[:-1]) | (hs[1:] != hs[:-1]) | (x[1:] > y[:-1] + w)])
                 at = np.flatnonzero(new)
-                lo, hi, own = x[at], y[np.append(at[1:], len(x)) - 1], owner[at]
+                lo, hi, own, hs = x[at], y[np.append(at[1:], len(x)) - 1], own[at], hs[at]
+                key = keys[s:e][own]
+                salt = (mix(key.view(U64)) % shards[_bucket(hs)].astype(U64)).astype(np.int32)
                 _, doc, buf, start, end = unit.symbols(texts[s:e])
                 base = np.searchsorted(doc, own)
                 from_, to = start[base + lo], end[base + hi + w - 1]
                 data = buf.tobytes()
                 body = [data[i:j] for i, j in zip(from_.tolist(), to.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(hs[at]), pa.array(ss[at]), pa.array(keys[s:e][own]), pa.array(lo.astype(np.int32)), pa.array((hi - lo + 1).astype(np.int32)), pa.array(body, pa.binary())],
+                    [pa.array(hs), pa.array(salt), pa.array(key), pa.array(lo.astype(np.int32)), pa.array((hi - lo + 1).astype(np.int32)), pa.array(body, pa.binary())],
                     names=["h", "salt", "key", "lo", "starts", "body"])
 
-    return rows.select("key", "text").join(of_doc, "key").select("key", "text", "found").mapInArrow(run, "h long, salt int, key long, lo int, starts int, body binary")
+    joined = rows.join(of_doc, "key", "left").select("key", "text", "found")
+    return joined.mapInArrow(run, "h long, salt int, key long, lo int, starts int, body binary")
 
 
 Kernel = Callable[[np.ndarray, np.ndarray, np.ndarray, list[bytes], Unit], tuple[np.ndarray, np.ndarray, np.ndarray]]
@@ -257,24 +270,37 @@ def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
     return rows.mapInArrow(run, "key long, p int, n int")
 
 
-def numbered(docs: DataFrame) -> tuple[DataFrame, bool]:
-    """``key, doc_id, text, copies``: a key that is unique and ascends with doc_id; the doc_id itself where that is so.
+def numbered(docs: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """``key, text`` with a key that is unique and ascends with doc_id: the doc_id itself where it is unique.
 
-    Rows that repeat a doc_id with the same text are one document, given as often as it stands; a null doc_id comes last.
+    Elsewhere rows that repeat a doc_id with the same text are one document; the second table says which
+    ``doc_id`` and how many ``copies`` a key stands for. A null doc_id comes last.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     if rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1 or doc_id is null").isEmpty():
-        return rows.filter("doc_id is not null").select(F.col("doc_id").alias("key"), "doc_id", "text", F.lit(1).alias("copies")), True
+        return rows.filter("doc_id is not null").select(F.col("doc_id").alias("key"), "text"), None
     once = rows.groupBy("doc_id", "text").agg(F.count(F.lit(1)).cast("int").alias("copies")).orderBy(F.col("doc_id").asc_nulls_last(), "text")
-    return reliable(once.select(F.monotonically_increasing_id().alias("key"), "doc_id", "text", "copies")), False
+    once = reliable(once.select(F.monotonically_increasing_id().alias("key"), "doc_id", "text", "copies"))
+    return once.select("key", "text"), once.select("key", "doc_id", "copies")
+
+
+def renamed(out: DataFrame, names: DataFrame | None) -> DataFrame:
+    """``key`` turned back into doc_id, each row as often as its document stands."""
+    if names is None:
+        return out.withColumnRenamed("key", "doc_id")
+    many = out.join(names, "key").withColumn("__i", F.explode(F.sequence(F.lit(1), F.col("copies"))))
+    return many.select("doc_id", *[c for c in out.columns if c != "key"])
 
 
 def removals(rows: DataFrame, unit: Unit, kernel: Kernel) -> DataFrame:
-    """``key, runs``: of each document with removed windows, their starts as (p, n)."""
+    """``key, text, runs``: every document with its removed windows, their starts as (p, n).
+
+    Both joins read the documents' text dealt by key, so that it is shuffled once.
+    """
     shards = shard_counts(rows, unit)
-    repeated = _repeated(_places(rows, unit, shards), shards)
-    judged = _judged(_stretches(rows, repeated, unit), unit, shards, kernel)
-    return _settled(judged, unit.first_stays).groupBy("key").agg(F.collect_list(F.struct("p", "n")).alias("runs"))
+    judged = _judged(_stretches(rows, _repeated(_places(rows, unit, shards)), unit, shards), unit, shards, kernel)
+    found = _settled(judged, unit.first_stays).repartition("key").groupBy("key").agg(F.collect_list(F.struct("p", "n")).alias("runs"))
+    return rows.join(found, "key", "left").select("key", "text", "runs")
 
 
 def covered(n: int, runs: list[dict] | None, window: int) -> np.ndarray:

@@ -24,7 +24,7 @@ from edgeworks.plans.session import reliable
 SHINGLE = 5
 PERCENT = 75
 SKETCH_BITS = 18  # counters of the frequency sketch; its size never grows with the data
-SIGNATURE_WORDS = 16  # of 64 bits
+SIGNATURE_BITS = 2  # for each shingle, rounded up to a power of two
 TILE = 1024
 BROADCAST_ROWS = 50_000  # of 8 bytes; a longer list of nodes is joined by a shuffle
 
@@ -52,9 +52,24 @@ def node_of(x: np.ndarray) -> int:
 
 
 def signature(x: np.ndarray) -> bytes:
-    """Bit i is the parity of the number of shingles that hash to i."""
-    bits = np.bincount((mix(x) >> U64(64 - 10)).astype(np.int64), minlength=64 * SIGNATURE_WORDS) & 1
-    return np.packbits(bits.astype(np.uint8)).tobytes()
+    """Bit i is the parity of the number of shingles that hash to i; a power of two of bits, 64 at least."""
+    bits = max(64, 1 << int(SIGNATURE_BITS * max(1, len(x)) - 1).bit_length())
+    flags = np.bincount((mix(x) & U64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(flags.astype(np.uint8), bitorder="little").tobytes()
+
+
+def folded(x: np.ndarray, words: int) -> np.ndarray:
+    """The signature with fewer bits: parities of the same low hash bits add up."""
+    while x.shape[-1] > words:
+        half = x.shape[-1] // 2
+        x = x[..., :half] ^ x[..., half:]
+    return x
+
+
+def differing(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Bits in which signatures differ, at the smaller width: a lower bound of shingles that only one set has."""
+    words = min(x.shape[-1], y.shape[-1])
+    return np.bitwise_count(folded(x, words) ^ folded(y, words)).sum(-1).astype(np.int64)
 
 
 def _reach(n: np.ndarray) -> np.ndarray:
@@ -66,9 +81,8 @@ def _sizes_fit(a, b):
     return (100 * np.minimum(a, b) >= PERCENT * np.maximum(a, b))
 
 
-def _bits_fit(xa: np.ndarray, xb: np.ndarray, na, nb) -> np.ndarray:
+def _bits_fit(differ: np.ndarray, na, nb) -> np.ndarray:
     """True unless the differing bits rule the pair out: each takes a shingle that only one of the two has."""
-    differ = np.bitwise_count(xa ^ xb).sum(-1).astype(np.int64)
     overlap = (na + nb - differ) // 2
     return 100 * overlap >= PERCENT * (na + nb - overlap)
 
@@ -219,31 +233,30 @@ def _arrays(rows: DataFrame, need: DataFrame) -> DataFrame:
 
 
 def _verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
-    """The pairs ``a, b`` whose arrays reach the similarity."""
+    """The rows ``a, b, ca, cb`` whose arrays reach the similarity."""
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
-            for xa, xb in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+            for xa, xb in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True):
                 u, v = np.frombuffer(xa, U64), np.frombuffer(xb, U64)
                 both = len(u) + len(v) - len(np.union1d(u, v))
                 keep.append(100 * both >= PERCENT * (len(u) + len(v) - both))
-            kept = batch.filter(pa.array(keep, pa.bool_()))
-            yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
+            yield batch.filter(pa.array(keep, pa.bool_())).select(["a", "b", "ca", "cb"])
 
     left = arrays.select(F.col("node").alias("a"), F.col("x").alias("xa"))
     right = arrays.select(F.col("node").alias("b"), F.col("x").alias("xb"))
-    return pairs.select("a", "b").join(left, "a").join(right, "b").select("a", "b", "xa", "xb").mapInArrow(decide, "a long, b long")
+    return pairs.select("a", "b", "ca", "cb").join(left, "a").join(right, "b").select("a", "b", "ca", "cb", "xa", "xb").mapInArrow(decide, "a long, b long, ca long, cb long")
 
 
 def _plausible(pairs: DataFrame, marks: DataFrame) -> DataFrame:
-    """The pairs that sizes and bitmap signatures do not rule out."""
+    """The pairs ``a, b`` that sizes and bitmap signatures do not rule out."""
 
     def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            words = lambda i: np.frombuffer(b"".join(batch.column(i).to_pylist()), U64).reshape(-1, SIGNATURE_WORDS)  # noqa: B023, E731
             na, nb = batch.column(2).to_numpy(), batch.column(3).to_numpy()
-            kept = batch.filter(pa.array(_sizes_fit(na, nb) & _bits_fit(words(4), words(5), na, nb)))
+            differ = [differing(np.frombuffer(x, U64), np.frombuffer(y, U64)) for x, y in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)]
+            kept = batch.filter(pa.array(_sizes_fit(na, nb) & _bits_fit(np.array(differ, np.int64), na, nb)))
             yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
 
     side = lambda c: marks.select(F.col("node").alias(c), F.col("n").alias(f"n{c}"), F.col("blob").alias(f"s{c}"))
@@ -251,41 +264,98 @@ def _plausible(pairs: DataFrame, marks: DataFrame) -> DataFrame:
     return joined.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(bound, "a long, b long")
 
 
+def _tile_pairs(n: np.ndarray, comp: np.ndarray, blobs: list[bytes], left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places (i, j) of plausible pairs between two blocks. Sizes that fit differ by one doubling of the width at most."""
+    width = np.array([len(b) // 8 for b in blobs])
+    at_width: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+    for w in np.unique(width[left]).tolist():  # right members seen at width w: their own, or one doubling folded
+        js = right[(width[right] >= w) & (width[right] <= 2 * w)]
+        at_width[w] = js, np.stack([folded(np.frombuffer(blobs[j], U64), w) for j in js]) if len(js) else np.zeros((0, w), U64)
+        if w > 1:
+            js = right[width[right] == w // 2]
+            at_width[-w] = js, np.stack([np.frombuffer(blobs[j], U64) for j in js]) if len(js) else np.zeros((0, w // 2), U64)
+    a, b = [], []
+    for i in left.tolist():
+        own = np.frombuffer(blobs[i], U64)
+        for w in (int(width[i]), -int(width[i])):
+            js, rows = at_width.get(w, (np.zeros(0, np.int64), None))
+            ok = (comp[js] != comp[i]) & _sizes_fit(n[i], n[js])
+            if ok.any():
+                differ = differing(rows[ok], own[None])
+                near = js[ok][_bits_fit(differ, n[js[ok]], n[i])]
+                a.append(np.full(len(near), i))
+                b.append(near)
+    none = np.zeros(0, np.int64)
+    return np.concatenate([none, *a]), np.concatenate([none, *b])
+
+
 def _tiles(members: DataFrame, comps: DataFrame, marks: DataFrame) -> DataFrame:
     """``a, b``: plausible pairs of different components inside groups that the bands left apart.
 
-    A group in order of size is cut into blocks; two blocks make a tile, and a tile is one task's work.
+    Groups of the same members count once. A group in order of size is cut into blocks; two blocks make a
+    tile, and a tile is one task's work.
     """
     named = members.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    apart = reliable(named.groupBy("h").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("h"))
+    whole = named.groupBy("h").agg(
+        F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("k"),
+        F.sum(F.xxhash64("node").cast("decimal(38,0)")).alias("s"), F.sum(F.xxhash64("node", F.lit(7)).cast("decimal(38,0)")).alias("t"))
+    apart = reliable(whole.filter("lo <> hi").groupBy("k", "s", "t").agg(F.min("h").alias("h")).select("h"))
     order = Window.partitionBy("h").orderBy("n", "node")
     part = named.join(apart, "h", "left_semi").withColumn("block", F.floor((F.row_number().over(order) - 1) / TILE).cast("int"))
-    part = reliable(part)
+    part = reliable(part.select("h", "block", "node", "n", "comp"))
     blocks = reliable(part.groupBy("h", "block").agg(F.min("n").alias("from"), F.max("n").alias("to")))
     one, two = blocks.alias("one"), blocks.alias("two")
-    tiles = one.join(two, "h").filter("one.block <= two.block and 100 * one.to >= 75 * two.from").select("h", F.col("one.block").alias("x"), F.col("two.block").alias("y"))
+    tiles = one.join(two, "h").filter(f"one.block <= two.block and 100 * one.to >= {PERCENT} * two.from").select("h", F.col("one.block").alias("x"), F.col("two.block").alias("y"))
     tiles = tiles.withColumn("block", F.explode(F.array_distinct(F.array("x", "y"))))
     rows = part.join(tiles, ["h", "block"]).join(marks.select("node", "blob"), "node")
 
-    def tile(pdf):
-        pdf = pdf.reset_index(drop=True)
-        words = np.frombuffer(b"".join(pdf["blob"]), U64).reshape(-1, SIGNATURE_WORDS)
-        n, comp, node = pdf["n"].to_numpy().astype(np.int64), pdf["comp"].to_numpy(), pdf["node"].to_numpy()
-        block = pdf["block"].to_numpy()
+    def tile(pdf: pd.DataFrame) -> pd.DataFrame:
+        block, node = pdf["block"].to_numpy(), pdf["node"].to_numpy()
         left, right = np.flatnonzero(block == pdf["x"].iloc[0]), np.flatnonzero(block == pdf["y"].iloc[0])
-        a, b = [], []
-        for i in left:
-            ok = (comp[right] != comp[i]) & (node[right] != node[i]) & _sizes_fit(n[i], n[right])
-            near = right[ok]
-            near = near[_bits_fit(words[near], words[i][None], n[near], n[i])]
-            a.append(np.full(len(near), node[i]))
-            b.append(node[near])
-        a, b = np.concatenate([np.zeros(0, np.int64), *a]), np.concatenate([np.zeros(0, np.int64), *b])
-        return pd.DataFrame({"a": np.minimum(a, b), "b": np.maximum(a, b)}).drop_duplicates()
+        a, b = _tile_pairs(pdf["n"].to_numpy().astype(np.int64), pdf["comp"].to_numpy(), pdf["blob"].tolist(), left, right)
+        return pd.DataFrame({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])}).drop_duplicates()
 
     return rows.select("h", "x", "y", "block", "node", "n", "comp", "blob").groupBy("h", "x", "y").applyInPandas(tile, "a long, b long").distinct()
 
 
+def _resolve(pool: DataFrame, rows: DataFrame, arrays: DataFrame | None, links: DataFrame | None, comps: DataFrame | None):
+    """Decide pairs until none joins two components: one for each pair of components, then eight, sixty-four, ...
+
+    Before there are components, one center for each node comes first. A pair inside a component needs no
+    decision, so a group of any size takes about as many as it has members. New links contract components,
+    not nodes.
+    """
+    step = 0
+    while True:
+        if comps is None:
+            named = pool.withColumns({"ca": F.col("a"), "cb": F.col("b")})
+            turn = Window.partitionBy("b").orderBy("a")
+        else:
+            label = lambda c: comps.select(F.col("node").alias(c), F.col("comp").alias(f"c{c}"))  # noqa: B023, E731
+            named = pool.select("a", "b").join(label("a"), "a", "left").join(label("b"), "b", "left")
+            named = named.withColumns({"ca": F.coalesce("ca", "a"), "cb": F.coalesce("cb", "b")}).filter("ca <> cb")
+            turn = Window.partitionBy(F.least("ca", "cb"), F.greatest("ca", "cb")).orderBy(F.xxhash64("a", "b"), "a", "b")
+        named = reliable(named.withColumn("turn", F.row_number().over(turn)).select("a", "b", "ca", "cb", "turn"))
+        if named.isEmpty():
+            return arrays, links, comps
+        now = named.filter(F.col("turn") <= 8**step)
+        ends = now.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+        missing = reliable(ends if arrays is None else ends.join(arrays.select("node"), "node", "left_anti"))
+        if not missing.isEmpty():
+            more = reliable(_arrays(rows, missing))
+            arrays = more if arrays is None else arrays.unionByName(more)
+        found = reliable(_verified(now, arrays))
+        links = found.select("a", "b") if links is None else links.unionByName(found.select("a", "b"))
+        joined = reliable(components(found.select(F.col("ca").alias("a"), F.col("cb").alias("b"))))
+        if comps is None:
+            comps = joined
+        else:
+            moved = comps.join(joined.select(F.col("node").alias("comp"), F.col("comp").alias("to")), "comp", "left").select("node", F.coalesce("to", "comp").alias("comp"))
+            fresh = joined.join(comps.select("node"), "node", "left_anti").select("node", "comp")
+            comps = reliable(moved.unionByName(fresh))
+        pool, step = named.filter(F.col("turn") > 8**step).select("a", "b"), step + 1
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """``doc_id, n_shingles, component_id, n_links``: one row per input row.
 
@@ -299,22 +369,13 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     marks = found.filter("kind = 0 and node is not null").groupBy("node").agg(F.first("n").alias("n"), F.first("blob").alias("blob"))
     classes = _sketch(found.filter("kind = 1"))
     grouped = reliable(_bands(_prefixes(rows, classes)))
-    first = reliable(_plausible(grouped.filter("a <> b").select("a", "b").distinct(), marks))
+    stars = reliable(_plausible(grouped.filter("a <> b").select("a", "b").distinct(), marks))
     members = grouped.filter("h is not null").select("h", F.col("b").alias("node"), "n")
-    ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    arrays = reliable(_arrays(rows, reliable(ends(first))))
-    links = reliable(_verified(first, arrays))
-    comps = reliable(components(links))
-    second = _tiles(members, comps, marks)
-    second = second.join(first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
-    second = reliable(second)
-    missing = reliable(ends(second).join(arrays.select("node"), "node", "left_anti"))
-    if not missing.isEmpty():
-        arrays = arrays.unionByName(reliable(_arrays(rows, missing)))
-    more = reliable(_verified(second, arrays))
-    if not more.isEmpty():
-        links = links.unionByName(more)
-        comps = reliable(components(links))
+    arrays, links, comps = _resolve(stars, rows, None, None, None)
+    if comps is None:
+        comps = marks.limit(0).select("node", F.col("node").alias("comp"))
+        links = marks.limit(0).select(F.col("node").alias("a"), F.col("node").alias("b"))
+    arrays, links, comps = _resolve(reliable(_tiles(members, comps, marks)), rows, arrays, links, comps)
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     named = reliable(comps.join(degree, "node", "left"))
     labelled = of_doc.join(named, "node", "left").withColumn("label", F.coalesce("comp", "node"))

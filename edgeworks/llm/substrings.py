@@ -7,7 +7,6 @@ place that the shard holds at least twice. Intervals of the threshold's length a
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeworks.llm._repeats import Unit, covered, numbered, removals
+from edgeworks.llm._repeats import Unit, covered, numbered, removals, renamed
 from edgeworks.llm._text import U64, texts_of, window_hashes, word_hashes
 
 WINDOW = 35
@@ -125,27 +124,31 @@ def matching_intervals(index: FMIndex, symbols: np.ndarray, first: np.ndarray, l
 def fm_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Of each window of a shard's stretches: seen twice, fingerprint, and whether it stands for its equals elsewhere."""
     w = unit.window
-    h, owner = word_hashes(body)
-    length = starts + w - 1
+    own = np.repeat(np.arange(len(starts)), starts)
+    # Stretches with the same text in one group are indexed once, and all their windows are seen twice.
+    kinds: dict[tuple[int, bytes], int] = {}
+    kind = np.array([kinds.setdefault(x, len(kinds)) for x in zip(group.tolist(), body, strict=True)])
+    _, pick = np.unique(kind, return_index=True)
+    many = np.bincount(kind) > 1
+    h, owner = word_hashes([body[i] for i in pick])
+    length, groups = starts[pick] + w - 1, group[pick]
     # Symbols of one anchor's group never match another's, so a place counts once.
-    _, inv = np.unique(h * U64(0x9E3779B97F4A7C15) ^ group[owner].astype(U64) * U64(0xD6E8FEB86659FD93), return_inverse=True)
+    _, inv = np.unique(h * U64(0x9E3779B97F4A7C15) ^ groups[owner].astype(U64) * U64(0xD6E8FEB86659FD93), return_inverse=True)
     first = np.cumsum(length + 1) - length
     symbols = np.zeros(int((length + 1).sum()), np.int64)
     symbols[np.arange(len(h)) + owner + 1] = inv + 1
-    depth = int(length.max()) + 1
-    index = FMIndex(symbols, int(inv.max()) + 2, depth)
-    s, e = matching_intervals(index, symbols, first, first + length, w)
     mark = np.zeros(len(symbols) + 1, np.int64)
-    np.add.at(mark, s, 1)
-    np.add.at(mark, e - w + 1, -1)
-    own = np.repeat(np.arange(len(starts)), starts)
-    place = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts) + first[own]
-    hit = np.cumsum(mark)[place] > 0
+    if not many.all():
+        index = FMIndex(symbols, int(inv.max()) + 2, int(length.max()) + 1)
+        s, e = matching_intervals(index, symbols, first[~many], (first + length)[~many], w)
+        np.add.at(mark, s, 1)
+        np.add.at(mark, e - w + 1, -1)
+    offset = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts)
+    hit = many[kind[own]] | (np.cumsum(mark)[offset + first[kind[own]]] > 0)
     name, spare = np.zeros(len(own), U64), np.zeros(len(own), bool)
     if split.any():
-        # Where a body starts in the run of all its words; windows never leave their body.
-        begin = np.cumsum(length) - length
-        name = window_hashes(h, w)[place - first[own] + begin[own]]
+        begin = np.cumsum(length) - length  # where a stretch starts in the run of all words; windows never leave theirs
+        name = window_hashes(h, w)[offset + begin[kind[own]]]
         at = np.flatnonzero(split[own])
         _, one = np.unique(np.stack([group[own[at]].astype(U64), name[at]]), axis=1, return_index=True)
         spare[at[one]] = True
@@ -158,31 +161,25 @@ def remove_repeats(docs: DataFrame, unit: Unit = UNIT) -> DataFrame:
     Null text has no words. Rows that repeat a doc_id and its text are one document, given as often as they
     stand, so they do not repeat each other. An empty table gives no rows.
     """
-    rows, _ = numbered(docs)
-    found = removals(rows, unit, fm_kernel)
+    rows, names = numbered(docs)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             total, kept = [], []
-            for text, runs in zip(texts_of(batch), batch.column(3).to_pylist(), strict=True):
+            for text, runs in zip(texts_of(batch), batch.column(2).to_pylist(), strict=True):
                 words = text.split()
                 gone = covered(len(words), runs, unit.window) if runs else ()
                 total.append(len(words))
                 kept.append([w.decode() for w, g in zip(words, gone, strict=True) if not g] if runs else [w.decode() for w in words])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(total, pa.int64()), pa.array([len(k) for k in kept], pa.int64()), pa.array([" ".join(k) for k in kept])], names=["doc_id", "copies", "n_words", "n_kept", "kept"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(total, pa.int64()), pa.array([len(k) for k in kept], pa.int64()), pa.array([" ".join(k) for k in kept])], names=["key", "n_words", "n_kept", "kept"])
 
-    out = rows.join(found, "key", "left").select("doc_id", "copies", "text", "runs").mapInArrow(cut, "doc_id long, copies int, n_words long, n_kept long, kept string")
-    return out.withColumn("__i", F.explode(F.sequence(F.lit(1), F.col("copies")))).drop("copies", "__i")
+    return renamed(removals(rows, unit, fm_kernel).mapInArrow(cut, "key long, n_words long, n_kept long, kept string"), names)
 
 
 def digest(docs: DataFrame) -> DataFrame:
     return remove_repeats(docs).select("doc_id", "n_words", (F.col("n_words") - F.col("n_kept")).alias("n_removed"), F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
 
 
-def sha256(data: bytes) -> str:
-    return hashlib.sha256(data).hexdigest()
-
-
 ORACLE = r"""
     WITH t AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
     g AS (SELECT doc_id, i, md5(array_to_string(w[i:i + 34], ' ')) AS s FROM (SELECT doc_id, w, unnest(range(1, len(w) - 33)) AS i FROM t)),

@@ -14,11 +14,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeworks.llm._repeats import Unit, covered, numbered, removals
+from edgeworks.llm._repeats import Unit, covered, numbered, removals, renamed
 from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, texts_of
 
 THRESHOLD = 100
-UNIT = Unit(words=False, window=THRESHOLD, gram=24, first_stays=True)
+UNIT = Unit(words=False, window=THRESHOLD, gram=36, first_stays=True)
 
 
 def doubling_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -66,13 +66,12 @@ def remove_repeats(docs: DataFrame, unit: Unit = UNIT) -> DataFrame:
     Null text has no bytes. Rows that repeat a doc_id and its text are one document, given as often as they
     stand; a null doc_id comes after all others. An empty table gives no rows.
     """
-    rows, _ = numbered(docs)
-    found = removals(rows, unit, doubling_kernel)
+    rows, names = numbered(docs)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
-            for text, runs in zip(texts_of(batch), batch.column(3).to_pylist(), strict=True):
+            for text, runs in zip(texts_of(batch), batch.column(2).to_pylist(), strict=True):
                 if not runs:
                     out.append((len(text), 0, 0, text))
                     continue
@@ -80,10 +79,9 @@ def remove_repeats(docs: DataFrame, unit: Unit = UNIT) -> DataFrame:
                 spans = int(gone[0]) + int((gone[1:] & ~gone[:-1]).sum())
                 out.append((len(text), int(gone.sum()), spans, np.frombuffer(text, np.uint8)[~gone].tobytes()))
             n, removed, spans, kept = zip(*out, strict=True) if out else ((), (), (), ())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(kept, pa.binary())], names=["doc_id", "copies", "n_bytes", "n_removed", "n_spans", "kept"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(kept, pa.binary())], names=["key", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    out = rows.join(found, "key", "left").select("doc_id", "copies", "text", "runs").mapInArrow(cut, "doc_id long, copies int, n_bytes long, n_removed long, n_spans long, kept binary")
-    return out.withColumn("__i", F.explode(F.sequence(F.lit(1), F.col("copies")))).drop("copies", "__i")
+    return renamed(removals(rows, unit, doubling_kernel).mapInArrow(cut, "key long, n_bytes long, n_removed long, n_spans long, kept binary"), names)
 
 
 def digest(docs: DataFrame) -> DataFrame:

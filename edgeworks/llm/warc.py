@@ -6,7 +6,6 @@ member's first bytes decode to a WARC header, and owns the records that start in
 
 from __future__ import annotations
 
-import hashlib
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -186,10 +185,6 @@ def round_trip(spark: SparkSession, pages: DataFrame, split_bytes: int = 32 << 2
     )
 
 
-def sha256(data: bytes) -> str:
-    return hashlib.sha256(data).hexdigest()
-
-
 ORACLE = """
     WITH p AS (SELECT page_id, coalesce(html, '') AS h, octet_length(encode(coalesce(html, ''))) AS n FROM pages),
     q AS (SELECT *, CASE WHEN n >= 100 THEN min(page_id) OVER (PARTITION BY h) END AS first FROM p)

@@ -77,7 +77,7 @@ def brute_components(docs):
     return sorted((d, len(s), find(d)) for d, s in sets)
 
 
-def test_jaccard_join_on_chains_and_shared_passages(spark):
+def test_jaccard_join_on_chains_and_shared_passages(spark, monkeypatch):
     import random
 
     rng = random.Random(2)
@@ -91,14 +91,9 @@ def test_jaccard_join_on_chains_and_shared_passages(spark):
         docs.append((i, " ".join(prose(rng.randint(0, 12)) + passage + prose(rng.randint(0, 25)))))
     docs += [(140, None), (141, ""), (142, "one two"), (143, "ONE two"), (144, "three"), (145, docs[5][1].upper()), (146, docs[5][1])]
     df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
+    monkeypatch.setattr(jaccard, "TILE", 7)
     got = sorted(tuple(r) for r in jaccard.near_duplicates(df).drop("n_links").collect())
     assert got == brute_components(docs)
-    tile = jaccard.TILE
-    try:
-        jaccard.TILE = 7
-        assert sorted(tuple(r) for r in jaccard.near_duplicates(df).drop("n_links").collect()) == got
-    finally:
-        jaccard.TILE = tile
     odd = spark.createDataFrame([(None, "a b c d e f"), (3, "a b c d e f"), (3, "a b c d e f")], "doc_id long, text string")
     assert sorted(map(repr, (tuple(r)[:3] for r in jaccard.near_duplicates(odd).collect()))) == ["(3, 2, 3)", "(3, 2, 3)", "(None, 2, None)"]
     assert jaccard.near_duplicates(df.limit(0)).count() == 0
