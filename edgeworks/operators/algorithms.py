@@ -31,12 +31,20 @@ def _touched(p: Prepared, flow: str, frontier_edges: int, need_edges: int) -> in
     return frontier_edges if flow == "push" else need_edges
 
 
+def _release(kept: list[DataFrame]) -> None:
+    """Give back the memory of steps that a checkpoint has folded."""
+    for df in kept:
+        df.unpersist()
+    kept.clear()
+
+
 def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: Log, degree: DataFrame, in_edges: int, counted: bool) -> DataFrame:
     """Propagate minima until nothing improves; ``start`` is ``id, value``.
 
     The state is the least of all values a vertex ever had, so a step adds its improvements and is one job.
     """
     history = frontier = reliable(start)
+    kept: list[DataFrame] = []
     n_front = history.count()
     for step in range(max_iters):
         if not n_front:
@@ -51,8 +59,10 @@ def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: L
         n_new = new.count()
         log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, in_edges), n_new, time.time() - began)
         history = history.unionByName(new)
+        kept.append(new)
         if step % CHECKPOINT_EVERY == CHECKPOINT_EVERY - 1:
             history, new = reliable(history.groupBy("id").agg(F.min("value").alias("value"))), reliable(new)
+            _release(kept)
         frontier, n_front = new, n_new
     return history.groupBy("id").agg(F.min("value").alias("value"))
 
@@ -70,6 +80,7 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
     degree = layouts.degrees(both)
     state, n_front = reliable(start), 1
     frontier, in_degree = state.select("id"), layouts.degrees(both, "dst")
+    kept: list[DataFrame] = []
     for step in range(max_iters):
         if not n_front:
             break
@@ -89,9 +100,11 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
         n_new = new.count()
         log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, need_edges), n_new, time.time() - began)
         state = state.unionByName(new)
+        kept.append(new)
         if step % CHECKPOINT_EVERY == CHECKPOINT_EVERY - 1:
             state = reliable(state.coalesce(int(spark.conf.get("spark.sql.shuffle.partitions"))))
             new = reliable(new)
+            _release(kept)
         frontier, n_front = new.select("id"), n_new
     return Run(state, log, p)
 
@@ -148,7 +161,8 @@ def pagerank(edges: DataFrame, n: int, config: Config, iters: int = 10, damping_
             total = F.coalesce(F.col("msg"), F.lit(0).cast(kind)) + F.lit(lost).cast(kind)
             moved = ids.join(small(got, n), "id", "left").withColumn("total", total)
             rank = F.lit(base).cast(kind) + (F.expr(f"({damping_percent}L * total) div 100") if fixed else F.col("total") * (damping_percent / 100))
-            state = settle(moved.select("id", "deg", rank.alias("rank")), step)
+            before, state = state, settle(moved.select("id", "deg", rank.alias("rank")), step)
+            before.unpersist()
             log.add(step + 1, config.flow, n, p.n_edges, n, time.time() - began)
     return Run(state.select("id", "rank"), log, p)
 

@@ -128,9 +128,9 @@ def messages(p: Prepared, active: DataFrame, n_active: int, flow: str, message,
     value = lambda src: message(F.col("value"), F.col("w"), F.col(src))
     if p.cells is not None:
         # Cells are stored so that src sends and dst (or, transposed, src) receives; the owner's id joins the group key.
-        send, take, owner = ("src", "dst", "col_id") if p.config.flow == "push" else ("dst", "src", "row_id")
-        sent = p.cells.join(small(active, n_active), F.col(send) == F.col("id")).select(owner, F.col(take).alias("to"), value(send).alias("msg"))
-        keys = [owner, "to"] if p.config.sync == "owned" else ["to"]
+        keys = ["owner", "to"] if p.config.sync == "owned" else ["to"]
+        send, take = ("src", "dst") if p.config.flow == "push" else ("dst", "src")
+        sent = p.cells.join(small(active, n_active), F.col(send) == F.col("id")).select(*keys[:-1], F.col(take).alias("to"), value(send).alias("msg"))
         return sent.groupBy(*keys).agg(reduce("msg").alias("msg")).select(F.col("to").alias("id"), "msg")
     if p.edges is not None:
         sent = p.edges.join(small(active, n_active), F.col("src") == F.col("id")).select(F.col("dst").alias("to"), value("src").alias("msg"))

@@ -139,7 +139,7 @@ def range_of(column: str, n_vertices: int, ranges: int) -> Column:
 def grid(edges: DataFrame, n_vertices: int, ranges: int = 256, owner: str | None = None, parts: int | None = None, width: int | None = None, builder: str = "radix") -> DataFrame:
     """``row_id, col_id, src, dst, w``: cells by source and destination range; ``width`` fixes the ids of a range instead of their number.
 
-    With ``owner`` each column (or row) lies whole in one partition. ``dynamic`` appends cells as edges arrive, unsorted.
+    With ``owner`` each column (or row) lies whole in the partition that the added column ``owner`` names. ``dynamic`` appends cells as edges arrive, unsorted.
     """
     if width:
         cell = edges.withColumns({"row_id": F.expr(f"cast(src div {width}L as int)"), "col_id": F.expr(f"cast(dst div {width}L as int)")})
@@ -150,7 +150,7 @@ def grid(edges: DataFrame, n_vertices: int, ranges: int = 256, owner: str | None
     key = {"col": "col_id", "row": "row_id", None: None}[owner]
     if key:
         sides = ranges if not width else max(1, -(-n_vertices // width))
-        cell = cell.repartitionById(n, F.expr(f"cast(({key} * {n}L) div {sides}L as int)"))
+        cell = cell.withColumn("owner", F.expr(f"cast(({key} * {n}L) div {sides}L as int)")).repartitionById(n, F.col("owner"))
     elif builder == "radix":
         cell = cell.repartitionByRange(n, "row_id", "col_id")
     return cell.sortWithinPartitions("row_id", "col_id") if builder == "radix" else cell
