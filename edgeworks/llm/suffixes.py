@@ -18,7 +18,7 @@ from edgeworks.llm._repeats import Unit, covered, numbered, removals, renamed
 from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, texts_of
 
 THRESHOLD = 100
-UNIT = Unit(words=False, window=THRESHOLD, gram=36, first_stays=True)
+UNIT = Unit(words=False, window=THRESHOLD, gram=20, first_stays=True)
 
 
 def doubling_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
