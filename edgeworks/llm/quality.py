@@ -119,7 +119,9 @@ def digest(docs: DataFrame) -> DataFrame:
 
 def stage(docs: DataFrame) -> DataFrame:
     """The documents that pass, with their failing lines taken out and ``n_chars`` counted anew."""
-    kept = line_first_clean(docs).filter("kept")
+    # A filter would be pushed through the measures and repeat them all; a generator stays above them.
+    once = F.explode(F.when(F.col("kept"), F.array(F.lit(1))).otherwise(F.array().cast("array<int>")))
+    kept = line_first_clean(docs).withColumn("__once", once)
     return kept.withColumns({"text": F.col("clean_text"), "n_chars": F.char_length("clean_text").cast("long")}).select(*docs.columns)
 
 
