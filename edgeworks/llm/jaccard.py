@@ -2,9 +2,9 @@
 
 Documents with the same shingle set are one node. A node's prefix (its rarest shingles under one global order)
 must share a shingle with the prefix of each partner. Members of such a group, in order of size, are first
-linked to the first of their size band; what that leaves in different components meets in tiles of bounded
-size, where the bits in which two signatures differ bound the overlap from above. Every pair that passes is
-decided by intersecting the sorted shingle arrays.
+tried with the first of their size band and with their neighbours; what that leaves in different components
+meets in tiles of bounded size, where the bits in which two signatures differ bound the overlap from above.
+Every pair that passes is decided by intersecting the sorted shingle arrays, the likeliest first.
 """
 
 from __future__ import annotations
@@ -12,7 +12,6 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -26,6 +25,9 @@ PERCENT = 75
 SKETCH_BITS = 18  # counters of the frequency sketch; its size never grows with the data
 SIGNATURE_BITS = 2  # for each shingle, rounded up to a power of two
 TILE = 1024
+NEAR = (1, 2, 4, 8)  # distances in a group's order at which neighbours are tried before tiles
+PAIR_WORDS = 1 << 21  # signature words compared at once
+FIRST_LIMIT = 64  # pairs that a tile hands on for two components, sixty-four times as many each further time
 BROADCAST_ROWS = 50_000  # of 8 bytes; a longer list of nodes is joined by a shuffle
 
 
@@ -264,38 +266,70 @@ def _plausible(pairs: DataFrame, marks: DataFrame) -> DataFrame:
     return joined.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(bound, "a long, b long")
 
 
-def _tile_pairs(n: np.ndarray, comp: np.ndarray, blobs: list[bytes], left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Places (i, j) of plausible pairs between two blocks. Sizes that fit differ by one doubling of the width at most."""
-    width = np.array([len(b) // 8 for b in blobs])
-    at_width: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-    for w in np.unique(width[left]).tolist():  # right members seen at width w: their own, or one doubling folded
-        js = right[(width[right] >= w) & (width[right] <= 2 * w)]
-        at_width[w] = js, np.stack([folded(np.frombuffer(blobs[j], U64), w) for j in js]) if len(js) else np.zeros((0, w), U64)
-        if w > 1:
-            js = right[width[right] == w // 2]
-            at_width[-w] = js, np.stack([np.frombuffer(blobs[j], U64) for j in js]) if len(js) else np.zeros((0, w // 2), U64)
-    a, b = [], []
-    for i in left.tolist():
-        own = np.frombuffer(blobs[i], U64)
-        for w in (int(width[i]), -int(width[i])):
-            js, rows = at_width.get(w, (np.zeros(0, np.int64), None))
-            ok = (comp[js] != comp[i]) & _sizes_fit(n[i], n[js])
-            if ok.any():
-                differ = differing(rows[ok], own[None])
-                near = js[ok][_bits_fit(differ, n[js[ok]], n[i])]
-                a.append(np.full(len(near), i))
-                b.append(near)
-    none = np.zeros(0, np.int64)
-    return np.concatenate([none, *a]), np.concatenate([none, *b])
-
-
-def _tiles(members: DataFrame, comps: DataFrame, marks: DataFrame) -> DataFrame:
-    """``a, b``: plausible pairs of different components inside groups that the bands left apart.
+def _named(members: DataFrame, comps: DataFrame) -> DataFrame:
+    return members.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+
+
+def _neighbours(members: DataFrame, comps: DataFrame) -> DataFrame:
+    """``a, b``: members of different components that are near each other in a group's order of size."""
+    order = Window.partitionBy("h").orderBy("n", "node")
+    this = F.struct("node", "n", "comp")
+    near = _named(members, comps).withColumn("o", F.array(*[F.lag(this, i).over(order) for i in NEAR])).select("node", "n", "comp", F.explode("o").alias("o"))
+    fit = near.filter(f"o is not null and o.comp <> comp and 100 * o.n >= {PERCENT} * n")
+    return fit.select(F.least("node", "o.node").alias("a"), F.greatest("node", "o.node").alias("b")).distinct()
+
+
+def _differences(i: np.ndarray, j: np.ndarray, width: np.ndarray, slot: np.ndarray, by_width: dict[int, np.ndarray]) -> np.ndarray:
+    """Differing bits of the pairs (i, j), those of the same two widths at once."""
+    out = np.empty(len(i), np.int64)
+    key = width[i] << 32 | width[j]
+    order = np.argsort(key, kind="stable")
+    edges = np.append(np.flatnonzero(np.diff(key[order], prepend=-1)), len(order))
+    for s, e in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
+        wi, wj = int(width[i[order[s]]]), int(width[j[order[s]]])
+        step = max(1, PAIR_WORDS // max(wi, wj))
+        for c in range(s, e, step):
+            at = order[c : min(e, c + step)]
+            out[at] = differing(by_width[wi][slot[i[at]]], by_width[wj][slot[j[at]]])
+    return out
+
+
+def _tile_pairs(n: np.ndarray, comp: np.ndarray, blobs: list[bytes], first: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray, bool]:
+    """Places (i, j) of plausible pairs between the rows of the first block and the others (or among them), and whether more are left.
+
+    Of each two components, the ``limit`` pairs with the fewest differing bits.
+    """
+    left = np.flatnonzero(first)
+    right = left if first.all() else np.flatnonzero(~first)
+    fit = (comp[left][:, None] != comp[right][None]) & _sizes_fit(n[left][:, None], n[right][None])
+    i, j = np.nonzero(np.triu(fit, 1) if right is left else fit)
+    i, j = left[i], right[j]
+    width = np.array([len(x) // 8 for x in blobs], np.int64)
+    slot, by_width = np.zeros(len(width), np.int64), {}
+    for w in np.unique(width).tolist():
+        at = np.flatnonzero(width == w)
+        slot[at] = np.arange(len(at))
+        by_width[w] = np.frombuffer(b"".join([blobs[x] for x in at]), U64).reshape(len(at), w)
+    differ = _differences(i, j, width, slot, by_width)
+    ok = _bits_fit(differ, n[i], n[j])
+    i, j, differ = i[ok], j[ok], differ[ok]
+    lo, hi = np.minimum(comp[i], comp[j]), np.maximum(comp[i], comp[j])
+    order = np.lexsort((differ, hi, lo))
+    lo, hi = lo[order], hi[order]
+    fresh = np.ones(len(order), bool)
+    fresh[1:] = (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1])
+    place = np.arange(len(order)) - np.maximum.accumulate(np.where(fresh, np.arange(len(order)), 0))
+    take = order[place < limit]
+    return i[take], j[take], len(take) < len(order)
+
+
+def _tiles(members: DataFrame, comps: DataFrame, marks: DataFrame, limit: int) -> DataFrame:
+    """``a, b``: plausible pairs of different components in groups that are still apart; a row of nulls if a tile has more than ``limit`` for two components.
 
     Groups of the same members count once. A group in order of size is cut into blocks; two blocks make a
     tile, and a tile is one task's work.
     """
-    named = members.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    named = _named(members, comps)
     whole = named.groupBy("h").agg(
         F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("k"),
         F.sum(F.xxhash64("node").cast("decimal(38,0)")).alias("s"), F.sum(F.xxhash64("node", F.lit(7)).cast("decimal(38,0)")).alias("t"))
@@ -303,29 +337,53 @@ def _tiles(members: DataFrame, comps: DataFrame, marks: DataFrame) -> DataFrame:
     order = Window.partitionBy("h").orderBy("n", "node")
     part = named.join(apart, "h", "left_semi").withColumn("block", F.floor((F.row_number().over(order) - 1) / TILE).cast("int"))
     part = reliable(part.select("h", "block", "node", "n", "comp"))
-    blocks = reliable(part.groupBy("h", "block").agg(F.min("n").alias("from"), F.max("n").alias("to")))
+    blocks = reliable(part.groupBy("h", "block").agg(F.min("n").alias("from"), F.max("n").alias("to"), F.min("comp").alias("lo"), F.max("comp").alias("hi")))
     one, two = blocks.alias("one"), blocks.alias("two")
-    tiles = one.join(two, "h").filter(f"one.block <= two.block and 100 * one.to >= {PERCENT} * two.from").select("h", F.col("one.block").alias("x"), F.col("two.block").alias("y"))
+    some = f"one.block <= two.block and 100 * one.to >= {PERCENT} * two.from and least(one.lo, two.lo) <> greatest(one.hi, two.hi)"
+    tiles = one.join(two, "h").filter(some).select("h", F.col("one.block").alias("x"), F.col("two.block").alias("y"))
     tiles = tiles.withColumn("block", F.explode(F.array_distinct(F.array("x", "y"))))
     rows = part.join(tiles, ["h", "block"]).join(marks.select("node", "blob"), "node")
 
-    def tile(pdf: pd.DataFrame) -> pd.DataFrame:
-        block, node = pdf["block"].to_numpy(), pdf["node"].to_numpy()
-        left, right = np.flatnonzero(block == pdf["x"].iloc[0]), np.flatnonzero(block == pdf["y"].iloc[0])
-        a, b = _tile_pairs(pdf["n"].to_numpy().astype(np.int64), pdf["comp"].to_numpy(), pdf["blob"].tolist(), left, right)
-        return pd.DataFrame({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])}).drop_duplicates()
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rest: list[pa.RecordBatch] = []
+
+        def tile(t: pa.Table) -> pa.RecordBatch:
+            x, block, node, n, comp = (t.column(c).to_numpy() for c in ("x", "block", "node", "n", "comp"))
+            i, j, more = _tile_pairs(n.astype(np.int64), comp, t.column("blob").to_pylist(), block == x, limit)
+            lo, hi = np.minimum(node[i], node[j]), np.maximum(node[i], node[j])
+            a, b = pa.array(lo, pa.int64()), pa.array(hi, pa.int64())
+            if more:
+                a, b = pa.concat_arrays([a, pa.nulls(1, pa.int64())]), pa.concat_arrays([b, pa.nulls(1, pa.int64())])
+            return pa.RecordBatch.from_arrays([a, b], names=["a", "b"])
+
+        key = None
+        for batch in batches:
+            h, x, y = (batch.column(c).to_numpy() for c in range(3))
+            if not len(h):
+                continue
+            at = [0, *(np.flatnonzero((h[1:] != h[:-1]) | (x[1:] != x[:-1]) | (y[1:] != y[:-1])) + 1).tolist(), len(h)]
+            for s, e in zip(at[:-1], at[1:], strict=True):
+                mine = (h[s], x[s], y[s])
+                if rest and mine != key:
+                    yield tile(pa.Table.from_batches(rest))
+                    rest = []
+                key = mine
+                rest.append(batch.slice(s, e - s))
+        if rest:
+            yield tile(pa.Table.from_batches(rest))
 
-    return rows.select("h", "x", "y", "block", "node", "n", "comp", "blob").groupBy("h", "x", "y").applyInPandas(tile, "a long, b long").distinct()
+    dealt = rows.select("h", "x", "y", "block", "node", "n", "comp", "blob").repartition("h", "x", "y").sortWithinPartitions("h", "x", "y")
+    return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
 def _resolve(pool: DataFrame, rows: DataFrame, arrays: DataFrame | None, links: DataFrame | None, comps: DataFrame | None):
-    """Decide pairs until none joins two components: one for each pair of components, then eight, sixty-four, ...
+    """Decide pairs until none joins two components: eight for each pair of components, then 512, 32768, ...
 
-    Before there are components, one center for each node comes first. A pair inside a component needs no
+    Before there are components, one center for each node comes first, then as above. A pair inside a component needs no
     decision, so a group of any size takes about as many as it has members. New links contract components,
     not nodes.
     """
-    step = 0
+    most = 1 if comps is None else 8
     while True:
         if comps is None:
             named = pool.withColumns({"ca": F.col("a"), "cb": F.col("b")})
@@ -338,7 +396,7 @@ def _resolve(pool: DataFrame, rows: DataFrame, arrays: DataFrame | None, links:
         named = reliable(named.withColumn("turn", F.row_number().over(turn)).select("a", "b", "ca", "cb", "turn"))
         if named.isEmpty():
             return arrays, links, comps
-        now = named.filter(F.col("turn") <= 8**step)
+        now = named.filter(F.col("turn") <= most)
         ends = now.select(F.explode(F.array("a", "b")).alias("node")).distinct()
         missing = reliable(ends if arrays is None else ends.join(arrays.select("node"), "node", "left_anti"))
         if not missing.isEmpty():
@@ -353,7 +411,7 @@ def _resolve(pool: DataFrame, rows: DataFrame, arrays: DataFrame | None, links:
             moved = comps.join(joined.select(F.col("node").alias("comp"), F.col("comp").alias("to")), "comp", "left").select("node", F.coalesce("to", "comp").alias("comp"))
             fresh = joined.join(comps.select("node"), "node", "left_anti").select("node", "comp")
             comps = reliable(moved.unionByName(fresh))
-        pool, step = named.filter(F.col("turn") > 8**step).select("a", "b"), step + 1
+        pool, most = named.filter(F.col("turn") > most).select("a", "b"), 8 if most == 1 else 64 * most
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -375,7 +433,13 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     if comps is None:
         comps = marks.limit(0).select("node", F.col("node").alias("comp"))
         links = marks.limit(0).select(F.col("node").alias("a"), F.col("node").alias("b"))
-    arrays, links, comps = _resolve(reliable(_tiles(members, comps, marks)), rows, arrays, links, comps)
+    near = reliable(_plausible(_neighbours(members, comps), marks))
+    arrays, links, comps = _resolve(near, rows, arrays, links, comps)
+    limit, more = FIRST_LIMIT, True
+    while more:  # a component that a tile cut short may still have links; the limit grows until none is
+        pairs = reliable(_tiles(members, comps, marks, limit))
+        arrays, links, comps = _resolve(pairs.filter("a is not null"), rows, arrays, links, comps)
+        more, limit = not pairs.filter("a is null").isEmpty(), 64 * limit
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     named = reliable(comps.join(degree, "node", "left"))
     labelled = of_doc.join(named, "node", "left").withColumn("label", F.coalesce("comp", "node"))

@@ -92,6 +92,7 @@ def test_jaccard_join_on_chains_and_shared_passages(spark, monkeypatch):
     docs += [(140, None), (141, ""), (142, "one two"), (143, "ONE two"), (144, "three"), (145, docs[5][1].upper()), (146, docs[5][1])]
     df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
     monkeypatch.setattr(jaccard, "TILE", 7)
+    monkeypatch.setattr(jaccard, "FIRST_LIMIT", 1)
     got = sorted(tuple(r) for r in jaccard.near_duplicates(df).drop("n_links").collect())
     assert got == brute_components(docs)
     odd = spark.createDataFrame([(None, "a b c d e f"), (3, "a b c d e f"), (3, "a b c d e f")], "doc_id long, text string")
