@@ -7,6 +7,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 U64 = np.uint64
 _MULTIPLIER = 0x9E3779B97F4A7C15  # odd, so it has an inverse modulo 2**64
@@ -72,6 +73,19 @@ def slices(texts: list[bytes], limit: int = 1 << 20) -> Iterator[tuple[int, int]
         yield start, len(texts)
 
 
+def pieces(batches: Iterator[pa.RecordBatch], name: str = "text", limit: int = 1 << 21) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of about ``limit`` bytes of one column; a longer value stands alone and stays whole."""
+    for batch in batches:
+        column = batch.column(batch.schema.get_field_index(name)).cast(pa.binary())
+        ends = np.cumsum(pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64) + 1)
+        start = 0
+        while start < len(ends):
+            before = ends[start - 1] if start else 0
+            end = max(start + 1, int(np.searchsorted(ends, before + limit, "right")))
+            yield batch.slice(start, end - start)
+            start = end
+
+
 def words_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Joined bytes, place of each text in them, and of each word its start, end and text."""
     buf = np.frombuffer(b" ".join(texts) + b" ", np.uint8)

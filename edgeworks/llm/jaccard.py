@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from edgeworks.llm._components import components
-from edgeworks.llm._text import U64, mix, slices, texts_of, window_hashes, word_hashes
+from edgeworks.llm._text import U64, mix, pieces, slices, texts_of, window_hashes, word_hashes
 from edgeworks.plans.session import reliable
 
 SHINGLE = 5
@@ -95,7 +95,7 @@ def _sets(rows: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(1 << SKETCH_BITS, np.int64)
-        for batch in batches:
+        for batch in pieces(batches):
             sets = shingle_sets(texts_of(batch))
             for x in sets:
                 np.add.at(counts, (x >> U64(64 - SKETCH_BITS)).astype(np.int64), 1)
@@ -144,7 +144,7 @@ def _prefixes(rows: DataFrame, classes: np.ndarray) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        for batch in batches:
+        for batch in pieces(batches):
             hs, ns, nodes = [], [], []
             for x in shingle_sets(texts_of(batch)):
                 node = _once(seen, x)
@@ -216,7 +216,7 @@ def _arrays(rows: DataFrame, need: DataFrame) -> DataFrame:
 
     def label(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        for batch in batches:
+        for batch in pieces(batches):
             found = [(i, _once(seen, x)) for i, x in enumerate(shingle_sets(texts_of(batch)))]
             take = [i for i, node in found if node is not None]
             if take:
@@ -224,7 +224,7 @@ def _arrays(rows: DataFrame, need: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([found[i][1] for i in take]), text], names=["node", "text"])
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             sets = shingle_sets(texts_of(batch))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.tobytes() for x in sets], pa.binary())], names=["node", "x"])
 
@@ -238,7 +238,7 @@ def _verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
     """The rows ``a, b, ca, cb`` whose arrays reach the similarity."""
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches, "xa"):
             keep = []
             for xa, xb in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True):
                 u, v = np.frombuffer(xa, U64), np.frombuffer(xb, U64)
