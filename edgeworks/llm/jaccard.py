@@ -397,7 +397,7 @@ def _resolve(pool: DataFrame, rows: DataFrame, arrays: DataFrame | None, links:
         if named.isEmpty():
             return arrays, links, comps
         now = named.filter(F.col("turn") <= most)
-        ends = now.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+        ends = named.select(F.explode(F.array("a", "b")).alias("node")).distinct()  # of later turns too: one pass over the texts
         missing = reliable(ends if arrays is None else ends.join(arrays.select("node"), "node", "left_anti"))
         if not missing.isEmpty():
             more = reliable(_arrays(rows, missing))
