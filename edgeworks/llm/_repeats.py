@@ -247,14 +247,18 @@ def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
     """``key, p, n``: the removed runs, with what representatives of the same window settle among themselves."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, held = None, None
+        last, held = None, None  # window and place of the previous row, if it is a representative; that row, while it may be alone
         for batch in batches:
+            w, key, p, left = (batch.column(i).to_numpy() for i in (0, 1, 2, 4))
+            spare = left > 0
+            # Overlapping stretches of two anchors can both stand for a window in one place, which is no twin of itself.
+            same = (w[1:] == w[:-1]) & (key[1:] == key[:-1]) & (p[1:] == p[:-1]) & spare[1:] & spare[:-1]
+            once = ~np.concatenate([spare[:1] & (last is not None and last == (w[0], key[0], p[0])), same]) if len(w) else spare
+            batch, w, key, p, left, spare = batch.filter(pa.array(once)), w[once], key[once], p[once], left[once], spare[once]
             if not batch.num_rows:
                 continue
-            w, left = batch.column(0).to_numpy(), batch.column(4).to_numpy()
-            spare = left > 0
             # Removed runs sort before representatives of the same w; they never count as one.
-            twin = np.concatenate([[last is not None and left[0] > 0 and w[0] == last], (w[1:] == w[:-1]) & spare[1:] & spare[:-1]])
+            twin = np.concatenate([[last is not None and left[0] > 0 and w[0] == last[0]], (w[1:] == w[:-1]) & spare[1:] & spare[:-1]])
             keep = ~spare | (twin & (left == 1))
             if not first_stays:
                 also = np.concatenate([twin[1:], [False]]) & (left == 1)
@@ -262,7 +266,7 @@ def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
                 if twin[0] and held is not None:
                     yield held
                 held = batch.slice(batch.num_rows - 1, 1).select(["key", "p", "n"]) if left[-1] == 1 and not keep[-1] else None
-            last = w[-1] if spare[-1] else None
+            last = (w[-1], key[-1], p[-1]) if spare[-1] else None
             yield batch.filter(pa.array(keep)).select(["key", "p", "n"])
 
     order = judged.withColumn("rep", F.col("left") > 0)

@@ -8,6 +8,7 @@ import numpy as np
 import pytest
 
 from edgeworks.llm import _repeats, substrings, suffixes
+from edgeworks.llm._text import BYTE_CODES, Fingerprints
 
 TINY = "/root/testdata/sf0.001"
 DOCS = "doc_id long, text string"
@@ -85,6 +86,38 @@ def test_byte_windows(spark, splitting):
     assert got == brute_bytes(docs)
 
 
+def least_grams(codes, size, k=2):
+    """Starts of the k least-hashed grams, which win every window that holds one of them; apart from each other."""
+    at = np.arange(len(codes) - size + 1)
+    order = np.argsort(Fingerprints(codes)(at, at + size))
+    first = int(order[0])
+    return first, next(int(x) for x in order[1:] if abs(int(x) - first) >= size)
+
+
+def test_interleaved_anchors_keep_unique_bytes(spark, splitting):
+    """Two frequent grams in turn: the windows between two places of one are anchored by the other."""
+    rng = np.random.default_rng(3)
+    letters = lambda n: bytes(rng.integers(97, 123, n, dtype=np.uint8))
+    source = letters(50_000)
+    one, two = (source[i : i + 20] for i in least_grams(BYTE_CODES[np.frombuffer(source, np.uint8)], 20))
+    docs = [(i, (letters(30) + one + letters(40) + two + letters(40) + one + letters(40) + two + letters(60)).decode()) for i in range(12)]
+    docs += [(20, docs[3][1]), (21, docs[4][1][10:190])]
+    got = sorted(tuple(r) for r in suffixes.digest(spark.createDataFrame(docs, DOCS).repartition(5)).collect())
+    assert got == brute_bytes(docs)
+
+
+def test_interleaved_anchors_keep_unique_words(spark, splitting):
+    rng = np.random.default_rng(4)
+    words = lambda n: ["".join(map(chr, rng.integers(97, 123, 6))) for _ in range(n)]
+    source = words(20_000)
+    codes, *_ = substrings.UNIT.symbols([" ".join(source).encode()])
+    one, two = (source[i : i + 8] for i in least_grams(codes, 8))
+    docs = [(i, " ".join(words(10) + one + words(12) + two + words(12) + one + words(12) + two + words(20))) for i in range(12)]
+    docs += [(20, docs[3][1]), (21, " ".join(docs[4][1].split()[3:60]))]
+    got = sorted(tuple(r) for r in substrings.digest(spark.createDataFrame(docs, DOCS).repartition(5)).collect())
+    assert got == brute_words(docs)
+
+
 def test_byte_windows_of_the_smallest_table(spark):
     df = spark.read.parquet(f"{TINY}/documents.parquet").select("doc_id", "text")
     docs = [tuple(r) for r in df.collect()]
