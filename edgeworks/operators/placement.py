@@ -9,27 +9,38 @@ from pyspark.sql import functions as F
 def bounds(edges: DataFrame, n: int, nodes: int, balance: str = "edges", buckets: int = 4096) -> list[tuple[int, int, int]]:
     """``(node, lo, hi)``: contiguous id ranges of about equal in-edges, vertices, or the sum of both.
 
-    In-edges are counted in at most ``buckets`` equal id ranges, which is all that the driver sees; up to that
-    many vertices the bounds are exact.
+    In-edges are counted in at most ``buckets`` equal id ranges; then those few ranges that hold a cut are split
+    again, until each cut is at a single id. The driver sees no more than ``buckets`` counts of a range at once.
     """
-    size = max(1, -(-n // buckets))
-    rows = edges.groupBy(F.expr(f"dst div {size}L").alias("b")).agg(F.count(F.lit(1)).alias("e")).collect()
-    counted = {r["b"]: r["e"] for r in rows}
-    weight = []
-    for b in range(-(-n // size)):
-        v = min(size, n - b * size)
-        weight.append({"edges": counted.get(b, 0), "vertices": v, "both": counted.get(b, 0) + v}[balance])
-    total, out, lo, run, node = sum(weight), [], 0, 0, 0
-    for b, w in enumerate(weight):
-        run += w
-        while node < nodes - 1 and run * nodes >= total * (node + 1):
-            hi = min(n, (b + 1) * size)
-            out.append((node, lo, hi))
-            lo, node = hi, node + 1
-    while node < nodes:
-        out.append((node, lo, n if node == nodes - 1 else lo))
-        lo, node = out[-1][2], node + 1
-    return out
+    def weights(lo: int, hi: int) -> list[tuple[int, int, int]]:
+        """``(from, to, weight)`` of the equal parts of the ids [lo, hi)."""
+        size = max(1, -(-(hi - lo) // buckets))
+        counted = {}
+        if balance != "vertices":
+            rows = edges.filter((F.col("dst") >= lo) & (F.col("dst") < hi)).groupBy(F.expr(f"(dst - {lo}L) div {size}L").alias("b")).agg(F.count(F.lit(1)).alias("e")).collect()
+            counted = {r["b"]: r["e"] for r in rows}
+        out = []
+        for b, x in enumerate(range(lo, hi, size)):
+            y = min(hi, x + size)
+            out.append((x, y, {"edges": counted.get(b, 0), "vertices": y - x, "both": counted.get(b, 0) + y - x}[balance]))
+        return out
+
+    parts: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
+
+    def cut(lo: int, hi: int, run: int, share: int) -> int:
+        """The end of the first id of [lo, hi) at which ``nodes`` times the running weight reaches ``share``; ``run`` lies ahead of lo."""
+        if (lo, hi) not in parts:
+            parts[lo, hi] = weights(lo, hi)
+        for x, y, w in parts[lo, hi]:
+            if (run + w) * nodes >= share:
+                return y if y - x == 1 else cut(x, y, run, share)
+            run += w
+        return hi
+
+    parts[0, n] = weights(0, n)
+    total = sum(w for *_, w in parts[0, n])
+    ends = [cut(0, n, 0, total * (node + 1)) for node in range(nodes - 1)] + [n]
+    return [(node, lo, hi) for node, (lo, hi) in enumerate(zip([0, *ends], ends, strict=False))]
 
 
 def node_of(column: str, ranges: list[tuple[int, int, int]]) -> Column:

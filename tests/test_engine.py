@@ -84,6 +84,19 @@ def test_grid_cells_and_placement(spark):
     assert {r["node"]: (r["edges"], r["remote"]) for r in placement.quality(grid, ranges).collect()} == {0: (6, 4), 1: (6, 4)}
 
 
+@pytest.mark.parametrize("balance", ["edges", "vertices", "both"])
+def test_bounds_are_exact_beyond_the_buckets(spark, balance):
+    rng = np.random.default_rng(5)
+    n, nodes = 997, 4
+    dst = np.minimum(rng.geometric(0.01, 3000), n - 1)
+    edges = spark.createDataFrame([(0, int(x), 1) for x in dst], "src long, dst long, w long")
+    weight = {"edges": np.bincount(dst, minlength=n), "vertices": np.ones(n, int), "both": np.bincount(dst, minlength=n) + 1}[balance]
+    run = np.cumsum(weight)
+    ends = [int(np.argmax(run * nodes >= run[-1] * (j + 1))) + 1 for j in range(nodes - 1)] + [n]
+    for buckets in (7, 4096):
+        assert placement.bounds(edges, n, nodes, balance, buckets) == list(zip(range(nodes), [0, *ends], ends, strict=False))
+
+
 def test_owned_reduction_has_no_exchange(spark):
     from edgeworks.operators.engine import fixed_plans, messages, prepare
 
