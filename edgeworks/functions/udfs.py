@@ -105,8 +105,7 @@ def grouped_median(spark, d):
     return layouts.degrees(graphs.parts(spark, d)).groupBy((F.col("id") % 10).alias("k")).agg(median("deg").alias("mid"))
 
 
-@operator("SELECT l_orderkey AS id, unnest(range(1, l_linenumber + 1)) AS at FROM lineitem WHERE l_orderkey < 50")
-def table_function(spark, d):
+def _places(lines):
     """A Python table function that unrolls each row's places."""
     from pyspark.sql.functions import udtf
 
@@ -116,11 +115,23 @@ def table_function(spark, d):
             for i in range(1, n + 1):
                 yield (i,)
 
+    spark = lines.sparkSession
     spark.udtf.register("places", Places)
-    table(spark, d, "lineitem", "l_orderkey", "l_linenumber").filter("l_orderkey < 50").createOrReplaceTempView("udtf_lines")
+    lines.createOrReplaceTempView("udtf_lines")
     return spark.sql("SELECT l_orderkey AS id, p.at FROM udtf_lines, LATERAL places(l_linenumber) p")
 
 
+@operator("SELECT l_orderkey AS id, unnest(range(1, l_linenumber + 1)) AS at FROM lineitem WHERE l_orderkey < 50")
+def table_function(spark, d):
+    return _places(table(spark, d, "lineitem", "l_orderkey", "l_linenumber").filter("l_orderkey < 50"))
+
+
+@operator("SELECT l_orderkey AS id, unnest(range(1, l_linenumber + 1)) AS at FROM lineitem")
+def table_function_all(spark, d):
+    """Over every line."""
+    return _places(table(spark, d, "lineitem", "l_orderkey", "l_linenumber"))
+
+
 @operator(f"WITH {graph('parts')} SELECT CAST(src * 4 // n AS INTEGER) AS row_id, (src >> 8) & 255 AS digit, count(*) AS edges FROM e, v GROUP BY 1, 2")
 def sql_function(spark, d):
     """Temporary SQL functions for cells and digits."""

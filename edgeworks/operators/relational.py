@@ -78,6 +78,13 @@ def range_join(spark, d):
     return table(spark, d, "orders", "o_orderkey", "o_totalprice").join(F.broadcast(bounds), (F.col("o_totalprice") >= F.col("lo")) & (F.col("o_totalprice") < F.col("hi"))).select("o_orderkey", "node")
 
 
+@operator("SELECT o_orderkey, b.node FROM orders JOIN (VALUES (0, 0.0, 50000.0), (1, 50000.0, 150000.0), (2, 150000.0, 300000.0), (3, 300000.0, NULL)) b(node, lo, hi) ON o_totalprice >= b.lo AND (b.hi IS NULL OR o_totalprice < b.hi)")
+def range_join_open(spark, d):
+    """The last range has no end, so no order is left out."""
+    bounds = spark.createDataFrame([(0, 0.0, 50000.0), (1, 50000.0, 150000.0), (2, 150000.0, 300000.0), (3, 300000.0, None)], "node int, lo double, hi double")
+    return table(spark, d, "orders", "o_orderkey", "o_totalprice").join(F.broadcast(bounds), (F.col("o_totalprice") >= F.col("lo")) & (F.col("hi").isNull() | (F.col("o_totalprice") < F.col("hi")))).select("o_orderkey", "node")
+
+
 @operator("""SELECT e.event_id, max_by(p.event_id, (p.ts, p.event_id)) AS prior FROM events e JOIN events p ON p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts, p.event_id) < (e.ts, e.event_id) GROUP BY e.event_id""")
 def asof_join(spark, d):
     """Each event's last earlier purchase of the user: a union in time order and the last value, no pairs."""
@@ -119,11 +126,22 @@ def left_outer(spark, d):
     return table(spark, d, "customer", "c_custkey").join(o, F.col("c_custkey") == F.col("o_custkey"), "left").select("c_custkey", "o_orderkey")
 
 
+def _hops(first: DataFrame, e: DataFrame) -> DataFrame:
+    a, b = first.alias("a"), e.alias("b")
+    return a.join(b, F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count(F.lit(1)).alias("ways"))
+
+
 @operator(f"WITH e AS ({PARTS}) SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src WHERE a.src < 20 GROUP BY 1, 2")
 def two_hop(spark, d):
     e = graphs.parts(spark, d)
-    a, b = e.filter("src < 20").alias("a"), e.alias("b")
-    return a.join(b, F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count(F.lit(1)).alias("ways"))
+    return _hops(e.filter("src < 20"), e)
+
+
+@operator(f"WITH e AS ({PARTS}) SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src GROUP BY 1, 2")
+def two_hop_all(spark, d):
+    """From every vertex."""
+    e = graphs.parts(spark, d)
+    return _hops(e, e)
 
 
 @operator("SELECT l_returnflag, l_linestatus, count(*) AS n, grouping(l_returnflag) * 2 + grouping(l_linestatus) AS g FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")

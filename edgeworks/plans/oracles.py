@@ -23,6 +23,10 @@ EDGES: dict[str, str] = {
       one AS (SELECT a.event_id AS src, b.event_id AS dst, greatest(abs(a.ms - b.ms), 1) AS w FROM pt a JOIN pt b
         ON (a.user_id = b.user_id AND a.k + 1 = b.k) OR (a.user_id + 1 = b.user_id AND a.k = b.k AND a.k % 8 = a.user_id * 5 % 8))
       SELECT DISTINCT * FROM (SELECT src, dst, w FROM one UNION ALL SELECT dst, src, w FROM one)""",
+    "lattice": """WITH pt AS (SELECT user_id, event_id, epoch_us(ts) // 1000 AS ms, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS k FROM events),
+      one AS (SELECT a.event_id AS src, b.event_id AS dst, greatest(abs(a.ms - b.ms), 1) AS w FROM pt a JOIN pt b ON a.user_id = b.user_id AND a.k + 1 = b.k
+        UNION ALL SELECT a.event_id, b.event_id, greatest(abs(a.ms - b.ms), 1) FROM pt a JOIN pt b ON a.user_id + 1 = b.user_id AND a.k = b.k WHERE a.k % 8 = a.user_id * 5 % 8)
+      SELECT DISTINCT * FROM (SELECT src, dst, w FROM one UNION ALL SELECT dst, src, w FROM one)""",
     "word": """WITH t AS (SELECT regexp_extract_all(lower(text), '[a-z]+') AS t FROM documents WHERE lang = 'en'),
       p AS (SELECT t[i] AS a, t[i + 1] AS b FROM (SELECT t, unnest(range(1, len(t))) AS i FROM t)),
       c AS (SELECT a, b, count(*) AS w FROM p WHERE a <> b GROUP BY a, b),

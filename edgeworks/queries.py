@@ -66,6 +66,7 @@ for _name, _graph, _config in [
     ("bfs_adj_dynamic", "parts", Config(builder="dynamic")),
     ("bfs_adj_count_sort", "parts", Config(builder="count_sort")),
     ("bfs_road", "road", Config()),
+    ("bfs_lattice", "lattice", Config()),
 ]:
     query(_name, oracles.bfs(_graph, _config.undirected))(_bfs(_graph, _config))
 
@@ -127,6 +128,12 @@ def wcc_road_sizes(spark, d):
     return alg.wcc(edges, n, Config()).result.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
 
 
+@query("wcc_lattice_sizes", f"{oracles.wcc_ctes('lattice')} SELECT component, count(*) AS size FROM c GROUP BY component")
+def wcc_lattice_sizes(spark, d):
+    edges, n = load(spark, d, "lattice")
+    return alg.wcc(edges, n, Config()).result.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
+
+
 @query("wcc_chain", f"{oracles.wcc_ctes('chain')} SELECT component, count(*) AS size FROM c GROUP BY component")
 def wcc_chain(spark, d):
     edges, n = load(spark, d, "chain")
@@ -147,6 +154,7 @@ for _name, _graph, _config in [
     ("sssp_push_pull", "parts", Config(flow="push_pull")),
     ("sssp_grid", "parts", Config("grid", sync="owned")),
     ("sssp_road", "road", Config()),
+    ("sssp_lattice", "lattice", Config()),
 ]:
     query(_name, oracles.sssp(_graph))(_sssp(_graph, _config))
 
@@ -329,7 +337,7 @@ def rmat_degrees(spark, d):
     return layouts.degrees(graphs.rmat(spark, 8)).groupBy("deg").agg(F.count(F.lit(1)).alias("n"))
 
 
-for _g in ("users", "buyers", "road", "chain", "rate", "supply", "regions", "links", "word", "parts"):
+for _g in ("users", "buyers", "road", "lattice", "chain", "rate", "supply", "regions", "links", "word", "parts"):
     query(f"graph_{_g}", f"{oracles.EDGES[_g]}")(lambda spark, d, g=_g: load(spark, d, g)[0].select("src", "dst", "w"))
 
 query("graph_near", """WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 64) AS BIGINT)) AS v FROM embeddings),
@@ -390,7 +398,7 @@ def placement_cut_balance(spark, d):
 
 @query("placement_hotspot")
 def placement_hotspot(spark, d):
-    edges, n = load(spark, d, "road")
+    edges, n = load(spark, d, "lattice")
     tree = alg.bfs(edges, n, graphs.busiest(edges), Config()).result
     return measures.hotspot(tree, edges, placement.bounds(edges, n, 4))
 

@@ -63,9 +63,14 @@ def chain(spark: SparkSession, d: str) -> DataFrame:
     return _lead_graph(table(spark, d, "events", "event_id", "ts", "user_id"), "user_id", ["ts", "event_id"], "event_id")
 
 
-def road(spark: SparkSession, d: str, users_: int = 24, rung: int = 8) -> DataFrame:
-    """A lattice of high diameter and degree 4 at most; both ways, weights are time gaps in milliseconds."""
-    ev = table(spark, d, "events", "event_id", "ts", "user_id").filter(F.col("user_id") < users_)
+def road(spark: SparkSession, d: str, users_: int | None = 24, rung: int = 8) -> DataFrame:
+    """A lattice of high diameter and degree 4 at most; both ways, weights are time gaps in milliseconds.
+
+    Of the first ``users_`` ids, or of all users if that is None.
+    """
+    ev = table(spark, d, "events", "event_id", "ts", "user_id")
+    if users_ is not None:
+        ev = ev.filter(F.col("user_id") < users_)
     k = F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "event_id")) - 1
     at = ev.select("user_id", "event_id", F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts) div 1000").alias("ms"), k.alias("k"))
     a, b = at.alias("a"), at.alias("b")
@@ -76,6 +81,11 @@ def road(spark: SparkSession, d: str, users_: int = 24, rung: int = 8) -> DataFr
     return layouts.clean(layouts.undirect(along.unionByName(rungs)))
 
 
+def lattice(spark: SparkSession, d: str) -> DataFrame:
+    """The road lattice over all users."""
+    return road(spark, d, None)
+
+
 PART_OFFSET = 10_000_000
 
 
