@@ -345,6 +345,10 @@ query("graph_near", """WITH e AS (SELECT vec_id, list_transform(embedding, lambd
       FROM e a JOIN e b ON a.vec_id // 50 = b.vec_id // 50 AND a.vec_id <> b.vec_id)
     SELECT src, dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) AS r FROM s) WHERE r <= 3""")(lambda spark, d: graphs.near(spark, d))
 
+query("graph_near_all", """WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 64) AS BIGINT)) AS v FROM embeddings),
+    s AS (SELECT a.vec_id AS src, b.vec_id AS dst, CAST(list_sum(list_transform(range(1, len(a.v) + 1), lambda i: a.v[i] * b.v[i])) AS BIGINT) AS w FROM e a JOIN e b ON a.vec_id <> b.vec_id)
+    SELECT src, dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) AS r FROM s) WHERE r <= 3""")(lambda spark, d: graphs.near_all(spark, d))
+
 
 # Measures.
 

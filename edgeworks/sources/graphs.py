@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgeworks.operators import layouts
+from edgeworks.operators import layouts, nearest
 from edgeworks.plans.session import reliable, table
 
 
@@ -144,6 +144,12 @@ def near(spark: SparkSession, d: str, k: int = 3, block: int = 50) -> DataFrame:
     return pairs.select(F.col("a.vec_id").alias("src"), F.col("b.vec_id").alias("dst"), score.alias("w")).withColumn("r", F.row_number().over(top)).filter(F.col("r") <= k).drop("r")
 
 
+def near_all(spark: SparkSession, d: str, k: int = 3) -> DataFrame:
+    """Each vector's k best others of all vectors by integer inner product, least id on ties."""
+    e = table(spark, d, "embeddings", "vec_id", "embedding")
+    return nearest.best_others(e.select(F.col("vec_id").alias("id"), F.transform("embedding", lambda x: F.floor(x.cast("double") * 64)).alias("v")), k)
+
+
 def _lcg(x: Column) -> Column:
     return (x * F.lit(1103515245).cast("long") + F.lit(12345).cast("long")) % F.lit(2147483648).cast("long")
 

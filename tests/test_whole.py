@@ -1,11 +1,13 @@
 """Queries over all rows of their tables, against brute force."""
 
 import duckdb
+import numpy as np
+import pytest
 
 from edgeworks import queries
+from edgeworks.operators import nearest
 from edgeworks.sources import graphs
 
-COLUMNS = "event_id long, ts timestamp_ntz, user_id long"
 
 
 def test_lattice_and_hotspot_take_every_user(spark, tmp_path):
@@ -38,3 +40,21 @@ def test_no_row_is_left_out(spark):
     count = lambda t, what="count(*)": duckdb.sql(f"SELECT CAST({what} AS BIGINT) FROM '{tiny}/{t}.parquet'").fetchall()[0][0]
     assert queries.queries()["rel_range_join_open"](spark, tiny).count() == count("orders")
     assert queries.queries()["udf_table_function_all"](spark, tiny).count() == count("lineitem", "sum(l_linenumber)")
+
+
+@pytest.mark.parametrize("size", [1, 16, 4096])
+def test_nearest_of_all_vectors(spark, size):
+    """With copies, ties, zero vectors and a far cluster; in blocks of any size."""
+    rng = np.random.default_rng(8)
+    x = np.vstack([rng.integers(-9, 9, (60, 5)), np.tile([3, 1, 4, 1, 5], (40, 1)), np.zeros((3, 5), int), 50 + rng.integers(0, 2, (17, 5))])[: 30 if size == 1 else None]
+    ids = rng.permutation(1000)[: len(x)]
+    score = x @ x.T
+    want = sorted((int(ids[i]), int(ids[j]), int(score[i, j])) for i in range(len(x)) for j in sorted((j for j in range(len(x)) if j != i), key=lambda j: (-score[i, j], ids[j]))[:3])
+    df = spark.createDataFrame([(int(i), v.tolist()) for i, v in zip(ids, x, strict=True)], "id long, v array<long>")
+    assert sorted(tuple(r) for r in nearest.best_others(df, 3, size).collect()) == want
+
+
+def test_nearest_of_few_vectors(spark):
+    df = spark.createDataFrame([(1, [1, 2]), (2, [3, 4])], "id long, v array<long>")
+    assert sorted(tuple(r) for r in nearest.best_others(df, 3).collect()) == [(1, 2, 11), (2, 1, 11)]
+    assert nearest.best_others(df.limit(0), 3).count() == 0
