@@ -63,7 +63,7 @@ def anchors(texts: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.
         return (np.zeros(0, np.int64),) * 4
     at = np.arange(n - unit.gram + 1)
     grams = Fingerprints(codes)(at, at + unit.gram)
-    place = U64(24) if n < 1 << 24 else U64(40)
+    place = U64(40)  # whatever the slice's size, so that equal windows pick alike; ties go to the left
     key = (grams >> place << place) | at.astype(U64)
     own = (_sliding_least(key, m) & ((U64(1) << place) - U64(1))).astype(np.int64)
     start = np.arange(len(own))

@@ -118,6 +118,20 @@ def test_interleaved_anchors_keep_unique_words(spark, splitting):
     assert got == brute_words(docs)
 
 
+def test_anchor_choice_ignores_the_size_of_the_slice():
+    """Two grams of one window share the hash's top 24 bits; the window picks alike in a short and in a long slice."""
+    rng = np.random.default_rng(6)
+    source = rng.integers(97, 123, 600_000, dtype=np.uint8).tobytes()
+    at = np.arange(len(source) - 19)
+    h = Fingerprints(BYTE_CODES[np.frombuffer(source, np.uint8)])(at, at + 20)
+    order = np.argsort(h)
+    twins = np.flatnonzero(h[order][1:] >> np.uint64(40) == h[order][:-1] >> np.uint64(40))
+    one, two = (source[i : i + 20] for i in order[twins[0] : twins[0] + 2].tolist())
+    text = two + source[:60] + one  # the greater of both lies to the left
+    (short, *_), (long, owner, *_) = _repeats.anchors([text], suffixes.UNIT), _repeats.anchors([text, b"x" * (1 << 24)], suffixes.UNIT)
+    assert short.tolist() == long[owner == 0].tolist()
+
+
 def test_byte_windows_of_the_smallest_table(spark):
     df = spark.read.parquet(f"{TINY}/documents.parquet").select("doc_id", "text")
     docs = [tuple(r) for r in df.collect()]
