@@ -38,6 +38,12 @@ def _release(kept: list[DataFrame]) -> None:
     kept.clear()
 
 
+def _ended(n_front: int, max_iters: int) -> None:
+    """A loop that stops with work left has no whole answer."""
+    if n_front:
+        raise RuntimeError(f"{n_front} vertices are still active after {max_iters} iterations")
+
+
 def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: Log, degree: DataFrame, in_edges: int, counted: bool) -> DataFrame:
     """Propagate minima until nothing improves; ``start`` is ``id, value``.
 
@@ -64,6 +70,7 @@ def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: L
             history, new = reliable(history.groupBy("id").agg(F.min("value").alias("value"))), reliable(new)
             _release(kept)
         frontier, n_front = new, n_new
+    _ended(n_front, max_iters)
     return history.groupBy("id").agg(F.min("value").alias("value"))
 
 
@@ -106,6 +113,7 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
             new = reliable(new)
             _release(kept)
         frontier, n_front = new.select("id"), n_new
+    _ended(n_front, max_iters)
     return Run(state, log, p)
 
 
@@ -255,13 +263,11 @@ def recommend(user: DataFrame, item: DataFrame, k: int = 5, block: int = 64) ->
     return best.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= k).select("user", "item", (-F.col("s")).alias("score"))
 
 
-def tree_paths(tree: DataFrame, max_depth: int = 100) -> DataFrame:
-    """``id, path``: ids from the source, joined by '>', by following parents; one join per level."""
+def tree_paths(tree: DataFrame) -> DataFrame:
+    """``id, path``: ids from the source, joined by '>', by following parents; each round doubles what a path holds."""
     depth = tree.agg(F.max("depth")).first()[0] or 0
-    level = tree.filter("depth = 0").select("id", F.col("id").cast("string").alias("path"))
-    out = level
-    for d in range(1, min(depth, max_depth) + 1):
-        step = tree.filter(F.col("depth") == d).select("id", "parent")
-        level = reliable(step.join(level.select(F.col("id").alias("parent"), "path"), "parent").select("id", F.concat_ws(">", "path", F.col("id").cast("string")).alias("path")))
-        out = out.unionByName(level)
-    return out
+    out = tree.select("id", F.col("parent").alias("up"), F.col("id").cast("string").alias("path"))
+    for _ in range(depth.bit_length()):
+        ahead = out.select(F.col("id").alias("up"), F.col("up").alias("next"), F.col("path").alias("head"))
+        out = reliable(out.join(ahead, "up", "left").select("id", F.col("next").alias("up"), F.concat_ws(">", "head", "path").alias("path")))
+    return out.select("id", "path")

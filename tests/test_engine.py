@@ -119,3 +119,18 @@ def test_als_improves_on_the_mean(spark):
     ratings = spark.createDataFrame(rows, "src long, dst long, w double")
     error = alg.rmse(ratings, *alg.als(ratings, rank=3, iters=3, reg=0.01))
     assert error < np.std([r[2] for r in rows])
+
+
+def test_paths_of_a_deep_tree(spark):
+    rows = [(i, i, i - 1 if i else None) for i in range(104)] + [(200, 103, 102)]
+    paths = dict(tuple(r) for r in alg.tree_paths(spark.createDataFrame(rows, "id long, depth int, parent long")).collect())
+    trunk = [str(i) for i in range(104)]
+    assert paths == {i: ">".join(trunk[: i + 1]) for i in range(104)} | {200: ">".join([*trunk[:103], "200"])}
+
+
+def test_loops_that_do_not_end_say_so(spark):
+    path = edges_of(spark, [(i, i + 1) for i in range(5)])
+    for run in (lambda: alg.bfs(path, 6, 0, Config(), max_iters=2), lambda: alg.sssp(path, 6, 0, Config(), max_iters=2), lambda: alg.wcc(path, 6, PRESETS["edge_array"], max_iters=2)):
+        with pytest.raises(RuntimeError):
+            run()
+    assert alg.bfs(path, 6, 0, Config(), max_iters=6).result.count() == 6
