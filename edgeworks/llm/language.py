@@ -34,8 +34,8 @@ def grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     21 bits hold a character and 0 is the pad, so a code is the n-gram itself, not a hash.
     """
     strings = [t.decode("utf-8", "replace") for t in texts]
-    cp = np.frombuffer((" ".join(strings) + " ").encode("utf-32-le"), np.uint32)
-    owner = np.repeat(np.arange(len(texts), dtype=np.int64), [len(s) + 1 for s in strings])
+    cp = np.frombuffer("".join([" ", *(s + " " for s in strings)]).encode("utf-32-le"), np.uint32)
+    owner = np.repeat(np.arange(len(texts), dtype=np.int64), [len(s) + 1 + (i == 0) for i, s in enumerate(strings)])
     z = _letters()[cp]
     keep = z != 0
     keep[1:] |= z[:-1] != 0

@@ -200,3 +200,13 @@ def test_voronoi_top_k_equals_brute_force(spark):
         got = sorted(tuple(r) for r in knn.voronoi_top_k(v, v.filter("vec_id % 20 = 0"), 20, pivots, block).collect())
         assert got == sorted(want)
     assert knn.top_k_of_every(df.limit(0)).count() == 0
+
+
+def test_grams_do_not_depend_on_the_slice():
+    from edgeworks.llm import language
+
+    texts = [b"ab", "été x".encode(), b"", b" ab c", b"1a"]
+    codes, owner = language.grams(texts)
+    for i, t in enumerate(texts):
+        assert sorted(codes[owner == i].tolist()) == sorted(language.grams([t])[0].tolist()), t
+    assert len(language.grams([b"ab"])[0]) == 2 + 3 + 2
