@@ -8,7 +8,7 @@ LAYOUTS = ("edge_array", "adjacency", "grid")
 BUILDERS = ("none", "dynamic", "count_sort", "radix")
 FLOWS = ("push", "pull", "push_pull")
 SYNCS = ("shared", "owned")
-PLACEMENTS = ("interleaved", "placed")
+PLACEMENTS = ("unplaced", "interleaved", "placed")
 
 
 class ConfigError(ValueError):
@@ -23,7 +23,7 @@ class Config:
     builder: str = "radix"
     flow: str = "push"
     sync: str = "shared"
-    placement: str = "interleaved"
+    placement: str = "unplaced"
     undirected: bool = False
     sorted_lists: bool = False
     early_stop: bool = False

@@ -91,6 +91,10 @@ def prepare(edges: DataFrame, n: int, config: Config) -> Prepared:
         edges = reliable(placed.select("src", "dst", "w"))
         out.seconds["partition"] = time.time() - began
         began = time.time()
+    elif config.placement == "interleaved":
+        edges = reliable(placement.interleave(edges, config.nodes).select("src", "dst", "w"))
+        out.seconds["partition"] = time.time() - began
+        began = time.time()
     if config.layout == "edge_array":
         out.edges = edges
     elif config.layout == "grid":

@@ -59,6 +59,12 @@ def partition(edges: DataFrame, n: int, nodes: int, balance: str = "edges", loca
     return placed.sortWithinPartitions("node", *(["remote"] if local_first else []), "src"), ranges
 
 
+def interleave(edges: DataFrame, nodes: int) -> DataFrame:
+    """Edges with ``node``: spread evenly and at random, by a hash of both ends, each node's in one partition."""
+    node = F.pmod(F.xxhash64("src", "dst"), F.lit(nodes)).cast("int")
+    return edges.withColumn("node", node).repartitionById(nodes, F.col("node"))
+
+
 def quality(edges: DataFrame, ranges: list[tuple[int, int, int]]) -> DataFrame:
     """``node, edges, remote``: edges of each node and those whose source lies on another."""
     placed = edges.select(node_of("dst", ranges).alias("node"), node_of("src", ranges).alias("from"))

@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from edgeworks.operators import layouts, placement
+from edgeworks.plans.session import reliable
 
 RUN = "run_id string, graph string, algorithm string, config map<string,string>, iter int, phase string, metric string, value double"
 PHASES = ("load", "preprocess", "partition", "algorithm", "store")
@@ -120,3 +121,9 @@ def hotspot(tree: DataFrame, edges: DataFrame, bounds: list[tuple[int, int, int]
 def slope(points: DataFrame, x: str, y: str) -> float:
     """Log-log slope of a cost over a size."""
     return points.agg(F.regr_slope(F.log2(y), F.log2(x))).first()[0]
+
+
+def tune_grid(edges: DataFrame, n: int, candidates: tuple[int, ...], block: int, sets: int) -> int:
+    """The candidate number of ranges whose grid has the fewest misses; the least of equals."""
+    misses = {k: miss_ratio(reliable(trace(edges, "grid", n, k)), block, sets).first()["misses"] for k in candidates}
+    return min(candidates, key=lambda k: (misses[k], k))

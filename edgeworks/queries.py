@@ -62,7 +62,7 @@ for _name, _graph, _config in [
     ("bfs_grid_pull_owned", "parts", Config("grid", flow="pull", sync="owned")),
     ("bfs_grid_dynamic", "parts", Config("grid", "dynamic")),
     ("bfs_placed", "buyers", Config(placement="placed", flow="push_pull", **EARLY)),
-    ("bfs_interleaved", "buyers", Config(flow="push_pull", **EARLY)),
+    ("bfs_interleaved", "buyers", Config(placement="interleaved", flow="push_pull", **EARLY)),
     ("bfs_adj_dynamic", "parts", Config(builder="dynamic")),
     ("bfs_adj_count_sort", "parts", Config(builder="count_sort")),
     ("bfs_road", "road", Config()),

@@ -134,3 +134,20 @@ def test_loops_that_do_not_end_say_so(spark):
         with pytest.raises(RuntimeError):
             run()
     assert alg.bfs(path, 6, 0, Config(), max_iters=6).result.count() == 6
+
+
+def test_interleaved_edges_are_spread_over_the_nodes(spark):
+    from edgeworks.operators.engine import prepare
+
+    edges = edges_of(spark, [(0, i) for i in range(1, 401)]).coalesce(1)
+    sizes = [len(p) for p in prepare(edges, 401, Config("edge_array", "none", placement="interleaved", nodes=4)).edges.rdd.glom().collect()]
+    assert len(sizes) == 4 and sum(sizes) == 400 and max(sizes) < 150
+    assert prepare(edges, 401, Config("edge_array", "none")).edges.rdd.getNumPartitions() == 1
+
+
+def test_grid_size_is_chosen_by_misses(spark):
+    from edgeworks.plans import measures
+
+    edges = edges_of(spark, [(i, j) for i in range(24) for j in range(24) if i != j])
+    least = {k: measures.miss_ratio(measures.trace(edges, "grid", 24, k), 2, 4).first()["misses"] for k in (1, 3, 12)}
+    assert len(set(least.values())) > 1 and measures.tune_grid(edges, 24, (1, 3, 12), 2, 4) == min(least, key=lambda k: (least[k], k))
