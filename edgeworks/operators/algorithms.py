@@ -3,19 +3,23 @@
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from edgeworks.operators import layouts
 from edgeworks.operators.config import Config
-from edgeworks.operators.engine import CHECKPOINT_EVERY, Log, Prepared, fixed_plans, messages, pick_flow, prepare, settle, small
-from edgeworks.plans.session import reliable
+from edgeworks.operators.engine import (
+    BITMAP_VERTICES, BROADCAST_ROWS, Log, Prepared, bits_of, fixed_plans, messages, pick_flow, prepare, pull_level, small,
+)
+from edgeworks.plans.session import discard, read_stored, reliable, stored, write_stored
 
-SCALE = 10**12
+SCALE = 10**12  # units of the mean rank
+FOLD_EVERY = 16
 
 
 @dataclass
@@ -25,153 +29,206 @@ class Run:
     prepared: Prepared
 
 
+class Steps:
+    """The state of a loop as stored steps: each adds its rows, and reading all of them is one scan.
+
+    So the plan of a step has the same size at any depth. Every few steps ``fold`` makes one table of them.
+    """
+
+    def __init__(self, start: DataFrame, fold=None):
+        self.spark: SparkSession = start.sparkSession
+        self.schema: StructType = start.schema
+        self.paths, self.fold = [write_stored(start)], fold
+        self.rows = self.last.count()
+
+    @property
+    def last(self) -> DataFrame:
+        return read_stored(self.spark, self.schema, self.paths[-1])
+
+    @property
+    def all(self) -> DataFrame:
+        return read_stored(self.spark, self.schema, *self.paths)
+
+    def add(self, step: DataFrame) -> int:
+        """Store a step; its number of rows."""
+        if len(self.paths) >= FOLD_EVERY:
+            old, at_most = self.paths, int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+            whole = self.fold(self.all) if self.fold else self.all.coalesce(at_most)
+            self.paths = [write_stored(whole), write_stored(step)]
+            discard(self.spark, *old)
+        else:
+            self.paths.append(write_stored(step))
+        self.rows = self.last.count()
+        return self.rows
+
+
 def _touched(p: Prepared, flow: str, frontier_edges: int, need_edges: int) -> int:
     if p.edges is not None or p.cells is not None:
         return p.n_edges
     return frontier_edges if flow == "push" else need_edges
 
 
-def _release(kept: list[DataFrame]) -> None:
-    """Give back the memory of steps that a checkpoint has folded."""
-    for df in kept:
-        df.unpersist()
-    kept.clear()
-
-
 def _ended(n_front: int, max_iters: int) -> None:
     """A loop that stops with work left has no whole answer."""
     if n_front:
         raise RuntimeError(f"{n_front} vertices are still active after {max_iters} iterations")
 
 
-def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: Log, degree: DataFrame, in_edges: int, counted: bool) -> DataFrame:
+def _out_edges(frontier: DataFrame, n_front: int, degree: DataFrame) -> int:
+    return degree.join(small(frontier.select("id"), n_front), "id").agg(F.sum("deg")).first()[0] or 0
+
+
+def _known(got: DataFrame, n_got: int, state: DataFrame) -> DataFrame:
+    """The state of the vertices that messages reached: the state is scanned, and shuffled only if they are many."""
+    return state.join(small(got.select("id"), n_got), "id", "left_semi")
+
+
+def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: Log, degree: DataFrame | None, in_edges: int) -> DataFrame:
     """Propagate minima until nothing improves; ``start`` is ``id, value``.
 
-    The state is the least of all values a vertex ever had, so a step adds its improvements and is one job.
+    The state is the least of all values a vertex ever had, so a step adds its improvements.
     """
-    history = frontier = reliable(start)
-    kept: list[DataFrame] = []
-    n_front = history.count()
+    least = lambda df: df.groupBy("id").agg(F.min("value").alias("value"))
+    steps = Steps(start, least)
     for step in range(max_iters):
+        n_front = steps.rows
         if not n_front:
             break
-        began, front_edges = time.time(), 0
-        if counted or p.config.flow == "push_pull":
-            front_edges = frontier.join(degree, "id").agg(F.sum("deg")).first()[0] or 0
+        began, frontier = time.time(), steps.last
+        front_edges = _out_edges(frontier, n_front, degree) if degree is not None else 0
         flow = pick_flow(p.config, front_edges, p.n_edges)
-        got = messages(p, frontier, n_front, flow, message, F.min)
-        old = history.groupBy("id").agg(F.min("value").alias("old"))
-        new = got.join(old, "id", "left").filter("old is null or msg < old").select("id", F.col("msg").alias("value")).persist()
-        n_new = new.count()
+        got = messages(p, frontier, n_front, flow, message, F.min).persist()
+        n_got = got.count()
+        old = least(_known(got, n_got, steps.all)).withColumnRenamed("value", "old")
+        new = got.join(small(old, n_got), "id", "left").filter("old is null or msg < old").select("id", F.col("msg").alias("value"))
+        n_new = steps.add(new)
+        got.unpersist()
         log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, in_edges), n_new, time.time() - began)
-        history = history.unionByName(new)
-        kept.append(new)
-        if step % CHECKPOINT_EVERY == CHECKPOINT_EVERY - 1:
-            history, new = reliable(history.groupBy("id").agg(F.min("value").alias("value"))), reliable(new)
-            _release(kept)
-        frontier, n_front = new, n_new
-    _ended(n_front, max_iters)
-    return history.groupBy("id").agg(F.min("value").alias("value"))
+    _ended(steps.rows, max_iters)
+    return least(steps.all)
 
 
-def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int = 10_000, counted: bool = False) -> Run:
+def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int = 1_000_000, counted: bool = False) -> Run:
     """``id, depth, parent``: a breadth-first tree; the parent is the least vertex of the level before.
 
-    A source outside the graph gives its own row alone.
+    A source outside the graph gives its own row alone. ``counted`` logs the edges that each step looks at.
     """
     p = prepare(edges, n, config)
     log = Log()
     spark = edges.sparkSession
-    start = spark.createDataFrame([(source, 0, None)], "id long, depth int, parent long")
     both = layouts.undirect(edges) if config.undirected else edges
-    degree = layouts.degrees(both)
-    state, n_front = reliable(start), 1
-    frontier, in_degree = state.select("id"), layouts.degrees(both, "dst")
-    kept: list[DataFrame] = []
+    degree = stored(layouts.degrees(both)) if counted or config.flow == "push_pull" else None
+    steps = Steps(spark.createDataFrame([(source, 0, None)], "id long, depth int, parent long"))
+    by_bits = p.ins is not None and n <= BITMAP_VERTICES
+    visited = bits_of(steps.last.select("id"), n) if by_bits else None
+    front = visited
     for step in range(max_iters):
+        n_front = steps.rows
         if not n_front:
             break
-        began, front_edges, need_edges = time.time(), 0, p.n_edges
-        if counted or config.flow == "push_pull":
-            front_edges = frontier.join(degree, "id").agg(F.sum("deg")).first()[0] or 0
+        began, frontier = time.time(), steps.last
+        front_edges = _out_edges(frontier, n_front, degree) if degree is not None else 0
         flow = pick_flow(config, front_edges, p.n_edges)
-        need = None
-        if flow == "pull" and config.layout == "adjacency":
-            need = spark.range(n).join(state.select("id"), "id", "left_anti")
-            if counted:
-                need_edges = need.join(in_degree, "id").agg(F.sum("deg")).first()[0] or 0
-        early = config.early_stop and flow == "pull" and config.sorted_lists  # the first hit is the least parent only in sorted lists
-        active = frontier.select("id", F.col("id").alias("value"))
-        got = messages(p, active, n_front, flow, lambda v, w, s: v, F.min, need, early)
-        new = got.join(state.select("id"), "id", "left_anti").select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent")).persist()
-        n_new = new.count()
-        log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, need_edges), n_new, time.time() - began)
-        state = state.unionByName(new)
-        kept.append(new)
-        if step % CHECKPOINT_EVERY == CHECKPOINT_EVERY - 1:
-            state = reliable(state.coalesce(int(spark.conf.get("spark.sql.shuffle.partitions"))))
-            new = reliable(new)
-            _release(kept)
-        frontier, n_front = new.select("id"), n_new
-    _ended(n_front, max_iters)
-    return Run(state, log, p)
-
-
-def wcc(edges: DataFrame, n: int, config: Config, max_iters: int = 10_000, counted: bool = False) -> Run:
+        looked = p.n_edges
+        if flow == "pull" and by_bits:
+            early = config.early_stop and config.sorted_lists  # only in sorted lists is the first hit the least
+            seen = pull_level(p, front, visited, early).persist()
+            looked = seen.filter("id is null").agg(F.sum("looked")).first()[0] or 0
+            got = seen.filter("id is not null").groupBy("id").agg(F.min("msg").alias("msg"))
+            new = got.select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent"))
+        else:
+            active = frontier.select("id", F.col("id").alias("value"))
+            seen = messages(p, active, n_front, flow, lambda v, w, s: v, F.min).persist()
+            n_got = seen.count()
+            known = _known(seen, n_got, steps.all.select("id"))
+            new = seen.join(small(known, n_got), "id", "left_anti").select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent"))
+        n_new = steps.add(new)
+        seen.unpersist()
+        if by_bits:
+            front = bits_of(steps.last.select("id"), n)
+            visited = visited | front
+        log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, looked), n_new, time.time() - began)
+    _ended(steps.rows, max_iters)
+    return Run(steps.all, log, p)
+
+
+def wcc(edges: DataFrame, n: int, config: Config, max_iters: int = 1_000_000, counted: bool = False) -> Run:
     """``id, component`` of every vertex that has an edge; the component is its least id.
 
     Edge arrays and grids use each edge both ways as they go; lists are built with both.
     """
-    from dataclasses import replace
-
     config = replace(config, undirected=True)
     p = prepare(edges, n, config)
     log, both = Log(), layouts.undirect(edges)
     start = both.select(F.col("src").alias("id")).distinct().select("id", F.col("id").alias("value"))
-    out = _minimum_loop(p, start, lambda v, w, s: v, max_iters, log, layouts.degrees(both), p.n_edges, counted)
+    degree = stored(layouts.degrees(both)) if counted or config.flow == "push_pull" else None
+    out = _minimum_loop(p, start, lambda v, w, s: v, max_iters, log, degree, p.n_edges)
     return Run(out.select("id", F.col("value").alias("component")), log, p)
 
 
-def sssp(edges: DataFrame, n: int, source: int, config: Config, max_iters: int = 10_000, counted: bool = False) -> Run:
+def sssp(edges: DataFrame, n: int, source: int, config: Config, max_iters: int = 1_000_000, counted: bool = False) -> Run:
     """``id, dist`` of every vertex reached; weights are integers of 0 and more."""
     if not edges.filter("w < 0 or w is null").isEmpty():
         raise ValueError("weights must be 0 or more")
     p, log = prepare(edges, n, config), Log()
     start = edges.sparkSession.createDataFrame([(source, 0)], "id long, value long")
-    out = _minimum_loop(p, start, lambda v, w, s: v + w, max_iters, log, layouts.degrees(edges), p.n_edges, counted)
+    degree = stored(layouts.degrees(edges)) if counted or config.flow == "push_pull" else None
+    out = _minimum_loop(p, start, lambda v, w, s: v + w, max_iters, log, degree, p.n_edges)
     return Run(out.select("id", F.col("value").alias("dist")), log, p)
 
 
-def pagerank(edges: DataFrame, n: int, config: Config, iters: int = 10, damping_percent: int = 85, dangling: str = "drop", numeric: str = "fixed") -> Run:
-    """``id, rank`` of all n vertices; ``fixed`` counts in integers of 1e-12, so sums have no order.
+def rank_type(n: int) -> str:
+    """Ranks are integers of 1/SCALE of the mean rank; their sum over n vertices must fit."""
+    return "long" if n * SCALE * 100 < 1 << 63 else "decimal(38,0)"
+
+
+def _div(a: Column, b: Column | int, kind: str) -> Column:
+    """a div b, also where a long cannot hold a."""
+    b = F.lit(b).cast(kind) if isinstance(b, int) else b.cast(kind)
+    if kind == "long":
+        return F.call_function("div", a, b)
+    return ((a - F.pmod(a, b)) / b).cast(kind)
+
+
+def pagerank(edges: DataFrame, n: int, config: Config, iters: int = 10, damping_percent: int = 85, dangling: str = "drop", numeric: str = "fixed", kind: str | None = None) -> Run:
+    """``id, rank`` of all n vertices; ``fixed`` counts in integers of 1e-12 of the mean rank (so at any n), and its sums have no order.
 
-    ``dangling='spread'`` gives the rank of vertices without out-edges to all alike.
+    ``dangling='spread'`` gives the rank of vertices without out-edges to all alike. ``double`` ranks add up to 1.
     """
     p, log = prepare(edges, n, config), Log()
     spark = edges.sparkSession
-    degree = reliable(layouts.degrees(edges))
     fixed = numeric == "fixed"
-    one = SCALE if fixed else 1.0
-    div = (lambda a, b: F.expr(f"({a}) div ({b})")) if fixed else (lambda a, b: F.expr(f"({a}) / ({b})"))
-    kind = "long" if fixed else "double"
-    base = (one * (100 - damping_percent) // n // 100) if fixed else (1 - damping_percent / 100) / n
+    kind = (kind or rank_type(n)) if fixed else "double"
+    one = SCALE if fixed else 1.0 / max(1, n)
+    div = (lambda a, b: _div(a, b, kind)) if fixed else (lambda a, b: a / b)
+    base = one * (100 - damping_percent) // 100 if fixed else one * (1 - damping_percent / 100)
+    owned = bool(p.routes)
     with fixed_plans(spark):
-        ids = reliable(spark.range(n).join(degree, "id", "left"))
-        state = ids.select("id", "deg", F.lit(one // n if fixed else one / n).cast(kind).alias("rank"))
+        ids = spark.range(n).join(layouts.degrees(edges), "id", "left")
+        if owned:  # the states lie with their owners too, so sums meet them without an exchange
+            ids = ids.withColumn("owner", p.own("id")).repartitionById(p.parts, F.col("owner"))
+        ids = (reliable(ids) if owned else stored(ids)).persist()
+        key = ["owner", "id"] if owned else ["id"]
+        state = ids.select("id", "deg", F.lit(one).cast(kind).alias("rank"))
+        schema, path = state.schema, None
         for step in range(iters):
             began = time.time()
-            active = state.filter("deg is not null").select("id", div("rank", "deg").alias("value"))
-            got = messages(p, active, n, "pull" if config.flow == "pull" else "push", lambda v, w, s: v, F.sum)
+            active = state.filter("deg is not null").select("id", div(F.col("rank"), F.col("deg")).alias("value"))
+            add = (lambda m: F.sum(m).cast(kind)) if fixed else F.sum
+            got = messages(p, active, n, "pull" if config.flow == "pull" else "push", lambda v, w, s: v, add, keep_owner=owned)
             lost = 0
             if dangling == "spread":
                 gone = state.filter("deg is null").agg(F.sum("rank")).first()[0] or 0
                 lost = int(gone) // n if fixed else float(gone) / n
             total = F.coalesce(F.col("msg"), F.lit(0).cast(kind)) + F.lit(lost).cast(kind)
-            moved = ids.join(small(got, n), "id", "left").withColumn("total", total)
-            rank = F.lit(base).cast(kind) + (F.expr(f"({damping_percent}L * total) div 100") if fixed else F.col("total") * (damping_percent / 100))
-            before, state = state, settle(moved.select("id", "deg", rank.alias("rank")), step)
-            before.unpersist()
+            total = (F.lit(damping_percent).cast(kind) * total).cast(kind) if fixed else total
+            rank = F.lit(base).cast(kind) + (div(total, 100) if fixed else total * (damping_percent / 100))
+            before, path = path, write_stored(ids.join(got, key, "left").select("id", "deg", rank.cast(kind).alias("rank")))
+            state = read_stored(spark, schema, path)
+            if before:
+                discard(spark, before)
             log.add(step + 1, config.flow, n, p.n_edges, n, time.time() - began)
+        ids.unpersist()
     return Run(state.select("id", "rank"), log, p)
 
 
@@ -190,7 +247,7 @@ def als_fixed(ratings: DataFrame, iters: int = 2, reg: int = 1, scale: int = 1_0
 
     Each half-step solves one side in closed form from the other; both copies of the ratings lie with the side they solve.
     """
-    by = {"src": reliable(ratings.repartition("src")), "dst": reliable(ratings.repartition("dst"))}
+    by = {side: reliable(ratings.repartition(side)).persist() for side in ("src", "dst")}
     item = ratings.select(F.col("dst").alias("id")).distinct().select("id", F.lit(scale).cast("long").alias("f"))
     user = None
     for _ in range(iters):
@@ -213,7 +270,7 @@ def als_rmse(ratings: DataFrame, user: DataFrame, item: DataFrame, scale: int =
 
 def als(ratings: DataFrame, rank: int = 4, iters: int = 3, reg: float = 0.1) -> tuple[DataFrame, DataFrame]:
     """Factors ``id, f array<double>`` of users and items. Gram sums are native; the small solves run in Arrow batches."""
-    by = {"src": reliable(ratings.repartition("src")), "dst": reliable(ratings.repartition("dst"))}
+    by = {side: reliable(ratings.repartition(side)).persist() for side in ("src", "dst")}
     seedling = F.array(*[F.lit(1.0) + F.pmod(F.xxhash64("id", F.lit(k)), F.lit(1000)) / 2000.0 for k in range(rank)])
     item = ratings.select(F.col("dst").alias("id")).distinct().select("id", seedling.alias("f"))
     user = None

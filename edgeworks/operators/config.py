@@ -17,7 +17,11 @@ class ConfigError(ValueError):
 
 @dataclass(frozen=True)
 class Config:
-    """``shared`` sends messages over a shuffle to their reducer; ``owned`` keeps edges with the vertex they write to."""
+    """``shared`` sends messages over a shuffle to their reducer; ``owned`` keeps edges with the vertex they write to.
+
+    ``ranges`` is the side of a grid, ``list_ranges`` the number of directories that lists are kept in (raise it with
+    the graph: a step reads the directories of its active vertices), ``alpha`` and ``mode`` steer push-pull.
+    """
 
     layout: str = "adjacency"
     builder: str = "radix"
@@ -28,9 +32,11 @@ class Config:
     sorted_lists: bool = False
     early_stop: bool = False
     local_first: bool = True
-    ranges: int = 16
+    ranges: int = 256
+    list_ranges: int = 16
     nodes: int = 4
     alpha: int = 20
+    mode: str = "auto"
     chunk: int = 65_536
 
     def validate(self) -> Config:
@@ -51,8 +57,10 @@ class Config:
             raise ConfigError("push_pull switches between out- and in-lists: it needs an adjacency")
         if self.early_stop and (self.layout, self.flow) not in (("adjacency", "pull"), ("adjacency", "push_pull")):
             raise ConfigError("only pulling from lists can stop early")
-        if min(self.ranges, self.nodes, self.alpha, self.chunk) < 1:
-            raise ConfigError("ranges, nodes, alpha and chunk are at least 1")
+        if self.mode not in ("auto", "push", "pull"):
+            raise ConfigError(f"{self.mode!r} is none of auto, push, pull")
+        if min(self.ranges, self.list_ranges, self.nodes, self.alpha, self.chunk) < 1:
+            raise ConfigError("ranges, list_ranges, nodes, alpha and chunk are at least 1")
         return self
 
 

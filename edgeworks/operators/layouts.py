@@ -6,6 +6,8 @@ cut into chunks, so no row grows with a degree. Ids are dense from 0 where range
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -57,61 +59,91 @@ def radix_digit(column: Column | str, level: int, bits: int = 8) -> Column:
     return F.shiftright(col, bits * level).bitwiseAND((1 << bits) - 1)
 
 
-def _listed(edges: DataFrame, chunk: int, by: list[str], in_order: bool) -> DataFrame:
-    """Lists from edges that already have their place in the list (``at``), or any order if there is none."""
-    items = F.collect_list(F.struct(*(["at"] if in_order else []), F.col("dst").alias("nbr"), "w"))
-    out = edges.groupBy(F.col("src").alias("id"), *by).agg(items.alias("nbrs"))
-    if in_order:
-        out = out.withColumn("nbrs", F.transform(F.array_sort("nbrs"), lambda x: F.struct(x["nbr"].alias("nbr"), x["w"].alias("w"))))
+def _listed(edges: DataFrame, by: list[str], owner: list[str]) -> DataFrame:
+    """Lists of edges that have a place in theirs (``at``); a place decides the chunk that an edge is in."""
+    items = F.array_sort(F.collect_list(F.struct("at", F.col("dst").alias("nbr"), "w")))
+    out = edges.groupBy(*owner, F.col("src").alias("id"), *by).agg(items.alias("nbrs"))
+    out = out.withColumn("nbrs", F.transform("nbrs", lambda x: F.struct(x["nbr"].alias("nbr"), x["w"].alias("w"))))
     return out.withColumn("deg", F.size("nbrs").cast("long"))
 
 
-def build_dynamic(edges: DataFrame, chunk: int = 65_536) -> DataFrame:
-    """Grow lists as edges arrive. Arrival is the task and the row in it; chunks bound what one row grows to."""
-    salted = edges.withColumn("chunk", (F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1) / chunk).cast("int") + F.spark_partition_id() * (1 << 16))
-    return _renumbered(_listed(salted, chunk, ["chunk"], False), chunk)
+def _arrived(edges: DataFrame, far: Callable[[str], Column] | None = None) -> DataFrame:
+    """With ``at``: the order in which edges arrive (their task and row), those with a local end first if ``far`` says whose each id is."""
+    if "at" in edges.columns:
+        return edges
+    at = F.monotonically_increasing_id()
+    if far is not None:
+        at = F.struct((far("src") != far("dst")).alias("remote"), at.alias("row"))
+    return edges.withColumn("at", at)
+
+
+def build_dynamic(edges: DataFrame, chunk: int = 65_536, owner: list[str] = (), parts: int | None = None) -> DataFrame:
+    """Grow lists as edges arrive. A partial list holds what one task saw of a vertex within ``chunk`` rows, so a hub is in many."""
+    salted = _arrived(edges).withColumn("chunk", F.expr(f"monotonically_increasing_id() div {chunk}L"))
+    return _renumbered(_listed(salted, ["chunk"], list(owner)), chunk, list(owner))
 
 
-def _renumbered(lists: DataFrame, chunk: int) -> DataFrame:
+def _renumbered(lists: DataFrame, chunk: int, owner: list[str]) -> DataFrame:
     """Join the partial lists of a vertex and cut them anew at ``chunk``, by running totals of their lengths."""
-    turn = Window.partitionBy("id").orderBy("chunk")
+    key = [*owner, "id"]
+    turn = Window.partitionBy(*key).orderBy("chunk")
     placed = lists.withColumn("from", F.sum("deg").over(turn.rowsBetween(Window.unboundedPreceding, 0)) - F.col("deg"))
-    cut = placed.select("id", "from", "nbrs", F.explode(F.sequence(F.floor(F.col("from") / chunk), F.floor((F.col("from") + F.col("deg") - 1) / chunk))).alias("chunk"))
+    cut = placed.select(*key, "from", "nbrs", F.explode(F.sequence(F.floor(F.col("from") / chunk), F.floor((F.col("from") + F.col("deg") - 1) / chunk))).alias("chunk"))
     part = F.slice("nbrs", F.greatest(F.col("chunk") * chunk - F.col("from"), F.lit(0)).cast("int") + 1, F.lit(chunk))
     limit = F.slice(part, F.lit(1), (F.col("chunk") * chunk + chunk - F.greatest(F.col("from"), F.col("chunk") * chunk)).cast("int"))
-    joined = cut.withColumn("part", limit).groupBy("id", F.col("chunk").cast("int").alias("chunk")).agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("from", "part"))), lambda x: x["part"])).alias("nbrs"))
-    return joined.select("id", "chunk", F.size("nbrs").cast("long").alias("deg"), "nbrs")
+    joined = cut.withColumn("part", limit).groupBy(*key, F.col("chunk").cast("int").alias("chunk")).agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("from", "part"))), lambda x: x["part"])).alias("nbrs"))
+    return joined.select(*key, "chunk", F.size("nbrs").cast("long").alias("deg"), "nbrs")
 
 
-def build_count_sort(edges: DataFrame, chunk: int = 65_536) -> DataFrame:
-    """Two passes: degrees, then each edge at its vertex's offset plus its rank. Cut by rank, so one row never holds a hub."""
-    rank = Window.partitionBy("src").orderBy("dst")
-    at = edges.withColumn("at", (F.row_number().over(rank) - 1).cast("long")).join(degrees(edges).withColumnRenamed("id", "src"), "src")
-    return _listed(at.withColumn("chunk", F.floor(F.col("at") / chunk).cast("int")), chunk, ["chunk"], True).select("id", "chunk", "deg", "nbrs")
+def build_count_sort(edges: DataFrame, chunk: int = 65_536, owner: list[str] = (), parts: int | None = None) -> DataFrame:
+    """Two passes over the edges: the first counts each vertex's edges in each task and turns the counts into offsets,
+    the second puts each edge at its task's offset plus its turn there. No task sees a whole hub.
+    """
+    key = [*owner, "src"]
+    seen = reliable(_arrived(edges).withColumn("task", F.spark_partition_id()))
+    counts = seen.groupBy(*key, "task").agg(F.count(F.lit(1)).alias("n"))
+    ahead = Window.partitionBy(*key).orderBy("task")
+    offsets = counts.select(*key, "task", (F.sum("n").over(ahead) - F.col("n")).alias("offset"))
+    turn = Window.partitionBy(*key, "task").orderBy("at")
+    placed = seen.withColumn("turn", F.row_number().over(turn) - 1).join(offsets, [*key, "task"]).withColumn("at", F.col("offset") + F.col("turn"))
+    return _listed(placed.withColumn("chunk", F.expr(f"cast(at div {chunk}L as int)")), ["chunk"], list(owner)).select(*owner, "id", "chunk", "deg", "nbrs")
 
 
-def build_radix(edges: DataFrame, chunk: int = 65_536, parts: int | None = None) -> DataFrame:
-    """Top digits choose the partition (a range shuffle), lower digits the place in it (a radix sort on the prefix).
+def build_radix(edges: DataFrame, chunk: int = 65_536, owner: list[str] = (), parts: int | None = None) -> DataFrame:
+    """Top digits choose the partition (a range shuffle, or the owner's), lower digits the place in it (a radix sort on the prefix).
 
-    The sorted runs become lists without another shuffle.
+    The sorted runs become lists without another shuffle; neighbours keep the order in which they arrived.
     """
     n = parts or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    placed = edges.repartitionByRange(n, "src").sortWithinPartitions("src", "dst")
-    rank = Window.partitionBy("src").orderBy("dst")
+    edges = _arrived(edges)
+    placed = edges.repartitionById(n, F.col("owner")) if owner else edges.repartitionByRange(n, "src")
+    rank = Window.partitionBy(*owner, "src").orderBy("at")
     at = placed.withColumn("at", (F.row_number().over(rank) - 1).cast("long"))
-    return _listed(at.withColumn("chunk", F.floor(F.col("at") / chunk).cast("int")), chunk, ["chunk"], True).select("id", "chunk", "deg", "nbrs")
+    return _listed(at.withColumn("chunk", F.expr(f"cast(at div {chunk}L as int)")), ["chunk"], list(owner)).select(*owner, "id", "chunk", "deg", "nbrs")
 
 
 BUILD = {"dynamic": build_dynamic, "count_sort": build_count_sort, "radix": build_radix}
 
 
-def adjacency(edges: DataFrame, direction: str = "out", builder: str = "radix", sorted_lists: bool = False, chunk: int = 65_536) -> DataFrame:
-    """Lists of out-neighbours, or of in-neighbours, or both in one row (``outs, ins``)."""
+def adjacency(
+    edges: DataFrame, direction: str = "out", builder: str = "radix", sorted_lists: bool = False, chunk: int = 65_536,
+    owner: Column | None = None, parts: int | None = None, far: Callable[[str], Column] | None = None,
+) -> DataFrame:
+    """Lists of out-neighbours, or of in-neighbours, or both in one row (``outs, ins``); in the order of arrival unless sorted.
+
+    With ``owner`` (a number below ``parts`` for each edge) lists lie in the partition that the added column ``owner`` names.
+    """
     if direction == "both":
         side = lambda d, name: adjacency(edges, d, builder, sorted_lists, chunk).groupBy("id").agg(
             F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("chunk", "nbrs"))), lambda x: x["nbrs"])).alias(name))
         return side("out", "outs").join(side("in", "ins"), "id", "full_outer")
-    lists = BUILD[builder](edges if direction == "out" else reverse(edges), chunk)
+    turned = _arrived(edges if direction == "out" else reverse(edges), far)
+    keys = []
+    if owner is not None:
+        turned, keys = turned.withColumn("owner", owner), ["owner"]
+    lists = BUILD[builder](turned, chunk, keys, parts)
+    if owner is not None and builder != "radix":
+        lists = lists.repartitionById(parts, F.col("owner"))
     return lists.withColumn("nbrs", F.array_sort("nbrs")) if sorted_lists else lists
 
 
@@ -136,10 +168,11 @@ def range_of(column: str, n_vertices: int, ranges: int) -> Column:
     return F.expr(f"cast(({column} * {ranges}L) div {max(1, n_vertices)}L as int)")
 
 
-def grid(edges: DataFrame, n_vertices: int, ranges: int = 256, owner: str | None = None, parts: int | None = None, width: int | None = None, builder: str = "radix") -> DataFrame:
+def grid(edges: DataFrame, n_vertices: int, ranges: int = 256, owner: Column | str | None = None, parts: int | None = None, width: int | None = None, builder: str = "radix") -> DataFrame:
     """``row_id, col_id, src, dst, w``: cells by source and destination range; ``width`` fixes the ids of a range instead of their number.
 
-    With ``owner`` each column (or row) lies whole in the partition that the added column ``owner`` names. ``dynamic`` appends cells as edges arrive, unsorted.
+    With ``owner`` (``col``, ``row`` or a number below ``parts`` for each edge) edges lie in the partition that the added
+    column ``owner`` names. ``dynamic`` appends cells as edges arrive, unsorted.
     """
     if width:
         cell = edges.withColumns({"row_id": F.expr(f"cast(src div {width}L as int)"), "col_id": F.expr(f"cast(dst div {width}L as int)")})
@@ -147,10 +180,11 @@ def grid(edges: DataFrame, n_vertices: int, ranges: int = 256, owner: str | None
         cell = edges.withColumns({"row_id": range_of("src", n_vertices, ranges), "col_id": range_of("dst", n_vertices, ranges)})
     cell = cell.select("row_id", "col_id", "src", "dst", "w")
     n = parts or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    key = {"col": "col_id", "row": "row_id", None: None}[owner]
-    if key:
+    if isinstance(owner, str):
         sides = ranges if not width else max(1, -(-n_vertices // width))
-        cell = cell.withColumn("owner", F.expr(f"cast(({key} * {n}L) div {sides}L as int)")).repartitionById(n, F.col("owner"))
+        owner = F.expr(f"cast(({owner}_id * {n}L) div {sides}L as int)")
+    if owner is not None:
+        cell = cell.withColumn("owner", owner).repartitionById(n, F.col("owner"))
     elif builder == "radix":
         cell = cell.repartitionByRange(n, "row_id", "col_id")
     return cell.sortWithinPartitions("row_id", "col_id") if builder == "radix" else cell

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -51,12 +53,16 @@ def node_of(column: str, ranges: list[tuple[int, int, int]]) -> Column:
     return out.cast("int")
 
 
+def settle(edges: DataFrame, own: Callable[[str], Column], nodes: int, local_first: bool = True) -> DataFrame:
+    """Edges with ``owner`` and ``remote``: each in the partition of its target's node, local sources first."""
+    placed = edges.withColumns({"owner": own("dst"), "remote": own("src") != own("dst")})
+    return placed.repartitionById(nodes, F.col("owner")).sortWithinPartitions("owner", *(["remote"] if local_first else []), "src")
+
+
 def partition(edges: DataFrame, n: int, nodes: int, balance: str = "edges", local_first: bool = True) -> tuple[DataFrame, list[tuple[int, int, int]]]:
-    """Edges with ``node`` and ``remote``, each node's in one partition, local sources first."""
+    """Edges settled by the bounds that balance the nodes, and those bounds."""
     ranges = bounds(edges, n, nodes, balance)
-    placed = edges.withColumns({"node": node_of("dst", ranges), "remote": node_of("src", ranges) != node_of("dst", ranges)})
-    placed = placed.repartitionById(nodes, F.col("node"))
-    return placed.sortWithinPartitions("node", *(["remote"] if local_first else []), "src"), ranges
+    return settle(edges, lambda c: node_of(c, ranges), nodes, local_first), ranges
 
 
 def interleave(edges: DataFrame, nodes: int) -> DataFrame:

@@ -88,11 +88,12 @@ def sssp(name: str) -> str:
 
 
 def pagerank_ctes(name: str, iters: int = 10, dangling: str = "drop") -> str:
-    out = f"WITH {graph(name)},\n    r0 AS MATERIALIZED (SELECT id, deg, CAST({SCALE} AS BIGINT) // n AS rank FROM (SELECT CAST(unnest(range((SELECT n FROM v))) AS BIGINT) AS id) LEFT JOIN deg USING (id), v)"
+    """Ranks in 1/SCALE of the mean rank."""
+    out = f"WITH {graph(name)},\n    r0 AS MATERIALIZED (SELECT id, deg, CAST({SCALE} AS BIGINT) AS rank FROM (SELECT CAST(unnest(range((SELECT n FROM v))) AS BIGINT) AS id) LEFT JOIN deg USING (id), v)"
     for i in range(iters):
         lost = f"(SELECT CAST(coalesce(sum(rank), 0) AS BIGINT) FROM r{i} WHERE deg IS NULL) // n" if dangling == "spread" else "0"
         out += f""",
-    r{i + 1} AS MATERIALIZED (SELECT p.id, p.deg, (CAST({SCALE} AS BIGINT) * 15 // n // 100) + 85 * (coalesce(m.msg, 0) + {lost}) // 100 AS rank
+    r{i + 1} AS MATERIALIZED (SELECT p.id, p.deg, (CAST({SCALE} AS BIGINT) * 15 // 100) + 85 * (coalesce(m.msg, 0) + {lost}) // 100 AS rank
       FROM r{i} p LEFT JOIN (SELECT dst AS id, CAST(sum(rank // deg) AS BIGINT) AS msg FROM e JOIN r{i} q ON q.id = e.src GROUP BY dst) m USING (id), v)"""
     return out
 

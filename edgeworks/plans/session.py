@@ -9,6 +9,7 @@ import uuid
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import StructType
 
 ROOT = Path(__file__).resolve().parents[2]
 
@@ -25,12 +26,14 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where none is configured (tests)."""
+    """The folder that driver and executors share; a folder of this machine only on a local master that names none (tests)."""
     configured = spark.conf.get("spark.checkpoint.dir", None)
     context = spark.sparkContext
     current = context._jsc.sc().getCheckpointDir()
     if current.isDefined():
         return configured or current.get()
+    if not configured and not context.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     folder = configured or tempfile.mkdtemp(prefix="edgeworks-")
     context.setCheckpointDir(folder)
     return folder
@@ -47,6 +50,31 @@ def reliable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def read_stored(spark: SparkSession, schema: StructType, *paths: str) -> DataFrame:
+    """One scan over tables that ``write_stored`` wrote, however many there are."""
+    return spark.read.schema(schema).parquet(*paths)
+
+
+def write_stored(df: DataFrame, *by: str) -> str:
+    """Write a table in the shared folder, in one directory for each value of ``by``; returns its path."""
+    path = fresh_dir(df.sparkSession, "table")
+    (df.write.partitionBy(*by) if by else df.write).parquet(path)
+    return path
+
+
+def stored(df: DataFrame, *by: str) -> DataFrame:
+    """Cut the lineage with a Parquet table in the shared folder: columns are pruned and filters pushed when it is read."""
+    return read_stored(df.sparkSession, df.schema, write_stored(df, *by))
+
+
+def discard(spark: SparkSession, *paths: str) -> None:
+    """Delete tables that ``write_stored`` wrote and nothing reads any more."""
+    jvm = spark._jvm
+    for path in paths:
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     """One of the given Parquet tables, pruned to ``columns`` if any are named."""
     ship(spark)

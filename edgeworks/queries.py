@@ -181,7 +181,7 @@ for _name, _graph, _config, _dangling in [
     query(_name, oracles.pagerank(_graph, dangling=_dangling))(_pagerank(_graph, _config, dangling=_dangling))
 
 
-@query("pagerank_double", f"{oracles.pagerank_ctes('regions')} SELECT id, CAST(round(rank / 1e12, 6) AS DOUBLE) AS rank FROM r10")
+@query("pagerank_double", f"{oracles.pagerank_ctes('regions')} SELECT id, CAST(round(rank / 1e12 / n, 6) AS DOUBLE) AS rank FROM r10, v")
 def pagerank_double(spark, d):
     edges, n = load(spark, d, "regions")
     return alg.pagerank(edges, n, Config(), numeric="double").result.select("id", F.round("rank", 6).alias("rank"))

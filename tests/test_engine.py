@@ -2,6 +2,7 @@
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from edgeworks.operators import algorithms as alg
 from edgeworks.operators import layouts, placement
@@ -45,13 +46,13 @@ def test_wcc_spmv_and_pagerank_agree(spark, config):
         return
     assert sorted(tuple(r) for r in alg.spmv(edges, 5, config).result.collect()) == [(1, 1), (2, 1), (3, 5), (4, 4)]
     rank = {r["id"]: r["rank"] for r in alg.pagerank(edges, 5, config).result.collect()}
-    want = [10**12 // 5] * 5
+    want = [10**12] * 5
     deg = {0: 2, 1: 1, 2: 1, 3: 1}
     for _ in range(10):
         msg = [0] * 5
         for a, b in TINY_DAG:
             msg[b] += want[a] // deg[a]
-        want = [10**12 * 15 // 5 // 100 + 85 * m // 100 for m in msg]
+        want = [10**12 * 15 // 100 + 85 * m // 100 for m in msg]
     assert [rank[i] for i in range(5)] == want
 
 
@@ -97,19 +98,100 @@ def test_bounds_are_exact_beyond_the_buckets(spark, balance):
         assert placement.bounds(edges, n, nodes, balance, buckets) == list(zip(range(nodes), [0, *ends], ends, strict=False))
 
 
-def test_owned_reduction_has_no_exchange(spark):
-    from edgeworks.operators.engine import fixed_plans, messages, prepare
+OWNED = [
+    (Config("grid", sync="owned", ranges=2), "push"), (Config("grid", flow="pull", sync="owned", ranges=2), "pull"),
+    (Config(flow="pull", sync="owned"), "pull"), (Config(placement="placed", nodes=2), "push"), (Config(flow="pull", sync="owned", placement="placed", nodes=2), "pull"),
+]
+
+
+@pytest.mark.parametrize("rows", [0, 1000])
+@pytest.mark.parametrize(("config", "flow"), OWNED, ids=str)
+def test_owned_steps_move_states_but_no_edges(spark, monkeypatch, config, flow, rows):
+    """With broadcasts and without: states are matched with their blocks' owners and go there; nothing else moves."""
+    from edgeworks.operators import engine
+
+    edges = edges_of(spark, [*TINY_DAG, (4, 0), (2, 4)])
+    with engine.fixed_plans(spark):
+        p = engine.prepare(edges, 5, config)
+        monkeypatch.setattr(engine, "BROADCAST_ROWS", rows)
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+        try:
+            active = spark.range(5).select("id", F.col("id").alias("value"))
+            out = engine.messages(p, active, 5, flow, lambda v, w, s: v, F.sum)
+            plan = out._jdf.queryExecution().executedPlan().toString()
+            got = sorted(tuple(r) for r in out.collect())
+        finally:
+            spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert plan.count("Exchange hashpartitioning") == plan.count("Exchange hashpartitioning(block") == (0 if rows else 2)
+    assert plan.count("Exchange shufflepartitionidpassthrough") == (0 if rows else 1)
+    assert got == [(0, 4), (1, 0), (2, 0), (3, 3), (4, 5)]
+
+
+def test_placed_lists_lie_with_their_bounds(spark):
+    from edgeworks.operators.engine import prepare
 
+    rng = np.random.default_rng(3)
+    pairs = sorted({(int(a), int(b)) for a, b in rng.integers(0, 40, (300, 2)) if a != b})
+    for flow in ("push", "pull"):
+        p = prepare(edges_of(spark, pairs).repartition(3), 40, Config(flow=flow, placement="placed", nodes=3, sync="owned" if flow == "pull" else "shared"))
+        node = {i: k for k, lo, hi in p.bounds for i in range(lo, hi)}
+        found = set()
+        for k, part in enumerate((p.outs if flow == "push" else p.ins).rdd.glom().collect()):
+            for r in part:
+                ends = [(r["id"], x["nbr"]) if flow == "push" else (x["nbr"], r["id"]) for x in r["nbrs"]]
+                assert all(node[b] == k for _, b in ends)
+                remote = [node[a] != k for a, _ in ends]
+                assert remote == sorted(remote)
+                found |= set(ends)
+        assert found == set(pairs)
+
+
+def test_plans_stay_the_same_size_over_90_levels(spark, monkeypatch):
+    """A path: the leaves of each step's plan are as many at the end as at the start."""
+    leaves = []
+    real = alg.write_stored
+
+    def counted(df, *by):
+        leaves.append(df._jdf.queryExecution().analyzed().collectLeaves().size())
+        return real(df, *by)
+
+    monkeypatch.setattr(alg, "write_stored", counted)
+    path = edges_of(spark, [(i, i + 1) for i in range(90)])
+    assert alg.bfs(path, 91, 0, Config()).result.count() == 91
+    push, leaves[:] = max(leaves), []
+    assert alg.bfs(path, 91, 0, Config(flow="pull", sync="owned", sorted_lists=True, early_stop=True)).result.count() == 91
+    assert max(leaves) <= push <= 8
+
+
+def test_early_stop_reads_no_further(spark):
+    from edgeworks.operators.engine import first_hits
+
+    nbrs = np.arange(40)
+    bits = np.zeros(1, np.uint64)
+    for x in (3, 25):
+        bits[0] |= np.uint64(1 << x)
+    start, end = np.array([0, 10, 20, 30, 5]), np.array([10, 20, 30, 40, 5])
+    found, looked = first_hits(nbrs, start, end, bits, True)
+    assert found.tolist() == [3, 20, 25, 40, 5] and looked.tolist() == [4, 10, 6, 10, 0]
+    assert first_hits(nbrs, start, end, bits, False)[1].tolist() == [10, 10, 10, 10, 0]
+
+
+def test_unsorted_lists_keep_the_order_of_arrival(spark):
+    edges = edges_of(spark, [(0, x) for x in (5, 2, 9, 1, 7)]).coalesce(1)
+    for builder in layouts.BUILD:
+        row = layouts.adjacency(edges, builder=builder).first()
+        assert [x["nbr"] for x in row["nbrs"]] == [5, 2, 9, 1, 7]
+        assert [x["nbr"] for x in layouts.adjacency(edges, builder=builder, sorted_lists=True).first()["nbrs"]] == [1, 2, 5, 7, 9]
+
+
+def test_ranks_hold_for_a_hundred_million_vertices(spark):
+    assert alg.rank_type(10**4) == "long" and alg.rank_type(10**8) == "decimal(38,0)"
     edges = edges_of(spark, TINY_DAG)
-    with fixed_plans(spark):
-        count = {}
-        for sync in ("shared", "owned"):
-            p = prepare(edges, 5, Config("grid", sync=sync, ranges=2))
-            from pyspark.sql import functions as F
-
-            plan = messages(p, spark.range(5).select("id", F.col("id").alias("value")), 5, "push", lambda v, w, s: v, F.sum)
-            count[sync] = plan._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
-    assert count["owned"] == 0 and count["shared"] == 1
+    plain = {r["id"]: int(r["rank"]) for r in alg.pagerank(edges, 5, Config()).result.collect()}
+    wide = {r["id"]: int(r["rank"]) for r in alg.pagerank(edges, 5, Config(), kind="decimal(38,0)").result.collect()}
+    assert plain == wide and plain[0] == 10**12 * 15 // 100
+    big = spark.createDataFrame([(str(10**30 + 7),)], "x string").select(alg._div(F.col("x").cast("decimal(38,0)"), 9, "decimal(38,0)").alias("y"))
+    assert int(big.first()["y"]) == (10**30 + 7) // 9
 
 
 def test_als_improves_on_the_mean(spark):
