@@ -27,6 +27,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 BYTE_CODES = mix(np.arange(1, 257, dtype=U64)) | U64(1)
+_PLACED = mix(np.arange(1, (64 << 8) + 1, dtype=U64) * U64(_MULTIPLIER))  # by place below 64 and byte
 
 
 @functools.lru_cache(maxsize=1)
@@ -98,10 +99,73 @@ def words_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
     return buf, first, start, end, np.searchsorted(first, start, "right") - 1
 
 
+def word_codes(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hash of each word buf[start:end]: a sum of random values, one for each (place in the word, byte).
+
+    No polynomial, so words of regular structure do not collide; callers that decide by it compare bytes.
+    """
+    kind = np.int32 if len(buf) < 1 << 22 else np.int64
+    base = np.zeros(len(buf), kind)
+    base[start] = start
+    place = np.arange(len(buf), dtype=kind) - np.maximum.accumulate(base, out=base)
+    codes = _PLACED[(place & 63) << 8 | buf]
+    if len(start) and int((end - start).max()) > 64:
+        far = np.flatnonzero(place > 63)
+        codes[far] = mix(codes[far] + (place[far] >> 6).astype(U64) * U64(_MULTIPLIER))
+    sums = np.zeros(len(buf) + 1, U64)
+    np.cumsum(codes, out=sums[1:])
+    return mix(sums[end] - sums[start] + (end - start).astype(U64))
+
+
 def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """64-bit hash of each word and the text that it is in."""
     buf, _, start, end, doc = words_of(texts)
-    return Fingerprints(BYTE_CODES[buf])(start, end), doc
+    return word_codes(buf, start, end), doc
+
+
+def same_ranges(buf: np.ndarray, a: np.ndarray, b: np.ndarray, length: np.ndarray, other: np.ndarray | None = None, short: int = 24, limit: int = 1 << 21) -> np.ndarray:
+    """Whether buf[a:a+length] equals other[b:b+length], for each of many ranges; short ones of a length are compared as rows.
+
+    ``other`` is ``buf`` itself if none is given.
+    """
+    out = np.ones(len(a), bool)
+    todo = a != b if other is None else np.ones(len(a), bool)
+    other = buf if other is None else other
+    for size in np.flatnonzero(np.bincount(np.minimum(length[todo], short + 1), minlength=short + 2)[: short + 1]).tolist():
+        if not size:
+            continue
+        rows, theirs = (np.lib.stride_tricks.sliding_window_view(x, size) for x in (buf, other))
+        every = np.flatnonzero(todo & (length == size))
+        for c in range(0, len(every), limit // size):
+            at = every[c : c + limit // size]
+            out[at] = (rows[a[at]] == theirs[b[at]]).all(1)
+    long = np.flatnonzero(todo & (length > short))
+    ends = np.cumsum(length[long])
+    at = 0
+    while at < len(long):
+        before = ends[at - 1] if at else 0
+        stop = max(at + 1, int(np.searchsorted(ends, before + limit, "right")))
+        part = long[at:stop]
+        off = np.flatnonzero(buf[ranges(a[part], length[part])] != other[ranges(b[part], length[part])])
+        if len(off):
+            out[part[np.unique(np.searchsorted(ends[at:stop] - before, off, "right"))]] = False
+        at = stop
+    return out
+
+
+def exact_ids(codes: np.ndarray, buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Dense numbers of the words buf[start:end], equal where and only where their bytes are; ``codes`` are their hashes."""
+    _, first, inv = np.unique(codes, return_index=True, return_inverse=True)
+    size = end - start
+    one = first[inv]
+    fine = size == size[one]
+    at = np.flatnonzero(fine)
+    fine[at] = same_ranges(buf, start[at], start[one[at]], size[at])
+    if fine.all():
+        return inv
+    known: dict[bytes, int] = {}  # two words share a hash: by their bytes alone
+    data = buf.tobytes()
+    return np.array([known.setdefault(data[s:e], len(known)) for s, e in zip(start.tolist(), end.tolist(), strict=True)])
 
 
 def window_hashes(h: np.ndarray, size: int) -> np.ndarray:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeworks.llm._text import U64, Fingerprints, mix, ranges
+from edgeworks.llm._text import U64, Fingerprints, ranges, same_ranges
 from edgeworks.plans.session import reliable
 
 CAPACITY = 2048
@@ -32,10 +32,30 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+class Pool:
+    """Arrays of numbers, one after another in one that grows."""
+
+    def __init__(self):
+        self.flat, self.used, self.count = np.zeros(1 << 16, np.uint32), 0, 0
+        self.at, self.n = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+
+    def add(self, values) -> None:
+        m, k = len(values), self.count
+        if self.used + m > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros(max(m, len(self.flat)), np.uint32)])
+        if k >= len(self.at):
+            self.at, self.n = (np.concatenate([x, np.zeros(len(x), np.int64)]) for x in (self.at, self.n))
+        self.flat[self.used : self.used + m] = values
+        self.at[k], self.n[k] = self.used, m
+        self.used += m
+        self.count += 1
+
+
 class PieceEncoder:
     """Encodes whole batches; each distinct pre-token goes through the tokenizer once per worker.
 
-    Pre-tokens of the byte-level pattern are runs of one character class, found on the code point array.
+    Pre-tokens of the byte-level pattern are runs of one character class, found on the code point array. A hash finds
+    the ids of one that is known, and its code points are compared with the known ones.
     Texts with an ASCII apostrophe or a special token's string take the tokenizer's own path.
     """
 
@@ -57,23 +77,47 @@ class PieceEncoder:
 
     def _clear(self) -> None:
         self.known: dict[int, int] = {}
-        self.flat, self.used = np.zeros(1 << 16, np.uint32), 0
-        self.at, self.n = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+        self.slots = 0
+        self.ids, self.chars = Pool(), Pool()
 
     def _batch(self, texts: list[str]) -> list[list[int]]:
         call = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
         return [x.ids for x in call(texts, add_special_tokens=False)]
 
-    def _learn(self, hashes: list[int], words: list[str]) -> None:
-        for h, ids in zip(hashes, self._batch(words), strict=True):
-            k, m = len(self.known), len(ids)
-            if self.used + m > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros(max(m, len(self.flat)), np.uint32)])
-            if k >= len(self.at):
-                self.at, self.n = (np.concatenate([x, np.zeros(len(x), np.int64)]) for x in (self.at, self.n))
-            self.flat[self.used : self.used + m] = ids
-            self.at[k], self.n[k], self.known[h] = self.used, m, k
-            self.used += m
+    def _learn(self, words: list[str]) -> np.ndarray:
+        """New slots for the ids and code points of words."""
+        for word, ids in zip(words, self._batch(words), strict=True):
+            self.ids.add(ids)
+            self.chars.add(np.frombuffer(word.encode("utf-32-le"), np.uint32))
+        self.slots += len(words)
+        return np.arange(self.slots - len(words), self.slots)
+
+    def _slots(self, joined: str, cp: np.ndarray, t0: np.ndarray, t1: np.ndarray) -> np.ndarray:
+        """The slot of each pre-token cp[t0:t1]."""
+        if self.slots > self.keep:
+            self._clear()
+        size = t1 - t0
+        hashes, one, inv = np.unique(Fingerprints(cp.astype(U64) + U64(1))(t0, t1), return_index=True, return_inverse=True)
+        like = one[inv]
+        fine = size == size[like]
+        at = np.flatnonzero(fine)
+        fine[at] = same_ranges(cp, t0[at], t0[like[at]], size[at])
+        slot = np.array([self.known.get(h, -1) for h in hashes.tolist()], np.int64)
+        at = np.flatnonzero(slot >= 0)
+        mine, theirs = one[at], slot[at]
+        same = size[mine] == self.chars.n[theirs]
+        at, mine, theirs, other = at[same], mine[same], theirs[same], at[~same]
+        same = same_ranges(cp, t0[mine], self.chars.at[theirs], size[mine], self.chars.flat)
+        slot[other] = slot[at[~same]] = -1
+        new = np.flatnonzero(slot < 0)
+        slot[new] = self._learn([joined[t0[i] : t1[i]] for i in one[new].tolist()])
+        for h, k in zip(hashes[new].tolist(), slot[new].tolist(), strict=True):
+            self.known.setdefault(h, k)
+        out = slot[inv]
+        odd = np.flatnonzero(~fine)  # pre-tokens of this batch whose hash deceives
+        if len(odd):
+            out[odd] = self._learn([joined[t0[i] : t1[i]] for i in odd.tolist()])
+        return out
 
     def encode(self, texts: list[str]) -> Iterator[np.ndarray]:
         """The ids of each text."""
@@ -109,16 +153,9 @@ class PieceEncoder:
         mark[last[cp[last] == 0x20] + 1] = False
         t0 = np.flatnonzero(mark)
         t1 = np.append(t0[1:], n)
-        h = Fingerprints(mix(cp.astype(U64) + U64(1)))(t0, t1)
-        uniq, first, inv = np.unique(h, return_index=True, return_inverse=True)
-        if len(self.known) > self.keep:
-            self._clear()
-        new = [i for i, x in enumerate(uniq.tolist()) if x not in self.known]
-        if new:
-            self._learn([int(uniq[i]) for i in new], [joined[t0[first[i]] : t1[first[i]]] for i in new])
-        slot = np.array([self.known[x] for x in uniq.tolist()], np.int64)[inv]
-        length = self.n[slot]
-        ids = self.flat[ranges(self.at[slot], length)]
+        slot = self._slots(joined, cp, t0, t1)
+        length = self.ids.n[slot]
+        ids = self.ids.flat[ranges(self.ids.at[slot], length)]
         total = np.concatenate([[0], np.cumsum(length)])
         return ids, total[np.searchsorted(t0, bound)]
 
@@ -129,7 +166,7 @@ def encoder(path: str) -> PieceEncoder:
     return _loaded[path]
 
 
-def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, slice_chars: int = 400_000) -> DataFrame:
+def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, slice_chars: int = 1_000_000) -> DataFrame:
     """A row per piece of each document: its ids, then id 0, cut only beyond ``capacity``; the first piece takes the remainder.
 
     Null text is empty and gives the one id 0. Repeated rows give repeated pieces.

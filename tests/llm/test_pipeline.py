@@ -6,7 +6,7 @@ from collections import Counter, defaultdict
 import pytest
 
 import corpus_pipeline
-from edgeworks.llm import jaccard, mixing, secrets
+from edgeworks.llm import _components, jaccard, mixing, secrets
 
 TINY = "/root/testdata/sf0.001"
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -92,7 +92,6 @@ def test_jaccard_join_on_chains_and_shared_passages(spark, monkeypatch):
     docs += [(140, None), (141, ""), (142, "one two"), (143, "ONE two"), (144, "three"), (145, docs[5][1].upper()), (146, docs[5][1])]
     df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
     monkeypatch.setattr(jaccard, "TILE", 7)
-    monkeypatch.setattr(jaccard, "FIRST_LIMIT", 1)
     got = sorted(tuple(r) for r in jaccard.near_duplicates(df).drop("n_links").collect())
     assert got == brute_components(docs)
     odd = spark.createDataFrame([(None, "a b c d e f"), (3, "a b c d e f"), (3, "a b c d e f")], "doc_id long, text string")
@@ -100,6 +99,79 @@ def test_jaccard_join_on_chains_and_shared_passages(spark, monkeypatch):
     assert jaccard.near_duplicates(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize(("tile", "at_once"), [(1024, 500_000), (9, 0)])
+def test_jaccard_join_around_the_threshold(spark, monkeypatch, tile, at_once):
+    """Many copies whose pairs lie on both sides of the similarity, so that a forest of likely pairs is not enough."""
+    import random
+
+    rng = random.Random(4)
+    base = [f"b{i}" for i in range(60)]
+    docs = []
+    for i in range(90):
+        words = list(base)
+        for _ in range(rng.randint(0, 3)):
+            words[rng.randrange(60)] = f"x{rng.randrange(50)}"
+        docs.append((i, " ".join(words[: rng.randint(50, 60)])))
+    monkeypatch.setattr(jaccard, "TILE", tile)
+    monkeypatch.setattr(_components, "AT_ONCE", at_once)
+    monkeypatch.setattr(_components.components, "__defaults__", (40, at_once))
+    df = spark.createDataFrame([(i, t, "x", 1) for i, t in docs], "doc_id long, text string, node string, n int").repartition(3)
+    got = sorted(tuple(r) for r in jaccard.near_duplicates(df).drop("n_links").collect())
+    want = brute_components(docs)
+    assert got == want and len({c for _, _, c in want}) > 1
+    kept = jaccard.stage(df)
+    assert kept.columns == df.columns and sorted(r["doc_id"] for r in kept.collect()) == sorted({c for _, _, c in want})
+
+
+def test_near_duplicate_stage_keeps_different_texts_of_one_id(spark):
+    rows = [(1, "a b c d e f g", "p"), (1, "a b c d e f g", "q"), (1, "other words that share nothing here", "p"), (None, "a b c d e f g", "p"), (2, "A b c d e f g", "p"), (3, None, "p"), (4, "", "p")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, `row` string")
+    out = sorted(((r["doc_id"], r["text"]) for r in jaccard.stage(df).collect()), key=repr)
+    assert out == sorted([(1, "a b c d e f g"), (1, rows[2][1]), (None, "a b c d e f g"), (3, None), (4, "")], key=repr)
+    assert jaccard.stage(df.limit(0)).count() == 0
+
+
+def test_forest_and_overlaps():
+    import numpy as np
+
+    rng = np.random.default_rng(0)
+    i, j = rng.integers(0, 60, 200), rng.integers(0, 60, 200)
+    i, j = np.minimum(i, j)[i != j], np.maximum(i, j)[i != j]
+    cost = rng.integers(0, 5, len(i))
+    inside, tree = jaccard.forest(60, i, j, cost)
+    head = list(range(60))
+    find = lambda x: x if head[x] == x else find(head[x])
+    least = 0
+    for e in np.argsort(cost, kind="stable"):
+        a, b = find(int(i[e])), find(int(j[e]))
+        if a != b:
+            head[a], least = b, least + cost[e]
+    assert cost[inside].sum() == least and inside.sum() == 60 - len({find(x) for x in range(60)})
+    assert len(set(tree.tolist())) == len({find(x) for x in range(60)}) and (tree[i] == tree[j]).all()
+    sets = [np.unique(rng.integers(0, 300, rng.integers(0, 120))).astype(np.uint64) for _ in range(30)]
+    a, b = np.triu_indices(30, 1)
+    want = [len(np.intersect1d(sets[x], sets[y])) for x, y in zip(a, b, strict=True)]
+    assert jaccard.overlaps(sets, a, b).tolist() == jaccard.overlaps(sets, a, b, 64).tolist() == want
+    assert jaccard.overlaps(sets, a[:3], b[:3]).tolist() == want[:3]
+
+
+def test_regular_words_are_told_apart(spark):
+    """A word over two letters and its complement have one value under every polynomial modulo a power of two."""
+    from edgeworks.llm import packing, substrings
+
+    one = "a"
+    for _ in range(10):
+        one += one.translate(str.maketrans("ab", "ba"))
+    two = one.translate(str.maketrans("ab", "ba"))
+    tail = " ".join(f"w{i}" for i in range(40))
+    df = spark.createDataFrame([(0, f"{one} p q r s"), (1, f"{two} p q r s"), (2, f"{one} {tail[:100]}"), (3, f"{two} {tail[:100]}")], "doc_id long, text string").coalesce(1)
+    assert [r["component_id"] for r in jaccard.near_duplicates(df).orderBy("doc_id").collect()] == [0, 1, 2, 2]  # the last two share all shingles but one
+    pieces = {r["doc_id"]: r["ids_crc32"] for r in packing.token_pieces(df).collect()}
+    assert pieces[0] != pieces[1] and pieces[2] != pieces[3]
+    twin = spark.createDataFrame([(i, " ".join([w, *[f"v{k}" for k in range(34)]])) for i, w in enumerate((one, two))], "doc_id long, text string").coalesce(1)
+    assert [r["n_removed"] for r in substrings.digest(twin).collect()] == [0, 0]
+
+
 def test_each_stage_on_its_own_input(spark):
     docs = spark.read.parquet(f"{TINY}/documents.parquet")
     names = [n for n, _ in corpus_pipeline.STAGES]
