@@ -3,12 +3,14 @@
 Every window of W symbols picks its least-hashed inner gram as anchor, so equal windows pick equal anchors.
 Anchors seen once drop out. The stretch around each other anchor goes to the shard of the anchor's hash, and
 a kernel judges all windows there. Frequent anchors, known from a sketch of fixed size, are dealt over
-several shards; for those, each shard hands on one representative of each distinct window, and
-representatives meet by the window's fingerprint. No step holds a group in one task.
+several shards, and a group that outgrows a task's memory is judged in parts; from each shard or part of these,
+one representative of each distinct window goes on, and representatives meet by the digest of the window's text.
+No step holds a group of unbounded size.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -17,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, slices, texts_of, words_of
+from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, slices, texts_of, word_codes, words_of
 from edgeworks.plans.session import reliable
 
 SKETCH_BITS = 18
@@ -37,7 +39,7 @@ class Unit:
         """Codes, text of each symbol, bytes of all texts, start and end of each symbol in them."""
         if self.words:
             buf, _, start, end, doc = words_of(texts)
-            return Fingerprints(BYTE_CODES[buf])(start, end), doc, buf, start, end
+            return word_codes(buf, start, end), doc, buf, start, end
         buf = np.frombuffer(b"".join(texts), np.uint8)
         doc = np.repeat(np.arange(len(texts)), [len(t) for t in texts])
         at = np.arange(len(buf))
@@ -190,20 +192,32 @@ def _stretches(rows: DataFrame, repeated: DataFrame, unit: Unit, shards: np.ndar
     return joined.mapInArrow(run, "h long, salt int, key long, lo int, starts int, body binary")
 
 
-Kernel = Callable[[np.ndarray, np.ndarray, np.ndarray, list[bytes], Unit], tuple[np.ndarray, np.ndarray, np.ndarray]]
+Kernel = Callable[[np.ndarray, np.ndarray, np.ndarray, list[bytes], Unit], tuple[np.ndarray, np.ndarray, list[bytes]]]
 
 
-def _judged(stretches: DataFrame, unit: Unit, shards: np.ndarray, kernel: Kernel, chunk: int = 3 << 20) -> DataFrame:
-    """``w, key, p, n, left``: runs of n removed window starts from p on (``left`` 0), or a representative of a window (1, or 2 if it is removed already)."""
-    names = ["w", "key", "p", "n", "left"]
+def _digests(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """128 bits of each text's cryptographic digest."""
+    both = np.frombuffer(b"".join(hashlib.blake2b(t, digest_size=16).digest() for t in texts), np.int64).reshape(-1, 2)
+    return both[:, 0], both[:, 1]
 
-    def solve(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+
+def _judged(stretches: DataFrame, unit: Unit, shards: np.ndarray, kernel: Kernel, chunk: int = 2 << 20) -> DataFrame:
+    """``w, v, key, p, n, left``: runs of n removed window starts from p on (``left`` 0), or a representative of a window (1, or 2 if it is removed already).
+
+    The kernel gives, of each window start, whether it is removed; those that stand for their equals elsewhere, where
+    groups are split; and their texts. A group beyond ``chunk`` bytes is judged in parts, each a shard of its own.
+    """
+    names = ["w", "v", "key", "p", "n", "left"]
+
+    def solve(parts: list[pa.RecordBatch], cut: list[tuple[int, int]]) -> Iterator[pa.RecordBatch]:
         t = pa.Table.from_batches(parts).combine_chunks()
         h, salt, key = (t.column(i).to_numpy() for i in range(3))
         lo, starts, body = t.column(3).to_numpy().astype(np.int64), t.column(4).to_numpy().astype(np.int64), t.column(5).to_pylist()
         group = np.cumsum(np.concatenate([[0], (h[1:] != h[:-1]) | (salt[1:] != salt[:-1])]))
         split = shards[_bucket(h)] > 1
-        hit, name, spare = kernel(group, starts, split, body, unit)
+        for x, y in cut:
+            split |= (h == x) & (salt == y)
+        hit, spare, texts = kernel(group, starts, split, body, unit)
         own = np.repeat(np.arange(len(starts)), starts)
         p = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts) + lo[own]
         at = np.flatnonzero(hit)
@@ -212,35 +226,38 @@ def _judged(stretches: DataFrame, unit: Unit, shards: np.ndarray, kernel: Kernel
             first = at[new]
             n = np.diff(np.append(np.flatnonzero(new), len(at)))
             k = key[own[first]]
-            yield pa.RecordBatch.from_arrays([pa.array(mix(k.view(U64)).view(np.int64)), pa.array(k), pa.array(p[first].astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(np.zeros(len(first), np.int32))], names=names)
-        at = np.flatnonzero(spare)
-        if len(at):
-            yield pa.RecordBatch.from_arrays([pa.array(name[at].view(np.int64)), pa.array(key[own[at]]), pa.array(p[at].astype(np.int32)), pa.array(np.ones(len(at), np.int32)), pa.array((1 + hit[at]).astype(np.int32))], names=names)
+            some = pa.array(mix(k.view(U64)).view(np.int64))
+            yield pa.RecordBatch.from_arrays([some, some, pa.array(k), pa.array(p[first].astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(np.zeros(len(first), np.int32))], names=names)
+        if len(spare):
+            w, v = _digests(texts)
+            yield pa.RecordBatch.from_arrays([
+                pa.array(w), pa.array(v), pa.array(key[own[spare]]), pa.array(p[spare].astype(np.int32)), pa.array(np.ones(len(spare), np.int32)), pa.array((1 + hit[spare]).astype(np.int32))], names=names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
-        size = 0
+        size, open_ = 0, []  # the group that an earlier part was cut in
         for batch in batches:
-            step = max(1, int(batch.num_rows * chunk / max(1, batch.nbytes)))
+            step = max(1, int(batch.num_rows * chunk / max(1, 4 * batch.nbytes)))
             for s in range(0, batch.num_rows, step):
                 part = batch.slice(s, step)
-                if size >= chunk:  # cut where a group ends
+                if size >= chunk:  # cut where a group ends, or inside a group that does not
                     h, salt = part.column(0).to_numpy(), part.column(1).to_numpy()
-                    h0, s0 = held[-1].column(0)[-1].as_py(), held[-1].column(1)[-1].as_py()
-                    cut = int(np.argmax((h != h0) | (salt != s0))) if ((h != h0) | (salt != s0)).any() else len(h)
-                    held.append(part.slice(0, cut))
-                    size += held[-1].get_total_buffer_size() if cut else 0
-                    if cut == len(h):
-                        continue
-                    yield from solve([x for x in held if x.num_rows])
-                    held, size, part = [], 0, part.slice(cut)
-                held.append(part)
-                size += int(part.nbytes)
-        if held := [x for x in held if x.num_rows]:
-            yield from solve(held)
+                    last = (held[-1].column(0)[-1].as_py(), held[-1].column(1)[-1].as_py())
+                    other = (h != last[0]) | (salt != last[1])
+                    cut = int(np.argmax(other)) if other.any() else 0
+                    if cut:
+                        held.append(part.slice(0, cut))
+                    inside = [] if other.any() else [last]
+                    yield from solve(held, open_ + inside)
+                    held, size, open_, part = [], 0, inside, part.slice(cut)
+                if part.num_rows:
+                    held.append(part)
+                    size += int(part.nbytes)
+        if held:
+            yield from solve(held, open_)
 
     rows = stretches.repartition("h", "salt").sortWithinPartitions("h", "salt", "key", "lo")
-    return rows.mapInArrow(run, "w long, key long, p int, n int, left int")
+    return rows.mapInArrow(run, "w long, v long, key long, p int, n int, left int")
 
 
 def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
@@ -249,16 +266,16 @@ def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, held = None, None  # window and place of the previous row, if it is a representative; that row, while it may be alone
         for batch in batches:
-            w, key, p, left = (batch.column(i).to_numpy() for i in (0, 1, 2, 4))
+            w, v, key, p, left = (batch.column(i).to_numpy() for i in (0, 1, 2, 3, 5))
             spare = left > 0
             # Overlapping stretches of two anchors can both stand for a window in one place, which is no twin of itself.
-            same = (w[1:] == w[:-1]) & (key[1:] == key[:-1]) & (p[1:] == p[:-1]) & spare[1:] & spare[:-1]
-            once = ~np.concatenate([spare[:1] & (last is not None and last == (w[0], key[0], p[0])), same]) if len(w) else spare
-            batch, w, key, p, left, spare = batch.filter(pa.array(once)), w[once], key[once], p[once], left[once], spare[once]
+            same = (w[1:] == w[:-1]) & (v[1:] == v[:-1]) & (key[1:] == key[:-1]) & (p[1:] == p[:-1]) & spare[1:] & spare[:-1]
+            once = ~np.concatenate([spare[:1] & (last is not None and last == (w[0], v[0], key[0], p[0])), same]) if len(w) else spare
+            batch, w, v, key, p, left, spare = batch.filter(pa.array(once)), w[once], v[once], key[once], p[once], left[once], spare[once]
             if not batch.num_rows:
                 continue
             # Removed runs sort before representatives of the same w; they never count as one.
-            twin = np.concatenate([[last is not None and left[0] > 0 and w[0] == last[0]], (w[1:] == w[:-1]) & spare[1:] & spare[:-1]])
+            twin = np.concatenate([[last is not None and left[0] > 0 and (w[0], v[0]) == last[:2]], (w[1:] == w[:-1]) & (v[1:] == v[:-1]) & spare[1:] & spare[:-1]])
             keep = ~spare | (twin & (left == 1))
             if not first_stays:
                 also = np.concatenate([twin[1:], [False]]) & (left == 1)
@@ -266,11 +283,11 @@ def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
                 if twin[0] and held is not None:
                     yield held
                 held = batch.slice(batch.num_rows - 1, 1).select(["key", "p", "n"]) if left[-1] == 1 and not keep[-1] else None
-            last = (w[-1], key[-1], p[-1]) if spare[-1] else None
+            last = (w[-1], v[-1], key[-1], p[-1]) if spare[-1] else None
             yield batch.filter(pa.array(keep)).select(["key", "p", "n"])
 
     order = judged.withColumn("rep", F.col("left") > 0)
-    rows = order.repartition("w").sortWithinPartitions("w", "rep", "key", "p").drop("rep")
+    rows = order.repartition("w").sortWithinPartitions("w", "v", "rep", "key", "p").drop("rep")
     return rows.mapInArrow(run, "key long, p int, n int")
 
 

@@ -1,6 +1,7 @@
 """Substring deduplication with a compressed FM-index per shard.
 
-A shard's stretches are indexed by the Burrows-Wheeler transform of their words in a wavelet matrix. Backward
+In a shard, only runs of windows whose fingerprint comes twice can repeat. They are indexed by the
+Burrows-Wheeler transform of their words (numbered by their bytes) in a wavelet matrix. Backward
 search runs over all stretches at once and gives matching statistics: the longest stretch ending at each
 place that the shard holds at least twice. Intervals of the threshold's length and more are reported.
 """
@@ -15,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgeworks.llm._repeats import Unit, covered, numbered, removals, renamed
-from edgeworks.llm._text import U64, texts_of, window_hashes, word_hashes
+from edgeworks.llm._text import U64, exact_ids, mix, ranges, texts_of, window_hashes, word_codes, words_of
 
 WINDOW = 35
 UNIT = Unit(words=True, window=WINDOW, gram=8, first_stays=False)
@@ -61,7 +62,7 @@ class WaveletMatrix:
 
     def ranks(self, symbol: np.ndarray, *places: np.ndarray) -> list[np.ndarray]:
         """How often each symbol stands before each place, counted from a base that depends on the symbol alone."""
-        places = [p.copy() for p in places]
+        places = list(places)
         depth = len(self.levels)
         for i, (words, before, zeros) in enumerate(self.levels):
             one = (symbol >> (depth - 1 - i)) & 1 == 1
@@ -121,38 +122,60 @@ def matching_intervals(index: FMIndex, symbols: np.ndarray, first: np.ndarray, l
     return np.concatenate([np.zeros(0, np.int64), *starts]), np.concatenate([np.zeros(0, np.int64), *ends])
 
 
-def fm_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of each window of a shard's stretches: seen twice, fingerprint, and whether it stands for its equals elsewhere."""
+def fm_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
+    """Of each window of a shard's stretches: seen twice; and those that stand for their equals elsewhere, with their text."""
     w = unit.window
+    buf, _, start, end, _ = words_of(body)
+    h = word_codes(buf, start, end)
     own = np.repeat(np.arange(len(starts)), starts)
-    # Stretches with the same text in one group are indexed once, and all their windows are seen twice.
+    length = starts + w - 1
+    begin = np.cumsum(length) - length  # a stretch's first word
+    offset = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts)
+    word = begin[own] + offset  # a window's first word; windows never leave their stretch
+    name = mix(window_hashes(h, w)[word] ^ mix(group[own].astype(U64)))
+    hit = np.zeros(len(own), bool)
+    _, one, kind, times = np.unique(name, return_index=True, return_inverse=True, return_counts=True)
+    twice = np.flatnonzero(times[kind] > 1)
+    if len(twice):
+        new = np.concatenate([[True], (own[twice][1:] != own[twice][:-1]) | (twice[1:] != twice[:-1] + 1)])
+        run = twice[new]
+        size = np.diff(np.append(np.flatnonzero(new), len(twice)))
+        hit[twice] = _repeating(group[own[run]], word[run], size, (buf, start, end, h), w)
+    at = np.flatnonzero(split[own])
+    spare = at[np.unique(kind[at], return_index=True)[1]] if len(at) else at
+    data = buf.tobytes()
+    texts = [b" ".join(data[start[word[i]] : end[word[i] + w - 1]].split()) for i in spare.tolist()]
+    return hit, spare, texts
+
+
+def _repeating(group: np.ndarray, first: np.ndarray, starts: np.ndarray, words: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray], w: int) -> np.ndarray:
+    """Of each window of the runs (``starts`` windows from word ``first`` on): whether its group has it twice, by the index."""
+    buf, begin, end, h = words
+    length = starts + w - 1
+    flat = ranges(first, length)
+    ids = exact_ids(h[flat], buf, begin[flat], end[flat])
+    edge = np.cumsum(length) - length
+    # Runs of one group with the same words are indexed once, and all their windows are seen twice.
+    data = ids.astype(np.int32).tobytes()
     kinds: dict[tuple[int, bytes], int] = {}
-    kind = np.array([kinds.setdefault(x, len(kinds)) for x in zip(group.tolist(), body, strict=True)])
+    kind = np.array([kinds.setdefault((g, data[4 * a : 4 * (a + n)]), len(kinds)) for g, a, n in zip(group.tolist(), edge.tolist(), length.tolist(), strict=True)])
     _, pick = np.unique(kind, return_index=True)
     many = np.bincount(kind) > 1
-    h, owner = word_hashes([body[i] for i in pick])
-    length, groups = starts[pick] + w - 1, group[pick]
+    size, place = length[pick], ranges(edge[pick], length[pick])
     # Symbols of one anchor's group never match another's, so a place counts once.
-    _, inv = np.unique(h * U64(0x9E3779B97F4A7C15) ^ groups[owner].astype(U64) * U64(0xD6E8FEB86659FD93), return_inverse=True)
-    first = np.cumsum(length + 1) - length
-    symbols = np.zeros(int((length + 1).sum()), np.int64)
-    symbols[np.arange(len(h)) + owner + 1] = inv + 1
+    _, inv = np.unique(np.repeat(group[pick], size) * (int(ids.max()) + 1) + ids[place], return_inverse=True)
+    from_ = np.cumsum(size + 1) - size
+    symbols = np.zeros(int((size + 1).sum()), np.int64)
+    symbols[ranges(from_, size)] = inv + 1
     mark = np.zeros(len(symbols) + 1, np.int64)
     if not many.all():
-        index = FMIndex(symbols, int(inv.max()) + 2, int(length.max()) + 1)
-        s, e = matching_intervals(index, symbols, first[~many], (first + length)[~many], w)
+        index = FMIndex(symbols, int(inv.max()) + 2, int(size.max()) + 1)
+        s, e = matching_intervals(index, symbols, from_[~many], (from_ + size)[~many], w)
         np.add.at(mark, s, 1)
         np.add.at(mark, e - w + 1, -1)
+    own = np.repeat(np.arange(len(starts)), starts)
     offset = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts)
-    hit = many[kind[own]] | (np.cumsum(mark)[offset + first[kind[own]]] > 0)
-    name, spare = np.zeros(len(own), U64), np.zeros(len(own), bool)
-    if split.any():
-        begin = np.cumsum(length) - length  # where a stretch starts in the run of all words; windows never leave theirs
-        name = window_hashes(h, w)[offset + begin[kind[own]]]
-        at = np.flatnonzero(split[own])
-        _, one = np.unique(np.stack([group[own[at]].astype(U64), name[at]]), axis=1, return_index=True)
-        spare[at[one]] = True
-    return hit, name, spare
+    return many[kind[own]] | (np.cumsum(mark)[offset + from_[kind[own]]] > 0)
 
 
 def remove_repeats(docs: DataFrame, unit: Unit = UNIT) -> DataFrame:

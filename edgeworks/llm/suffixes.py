@@ -15,23 +15,24 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgeworks.llm._repeats import Unit, covered, numbered, removals, renamed
-from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, texts_of
+from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, same_ranges, texts_of
 
 THRESHOLD = 100
 UNIT = Unit(words=False, window=THRESHOLD, gram=20, first_stays=True)
 
 
-def doubling_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of each window start: whether an earlier one has the same bytes, fingerprint, and whether it stands for its equals elsewhere.
+def doubling_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
+    """Of each window start: whether an earlier one has the same bytes; and those that stand for their equals elsewhere, with their bytes.
 
     Stretches come in the order of documents and places, and sorts are stable, so the first of a rank is the earliest.
     """
     w = unit.window
-    names = Fingerprints(BYTE_CODES[np.frombuffer(b"".join(body), np.uint8)])
+    buf = np.frombuffer(b"".join(body), np.uint8)
+    names = Fingerprints(BYTE_CODES[buf])
     length = starts + w - 1
     own = np.repeat(np.arange(len(starts)), starts)
     place = np.arange(len(own)) - np.repeat(np.cumsum(starts) - starts, starts) + (np.cumsum(length) - length)[own]
-    hit, spare = np.zeros(len(own), bool), np.zeros(len(own), bool)
+    hit, stands = np.zeros(len(own), bool), np.zeros(len(own), bool)
     always = split[own]
     live, rank, reach = np.arange(len(own)), group[own].astype(U64), 0
     step = -(-w // 4)
@@ -45,10 +46,12 @@ def doubling_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, bo
         size = np.diff(np.append(new, len(live)))
         reach = grown
         if reach == w:
-            first = np.zeros(len(live), bool)
-            first[order[new]] = True
+            earliest = np.empty(len(live), np.int64)
+            earliest[order] = np.repeat(order[new], size)
+            earliest = _same_bytes(buf, place[live], group[own[live]], earliest, w)
+            first = earliest == np.arange(len(live))
             hit[live[~first]] = True
-            spare[live[first & always[live]]] = True
+            stands[live[first & always[live]]] = True
             break
         rank = np.empty(len(live), U64)
         rank[order] = np.repeat(np.arange(len(new), dtype=U64), size)
@@ -56,8 +59,30 @@ def doubling_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, bo
         alone[order] = np.repeat(size == 1, size)
         keep = ~alone | always[live]
         live, rank = live[keep], rank[keep]
-    name = names(place, place + w) if spare.any() else np.zeros(len(own), U64)
-    return hit, name, spare
+    spare = np.flatnonzero(stands)
+    data = buf.tobytes() if len(spare) else b""
+    return hit, spare, [data[i : i + w] for i in place[spare].tolist()]
+
+
+def _same_bytes(buf: np.ndarray, place: np.ndarray, group: np.ndarray, earliest: np.ndarray, w: int) -> np.ndarray:
+    """``earliest``, the earliest window that each is ranked with, after a comparison of bytes.
+
+    Windows that follow each other, and are ranked with ones that do, are compared as one range.
+    """
+    gap = place - place[earliest]
+    new = np.ones(len(place), bool)
+    new[1:] = (place[1:] != place[:-1] + 1) | (gap[1:] != gap[:-1])
+    run = np.flatnonzero(new)
+    size = np.diff(np.append(run, len(place))) + w - 1
+    fine = same_ranges(buf, place[run], place[run] - gap[run], size)
+    if fine.all():
+        return earliest
+    out = earliest.copy()
+    doubt = np.isin(earliest, np.unique(earliest[np.repeat(~fine, size - w + 1)]))  # every window of a rank that is not sure
+    data, known = buf.tobytes(), {}
+    for i in np.flatnonzero(doubt).tolist():
+        out[i] = known.setdefault((int(group[i]), data[place[i] : place[i] + w]), i)
+    return out
 
 
 def remove_repeats(docs: DataFrame, unit: Unit = UNIT) -> DataFrame:

@@ -67,10 +67,12 @@ def made(seed=7):
     return docs
 
 
-@pytest.fixture(params=[False, True], ids=["one shard", "split shards"])
+@pytest.fixture(params=["whole", "shards", "parts"])
 def splitting(request, monkeypatch):
-    """Also with every anchor dealt over several shards, as frequent ones are."""
-    if request.param:
+    """Also with every anchor dealt over several shards, as frequent ones are, and with groups cut in parts of some stretches."""
+    if request.param == "parts":
+        monkeypatch.setattr(_repeats._judged, "__defaults__", (400,))
+    if request.param == "shards":
         monkeypatch.setattr(_repeats, "shard_counts", lambda rows, unit: np.full(1 << _repeats.SKETCH_BITS, 3, np.int32))
 
 
@@ -160,3 +162,16 @@ def test_fm_index_counts():
         for c in pattern[::-1]:
             lo, hi = index.extend(np.array([c]), lo, hi)
         assert hi[0] - lo[0] == sum(text[i : i + k] == pattern.tolist() for i in range(len(text)))
+
+
+def test_equal_hashes_of_different_bytes(monkeypatch):
+    """With hashes that are all alike, the bytes decide."""
+    rng = np.random.default_rng(9)
+    body = [rng.integers(97, 99, n, dtype=np.uint8).tobytes() for n in (130, 150, 260)]
+    body += [body[1], body[2][20:200], body[0][:100]]
+    starts = np.array([len(b) - 99 for b in body])
+    group, split = np.array([0, 0, 0, 0, 0, 0]), np.zeros(6, bool)
+    want = suffixes.doubling_kernel(group, starts, split, body, suffixes.UNIT)[0]
+    monkeypatch.setattr(Fingerprints, "__call__", lambda self, a, b: np.zeros(len(a), np.uint64))
+    got = suffixes.doubling_kernel(group, starts, split, body, suffixes.UNIT)[0]
+    assert want.any() and got.tolist() == want.tolist()
