@@ -23,6 +23,7 @@ from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, slices, text
 from edgeworks.plans.session import reliable
 
 SKETCH_BITS = 18
+SLICE = 1 << 18  # bytes of text worked on at once; arrays of 8 bytes for each fit a core's cache
 SHARD_ROWS = 1000  # a frequent anchor gets a shard for each so many expected stretches
 
 
@@ -41,7 +42,7 @@ class Unit:
             buf, _, start, end, doc = words_of(texts)
             return word_codes(buf, start, end), doc, buf, start, end
         buf = np.frombuffer(b"".join(texts), np.uint8)
-        doc = np.repeat(np.arange(len(texts)), [len(t) for t in texts])
+        doc = np.repeat(np.arange(len(texts), dtype=np.int32), [len(t) for t in texts])
         at = np.arange(len(buf))
         return BYTE_CODES[buf], doc, buf, at, at + 1
 
@@ -63,21 +64,22 @@ def anchors(texts: list[bytes], unit: Unit) -> tuple[np.ndarray, np.ndarray, np.
     n, m = len(codes), unit.window - unit.gram + 1
     if n < unit.window:
         return (np.zeros(0, np.int64),) * 4
-    at = np.arange(n - unit.gram + 1)
-    grams = Fingerprints(codes)(at, at + unit.gram)
+    grams = Fingerprints(codes).every(unit.gram)
     place = U64(40)  # whatever the slice's size, so that equal windows pick alike; ties go to the left
-    key = (grams >> place << place) | at.astype(U64)
-    own = (_sliding_least(key, m) & ((U64(1) << place) - U64(1))).astype(np.int64)
-    start = np.arange(len(own))
-    inside = doc[start] == doc[start + unit.window - 1]
-    start, own = start[inside], own[inside]
+    key = grams >> place
+    key <<= place
+    key |= np.arange(len(grams), dtype=U64)
+    own = _sliding_least(key, m)
+    own &= (U64(1) << place) - U64(1)
+    start = np.flatnonzero(doc[: len(own)] == doc[unit.window - 1 : unit.window - 1 + len(own)])
+    own = own.view(np.int64)[start]
     if not len(start):
         return (np.zeros(0, np.int64),) * 4
     run = np.flatnonzero(np.concatenate([[True], (own[1:] != own[:-1]) | (start[1:] != start[:-1] + 1)]))
     last = np.append(run[1:], len(start)) - 1
     d = doc[start[run]]
     base = np.searchsorted(doc, d)
-    return grams[own[run]].view(np.int64), d, start[run] - base, start[last] - base
+    return grams[own[run]].view(np.int64), d.astype(np.int64), start[run] - base, start[last] - base
 
 
 def _bucket(h: np.ndarray) -> np.ndarray:
@@ -93,9 +95,9 @@ def shard_counts(rows: DataFrame, unit: Unit) -> np.ndarray:
         total = np.zeros(1 << SKETCH_BITS, np.int64)
         for batch in batches:
             texts = texts_of(batch)
-            for s, e in slices(texts):
-                h = anchors(texts[s:e], unit)[0]
-                total += np.bincount(_bucket(h), minlength=len(total))
+            found = [_bucket(anchors(texts[s:e], unit)[0]) for s, e in slices(texts, SLICE)]
+            if found:
+                total += np.bincount(np.concatenate(found), minlength=len(total))
         parts = total.reshape(-1, step)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(parts))), pa.array([p.astype("<i4").tobytes() for p in parts], pa.binary())], names=["part", "blob"])
 
@@ -115,7 +117,7 @@ def _places(rows: DataFrame, unit: Unit, shards: np.ndarray) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, keys = texts_of(batch), batch.column(0).to_numpy()
-            for s, e in slices(texts):
+            for s, e in slices(texts, SLICE):
                 h, d, p0, _ = anchors(texts[s:e], unit)
                 rare = shards[_bucket(h)] == 1
                 yield pa.RecordBatch.from_arrays([pa.array(h[rare]), pa.array(keys[s:e][d[rare]]), pa.array(p0[rare].astype(np.int32))], names=["h", "key", "p0"])
@@ -162,7 +164,7 @@ def _stretches(rows: DataFrame, repeated: DataFrame, unit: Unit, shards: np.ndar
             count = listed.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
             bound = np.concatenate([[0], np.cumsum(count)])
             known = np.sort(np.repeat(np.arange(len(texts)), count) << 40 | listed.flatten().to_numpy().astype(np.int64))
-            for s, e in slices(texts):
+            for s, e in slices(texts, SLICE):
                 hs, own, x, y = anchors(texts[s:e], unit)
                 mine = known[bound[s] : bound[e]]
                 code = (own + s) << 40 | x

@@ -17,12 +17,16 @@ SPACES[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijection of 64-bit values that spreads every bit."""
-    x = x.astype(U64, copy=True)
-    x ^= x >> U64(30)
+    return _mix_here(x.astype(U64, copy=True))
+
+
+def _mix_here(x: np.ndarray) -> np.ndarray:
+    part = x >> U64(30)
+    x ^= part
     x *= U64(0xBF58476D1CE4E5B9)
-    x ^= x >> U64(27)
+    x ^= np.right_shift(x, U64(27), out=part)
     x *= U64(0x94D049BB133111EB)
-    x ^= x >> U64(31)
+    x ^= np.right_shift(x, U64(31), out=part)
     return x
 
 
@@ -54,7 +58,14 @@ class Fingerprints:
         np.cumsum(codes * up[: len(codes)], out=self.sums[1:])
 
     def __call__(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        return mix((self.sums[end] - self.sums[start]) * self.down[start] + (end - start).astype(U64))
+        return _mix_here((self.sums[end] - self.sums[start]) * self.down[start] + (end - start).astype(U64))
+
+    def every(self, size: int) -> np.ndarray:
+        """The fingerprints of all ranges of ``size`` symbols, as by a call."""
+        x = self.sums[size:] - self.sums[:-size]
+        x *= self.down[: len(x)]
+        x += U64(size)
+        return _mix_here(x)
 
 
 def texts_of(batch: pa.RecordBatch, name: str = "text") -> list[bytes]:

@@ -19,6 +19,7 @@ from edgeworks.llm._repeats import Unit, covered, numbered, removals, renamed
 from edgeworks.llm._text import U64, exact_ids, mix, ranges, texts_of, window_hashes, word_codes, words_of
 
 WINDOW = 35
+LANE = 96
 UNIT = Unit(words=True, window=WINDOW, gram=8, first_stays=False)
 
 
@@ -42,6 +43,9 @@ def suffix_order(symbols: np.ndarray, depth: int) -> np.ndarray:
             return order
 
 
+_BELOW = (U64(1) << np.arange(64, dtype=U64)) - U64(1)  # the bits below each place of a word
+
+
 class WaveletMatrix:
     """Rank over a sequence of symbols: one bit row per level, packed in words with counts before each word."""
 
@@ -54,22 +58,22 @@ class WaveletMatrix:
             words = np.zeros(self.n // 64 + 1, U64)
             packed = np.packbits(bit.astype(np.uint8), bitorder="little")
             words.view(np.uint8)[: len(packed)] = packed
-            before = np.zeros(len(words), np.int32)
+            before = np.zeros(len(words), np.int64)
             before[1:] = np.cumsum(np.bitwise_count(words[:-1]))
             ones = bit.astype(bool)
             self.levels.append((words, before, self.n - int(ones.sum())))
             now = np.concatenate([now[~ones], now[ones]])
 
-    def ranks(self, symbol: np.ndarray, *places: np.ndarray) -> list[np.ndarray]:
-        """How often each symbol stands before each place, counted from a base that depends on the symbol alone."""
-        places = list(places)
+    def ranks(self, symbol: np.ndarray, places: np.ndarray) -> np.ndarray:
+        """How often each symbol stands before each place, counted from a base that depends on the symbol alone.
+
+        ``places`` may have several rows for the symbols.
+        """
         depth = len(self.levels)
         for i, (words, before, zeros) in enumerate(self.levels):
-            one = (symbol >> (depth - 1 - i)) & 1 == 1
-            for k, p in enumerate(places):
-                block = p >> 6
-                ones = before[block] + np.bitwise_count(words[block] & ((U64(1) << (p & 63).astype(U64)) - U64(1)))
-                places[k] = np.where(one, zeros + ones, p - ones)
+            block = places >> 6
+            ones = before[block] + np.bitwise_count(words[block] & _BELOW[places & 63])
+            places = np.where((symbol >> (depth - 1 - i)) & 1 == 1, ones + zeros, places - ones)
         return places
 
 
@@ -82,12 +86,11 @@ class FMIndex:
         self.tree = WaveletMatrix(symbols[order - 1], alphabet)
         self.before = np.concatenate([[0], np.cumsum(np.bincount(symbols, minlength=alphabet))])[:alphabet]
         every = np.arange(alphabet)
-        (self.base,) = self.tree.ranks(every, np.zeros(alphabet, np.int64))
+        self.base = self.tree.ranks(every, np.zeros(alphabet, np.int64))
 
     def extend(self, symbol: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        a, b = self.tree.ranks(symbol, lo, hi)
-        shift = self.before[symbol] - self.base[symbol]
-        return a + shift, b + shift
+        a, b = self.tree.ranks(symbol, np.stack([lo, hi])) + (self.before[symbol] - self.base[symbol])
+        return a, b
 
 
 def matching_intervals(index: FMIndex, symbols: np.ndarray, first: np.ndarray, last: np.ndarray, threshold: int) -> tuple[np.ndarray, np.ndarray]:
@@ -148,6 +151,13 @@ def fm_kernel(group: np.ndarray, starts: np.ndarray, split: np.ndarray, body: li
     return hit, spare, texts
 
 
+def lanes(first: np.ndarray, last: np.ndarray, threshold: int, step: int = LANE) -> tuple[np.ndarray, np.ndarray]:
+    """Stretches [first, last) cut into ones of ``step`` window starts, so that all are searched side by side and none for long."""
+    count = np.maximum(1, -(-(last - first - threshold + 1) // step))
+    begin = ranges(np.zeros(len(first), np.int64), count) * step + np.repeat(first, count)
+    return begin, np.minimum(begin + step + threshold - 1, np.repeat(last, count))
+
+
 def _repeating(group: np.ndarray, first: np.ndarray, starts: np.ndarray, words: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray], w: int) -> np.ndarray:
     """Of each window of the runs (``starts`` windows from word ``first`` on): whether its group has it twice, by the index."""
     buf, begin, end, h = words
@@ -170,7 +180,7 @@ def _repeating(group: np.ndarray, first: np.ndarray, starts: np.ndarray, words:
     mark = np.zeros(len(symbols) + 1, np.int64)
     if not many.all():
         index = FMIndex(symbols, int(inv.max()) + 2, int(size.max()) + 1)
-        s, e = matching_intervals(index, symbols, from_[~many], (from_ + size)[~many], w)
+        s, e = matching_intervals(index, symbols, *lanes(from_[~many], (from_ + size)[~many], w), w)
         np.add.at(mark, s, 1)
         np.add.at(mark, e - w + 1, -1)
     own = np.repeat(np.arange(len(starts)), starts)
