@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from edgeworks.llm._components import components
 from edgeworks.llm._text import U64, mix, pieces, ranges, slices, texts_of, window_hashes, word_hashes
-from edgeworks.plans.session import stored
+from edgeworks.plans.session import small_batches, stored
 
 SHINGLE = 5
 PERCENT = 75
@@ -29,6 +29,7 @@ SIGNATURE_BITS = 2  # for each shingle, rounded up to a power of two
 TILE = 1024  # most members of a block
 TILE_SHINGLES = 1 << 21  # most shingles of a block, so that their arrays fit in a task
 PAIRS = 1 << 19  # pairs compared at once
+BATCH_ROWS = 1000  # in a batch for a Python worker; a row may hold two arrays of a long document
 BROADCAST_ROWS = 500_000  # of 8 bytes; a longer list is joined by a shuffle
 
 
@@ -551,6 +552,11 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     component and joins others as any row does. Repeated rows, and rows that share a doc_id, are rows of their own;
     ties of size are broken by the sets' names. Texts of any length are taken whole. An empty table gives no rows.
     """
+    with small_batches(docs.sparkSession, BATCH_ROWS):
+        return _near_duplicates(docs)
+
+
+def _near_duplicates(docs: DataFrame) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows, at = _keyed(rows)
     found = stored(_sets(rows.select(F.col("key").alias("doc_id"), "text")))

@@ -113,7 +113,12 @@ def schedule(docs: DataFrame, target: Target = Target(), seed: int = 42, tokens:
 
 
 def mix(docs: DataFrame, target: Target = Target(), seed: int = 42) -> DataFrame:
-    """``docs``, each row as often as the schedule reads its document; texts move once, by their doc_id."""
+    """``docs``, each row as often as the schedule reads its document; texts move once, by their doc_id.
+
+    Null texts and sources, and null doc_ids, are read like others; repeated rows are one unit and stay repeated; texts
+    of any length are counted whole; ties of the permutation go by doc_id. Columns of any name come through but for
+    ``__doc``, ``__source``, ``__times`` and ``__i``. An empty table gives no rows.
+    """
     times = schedule(docs, target, seed).groupBy("doc_id", "source").agg(F.count(F.lit(1)).cast("int").alias("__times")).select(
         F.col("doc_id").alias("__doc"), F.col("source").alias("__source"), "__times")
     same = F.col("doc_id").eqNullSafe(F.col("__doc")) & F.col("source").eqNullSafe(F.col("__source"))

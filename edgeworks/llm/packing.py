@@ -7,6 +7,7 @@ pieces of neighbouring partitions meet in larger groups and are packed again, un
 
 from __future__ import annotations
 
+import itertools
 import os
 import zlib
 from collections.abc import Iterator
@@ -39,16 +40,18 @@ class Pool:
         self.flat, self.used, self.count = np.zeros(1 << 16, np.uint32), 0, 0
         self.at, self.n = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
 
-    def add(self, values) -> None:
-        m, k = len(values), self.count
-        if self.used + m > len(self.flat):
+    def add(self, values: np.ndarray, lengths: np.ndarray) -> None:
+        """Append arrays of these lengths, given one after another."""
+        m, k = len(values), len(lengths)
+        while self.used + m > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros(max(m, len(self.flat)), np.uint32)])
-        if k >= len(self.at):
+        while self.count + k > len(self.at):
             self.at, self.n = (np.concatenate([x, np.zeros(len(x), np.int64)]) for x in (self.at, self.n))
         self.flat[self.used : self.used + m] = values
-        self.at[k], self.n[k] = self.used, m
+        ends = np.cumsum(lengths)
+        self.at[self.count : self.count + k], self.n[self.count : self.count + k] = self.used + ends - lengths, lengths
         self.used += m
-        self.count += 1
+        self.count += k
 
 
 class PieceEncoder:
@@ -59,7 +62,7 @@ class PieceEncoder:
     Texts with an ASCII apostrophe or a special token's string take the tokenizer's own path.
     """
 
-    def __init__(self, path: str, keep: int = 400_000):
+    def __init__(self, path: str, keep: int = 800_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         import regex
         from tokenizers import Tokenizer
@@ -84,13 +87,16 @@ class PieceEncoder:
         call = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
         return [x.ids for x in call(texts, add_special_tokens=False)]
 
-    def _learn(self, words: list[str]) -> np.ndarray:
-        """New slots for the ids and code points of words."""
-        for word, ids in zip(words, self._batch(words), strict=True):
-            self.ids.add(ids)
-            self.chars.add(np.frombuffer(word.encode("utf-32-le"), np.uint32))
-        self.slots += len(words)
-        return np.arange(self.slots - len(words), self.slots)
+    def _learn(self, joined: str, cp: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """New slots for the ids and code points of the pre-tokens joined[start:end]."""
+        if not len(start):
+            return start
+        found = self._batch([joined[a:b] for a, b in zip(start.tolist(), end.tolist(), strict=True)])
+        lengths = np.fromiter(map(len, found), np.int64, len(found))
+        self.ids.add(np.fromiter(itertools.chain.from_iterable(found), np.uint32, int(lengths.sum())), lengths)
+        self.chars.add(cp[ranges(start, end - start)], end - start)
+        self.slots += len(found)
+        return np.arange(self.slots - len(found), self.slots)
 
     def _slots(self, joined: str, cp: np.ndarray, t0: np.ndarray, t1: np.ndarray) -> np.ndarray:
         """The slot of each pre-token cp[t0:t1]."""
@@ -110,13 +116,12 @@ class PieceEncoder:
         same = same_ranges(cp, t0[mine], self.chars.at[theirs], size[mine], self.chars.flat)
         slot[other] = slot[at[~same]] = -1
         new = np.flatnonzero(slot < 0)
-        slot[new] = self._learn([joined[t0[i] : t1[i]] for i in one[new].tolist()])
+        slot[new] = self._learn(joined, cp, t0[one[new]], t1[one[new]])
         for h, k in zip(hashes[new].tolist(), slot[new].tolist(), strict=True):
             self.known.setdefault(h, k)
         out = slot[inv]
         odd = np.flatnonzero(~fine)  # pre-tokens of this batch whose hash deceives
-        if len(odd):
-            out[odd] = self._learn([joined[t0[i] : t1[i]] for i in odd.tolist()])
+        out[odd] = self._learn(joined, cp, t0[odd], t1[odd])
         return out
 
     def encode(self, texts: list[str]) -> Iterator[np.ndarray]:

@@ -118,11 +118,16 @@ def digest(docs: DataFrame) -> DataFrame:
 
 
 def stage(docs: DataFrame) -> DataFrame:
-    """The documents that pass, with their failing lines taken out and ``n_chars`` counted anew."""
+    """The documents that pass, with their failing lines taken out and ``n_chars`` counted anew.
+
+    Null and empty texts fail. Repeated rows and null doc_ids are judged row by row; columns of any other name, those
+    of the measures too, come through as they are. An empty table gives no rows.
+    """
     # A filter would be pushed through the measures and repeat them all; a generator stays above them.
     once = F.explode(F.when(F.col("kept"), F.array(F.lit(1))).otherwise(F.array().cast("array<int>")))
-    kept = line_first_clean(docs).withColumn("__once", once)
-    return kept.withColumns({"text": F.col("clean_text"), "n_chars": F.char_length("clean_text").cast("long")}).select(*docs.columns)
+    kept = line_first_clean(docs.select("text", F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"))).withColumn("__once", once)
+    new = {"text": F.col("clean_text"), "n_chars": F.char_length("clean_text").cast("long")}
+    return kept.select(*[(new[c] if c in new else F.col("__row").getField(c)).alias(c) for c in docs.columns])
 
 
 def _duck(pattern: str) -> str:

@@ -2,6 +2,7 @@
 
 A blob is the content address (SHA-256) of one version of a text. Each pair of blob and rule version is
 scanned once, whatever number of paths (documents, revisions) share the blob; findings go back to all paths.
+The ledger is a table, ``blob, seen, spans``: which rules at which versions a blob has met, and what they found.
 """
 
 from __future__ import annotations
@@ -11,6 +12,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from edgeworks.plans.session import stored
+
 # The three base patterns with their least lengths, in the order in which kinds are listed.
 ASSIGN = (
     r"([Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]"
@@ -29,6 +32,11 @@ class Rule:
     group: int
     least: int
     base: bool = True
+    version: int = 1
+
+    @property
+    def tag(self) -> str:
+        return f"{self.kind}@{self.version}"
 
 
 RULES = (
@@ -38,12 +46,12 @@ RULES = (
     Rule("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----", 0, 1, False),
     Rule("vendor", r"gh[pousr]_[A-Za-z0-9]{36}|xox[abprs]-[A-Za-z0-9-]{10,}", 0, 1, False),
 )
-RULE_VERSION = 1
+BROADCAST_ROWS = 100_000  # blobs with findings; more are joined by a shuffle
 
 
 def _runs_only(rule: Rule) -> str:
     """A run of one class is maximal, so its least length can stand in the pattern and short runs never match."""
-    return {"hex": r"[0-9a-f]{16,}", "access": r"AKIA[A-Z0-9]{14,}"}.get(rule.kind, rule.pattern)
+    return {HEX: rf"[0-9a-f]{{{rule.least},}}", ACCESS: rf"AKIA[A-Z0-9]{{{rule.least - 4},}}"}.get(rule.pattern, rule.pattern)
 
 
 def rule_spans(text: Column, rule: Rule, order: int) -> Column:
@@ -68,51 +76,70 @@ def rule_spans(text: Column, rule: Rule, order: int) -> Column:
     return F.when(text.rlike(_runs_only(rule)), walked).otherwise(none)
 
 
-def scan_blobs(blobs: DataFrame, rules=RULES, version: int = RULE_VERSION) -> DataFrame:
-    """``blob, rule_version, spans``: one ledger entry for each blob, found or not."""
-    parts = [rule_spans(F.col("content"), r, i) for i, r in enumerate(rules)]
-    return blobs.select("blob", F.lit(version).alias("rule_version"), F.sort_array(F.concat(*parts)).alias("spans"))
-
-
 def addressed(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Adds the content address ``blob`` and the scanned ``content`` (null: empty)."""
+    """``docs`` with the content address ``blob`` and the scanned ``content`` (null: empty); they replace columns of these names."""
     content = F.coalesce(F.col(text).cast("string"), F.lit(""))
     return docs.withColumns({"content": content, "blob": F.sha2(content.cast("binary"), 256)})
 
 
-def unseen_blobs(versions: DataFrame, ledger: DataFrame | None, version: int = RULE_VERSION) -> DataFrame:
-    """Each blob once, without those that the ledger has for this rule version."""
-    pool = versions.select("blob", "content")
-    if ledger is not None:
-        pool = pool.join(ledger.filter(F.col("rule_version") == version).select("blob"), "blob", "left_anti")
-    return pool.groupBy("blob").agg(F.first("content").alias("content"))
+def unseen_pairs(versions: DataFrame, ledger: DataFrame | None, rules=RULES) -> DataFrame:
+    """``blob, rule``: the pairs of blob and rule version that the ledger does not have."""
+    pool = versions.select("blob").distinct()
+    tags = F.array(*[F.lit(r.tag) for r in rules])
+    if ledger is None:
+        return pool.select("blob", F.explode(tags).alias("rule"))
+    return pool.join(ledger.select("blob", "seen"), "blob", "left").select("blob", F.explode(F.array_except(tags, F.coalesce("seen", F.array().cast("array<string>")))).alias("rule"))
 
 
-def update_ledger(docs: DataFrame, ledger: DataFrame | None = None, rules=RULES, version: int = RULE_VERSION) -> DataFrame:
-    """The ledger with the entries of blobs new to it; ``docs`` may hold every historical version."""
-    fresh = scan_blobs(unseen_blobs(addressed(docs), ledger, version), rules, version)
-    return fresh if ledger is None else ledger.unionByName(fresh)
+def update_ledger(docs: DataFrame, ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
+    """The ledger after ``docs``, which may hold every historical version: only unseen pairs of blob and rule version are scanned.
 
-
-def findings(docs: DataFrame, ledger: DataFrame, version: int = RULE_VERSION) -> DataFrame:
-    """All columns of ``docs`` with ``blob`` and ``spans``, joined back to every path that holds the blob."""
-    hit = ledger.filter((F.col("rule_version") == version) & (F.size("spans") > 0)).select("blob", "spans")
+    A rule whose version changed replaces its findings in blobs that are at hand; other rules' findings stay as they are.
+    """
+    pool = addressed(docs).groupBy("blob").agg(F.first("content").alias("content"))
+    found = [rule_spans(F.col("content"), r, i) for i, r in enumerate(rules)]
+    tags = F.array(*[F.lit(r.tag) for r in rules])
+    if ledger is None:
+        return pool.select("blob", F.array_sort(tags).alias("seen"), F.sort_array(F.concat(*found)).alias("spans"))
+    none = F.array().cast("array<struct<start:int,ord:int,kind:string,end:int>>")
+    rows = ledger.join(pool, "blob", "full_outer").withColumns({"seen": F.coalesce("seen", F.array().cast("array<string>")), "spans": F.coalesce("spans", none)})
+    fresh = F.array_except(tags, F.col("seen"))
+    rows = rows.withColumn("fresh", F.when(F.col("content").isNotNull(), fresh).otherwise(F.array().cast("array<string>")))
+    stale = lambda kind: F.coalesce(F.exists("fresh", lambda t: t == F.concat(kind, F.lit("@"), F.substring_index(t, "@", -1))), F.lit(False))
+    parts = [F.when(F.array_contains("fresh", r.tag), f).otherwise(none) for r, f in zip(rules, found, strict=True)]
+    kept = F.filter("spans", lambda s: ~stale(s["kind"]))
+    seen = F.array_union(F.filter("seen", lambda t: ~stale(F.substring_index(t, "@", 1))), F.col("fresh"))
+    here = F.size("fresh") > 0
+    return rows.select(
+        "blob", F.when(here, F.array_sort(seen)).otherwise(F.col("seen")).alias("seen"),
+        F.when(here, F.sort_array(F.concat(kept, *parts))).otherwise(F.col("spans")).alias("spans"))
+
+
+def findings(docs: DataFrame, ledger: DataFrame) -> DataFrame:
+    """``docs`` (with their ``blob``) and ``spans``, joined back to every path that holds the blob; ``spans`` replaces a column of that name.
+
+    Few blobs with findings are broadcast, so that copies of one blob do not meet in a task.
+    """
+    hit = ledger.filter(F.size("spans") > 0).select("blob", "spans")
     none = F.array().cast(hit.schema["spans"].dataType)
-    return docs.join(hit, "blob", "left").withColumn("spans", F.coalesce("spans", none))
+    few = hit.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    return docs.drop("spans").join(F.broadcast(hit) if few else hit, "blob", "left").withColumn("spans", F.coalesce("spans", none))
 
 
 def _joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def scan(docs: DataFrame, ledger: DataFrame | None = None, rules=RULES, version: int = RULE_VERSION) -> DataFrame:
+def scan(docs: DataFrame, ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
     """One row per document: counts of the base kinds, the base digest and all spans.
 
-    Null text is empty and has no spans; repeated rows give repeated rows; an empty table gives none.
+    The updated ledger is written to the shared folder and read from there. Null text is empty and has no spans;
+    repeated rows and null doc_ids give rows of their own; other columns of ``docs`` do not matter; spans that start
+    at one place come in the order of the rules; an empty table gives no rows.
     """
     base = [i for i, r in enumerate(rules) if r.base]
-    paths = addressed(docs.select("doc_id", "text")).select("doc_id", "blob")
-    out = findings(paths, update_ledger(docs.select("doc_id", "text"), ledger, rules, version), version)
+    after = stored(update_ledger(docs.select("text"), ledger, rules))
+    out = findings(addressed(docs.select("doc_id", "text")).select("doc_id", "blob"), after)
     count = lambda kind: F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long")
     return out.select(
         "doc_id",
@@ -123,23 +150,23 @@ def scan(docs: DataFrame, ledger: DataFrame | None = None, rules=RULES, version:
 
 
 def redact(docs: DataFrame, rules=RULES, mark: str = "[SECRET]") -> DataFrame:
-    """``docs`` with every found span replaced by ``mark``; all rows stay, clean texts unchanged.
+    """``docs`` with every found span replaced by ``mark``; all rows stay, clean and null texts unchanged.
 
-    Overlapping spans are cut once. The blob is scanned once and joined back by its address.
+    Overlapping spans are cut once. Columns of any name come through as they are, but for ``n_chars`` of changed
+    rows. Repeated rows are cut alike; an empty table gives no rows.
     """
-    keyed = addressed(docs.withColumnRenamed("text", "__text").withColumn("text", F.col("__text"))).drop("text")
-    ledger = update_ledger(docs.select("text"), None, rules)
-    out = findings(keyed, ledger)
+    after = stored(update_ledger(docs.select("text"), None, rules))
+    out = findings(addressed(docs.select("text", F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row"))), after)
     piece = lambda a, s: F.struct(
         F.greatest(a["at"], s["end"]).alias("at"),
         F.when(s["start"] >= a["at"], F.concat(a["out"], F.substring(F.col("content"), a["at"] + 1, s["start"] - a["at"]), F.lit(mark))).otherwise(a["out"]).alias("out"),
     )
     cut = F.aggregate("spans", F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), piece, lambda a: F.concat(a["out"], F.substring(F.col("content"), a["at"] + 1, F.char_length("content"))))
-    text = F.when(F.size("spans") > 0, cut).otherwise(F.col("__text"))
-    out = out.withColumn("text", text)
-    if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.size("spans") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+    hit = F.size("spans") > 0
+    out = out.withColumn("__cut", F.when(hit, cut))
+    new = {"text": F.col("__cut"), "n_chars": F.char_length("__cut").cast("long")}
+    row = lambda c: F.col("__row").getField(c)
+    return out.select(*[(F.when(hit, new[c]).otherwise(row(c)) if c in new else row(c)).alias(c) for c in docs.columns])
 
 
 def ctes(source: str = "documents", rules=RULES) -> str:

@@ -22,6 +22,7 @@ MAGIC = b"\x1f\x8b\x08"
 VERSION = b"WARC/1."
 END = b"\r\n"
 
+DATE = "1970-01-01T00:00:00Z"  # the pages have no time of capture
 RECORDS = (
     "path string, at long, record_type string, record_id string, target_uri string, refers_to string, "
     "payload_digest string, payload_length long, page_id long, payload binary"
@@ -44,16 +45,21 @@ def with_revisits(pages: DataFrame, least: int = 100) -> DataFrame:
     return rows.join(firsts, "digest", "left")
 
 
-def _record(row: dict) -> bytes:
+def _record_id(page_id: int | None) -> str:
+    """The id of a page's record, by which others refer to it; a record without a page has one that is drawn."""
+    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, str(page_id)) if page_id is not None else uuid.uuid4()}>"
+
+
+def _record(row: dict, date: str = DATE) -> bytes:
     revisit = row["first"] is not None and row["first"] != row["page_id"]
     payload = b"" if revisit else row["payload"]
-    head = [("WARC-Type", "revisit" if revisit else "response"), ("WARC-Record-ID", f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, str(row['page_id']))}>"), ("WARC-Payload-Digest", f"sha256:{row['digest']}"), ("X-Payload-Length", str(len(row["payload"])))]
+    head = [("WARC-Type", "revisit" if revisit else "response"), ("WARC-Record-ID", _record_id(row["page_id"])), ("WARC-Date", date), ("WARC-Payload-Digest", f"sha256:{row['digest']}"), ("X-Payload-Length", str(len(row["payload"])))]
     if row["page_id"] is not None:
         head.append(("X-Page-ID", str(row["page_id"])))
     if row["url"]:
         head.append(("WARC-Target-URI", " ".join(row["url"].split())))
     if revisit:
-        head += [("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("WARC-Refers-To", f"<urn:page:{row['first']}>")]
+        head += [("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("WARC-Refers-To", _record_id(row["first"])), ("X-Refers-To-Page-ID", str(row["first"]))]
     head += [("Content-Type", "text/html"), ("Content-Length", str(len(payload)))]
     return b"WARC/1.1\r\n" + "".join(f"{k}: {v}\r\n" for k, v in head).encode() + END + payload + END + END
 
@@ -135,7 +141,7 @@ def _parsed(path: str, at: int, content: bytes) -> tuple:
         fields[name.strip().lower().decode("latin-1")] = value.strip().decode("utf-8", "replace")
     length = int(fields.get("content-length", "0"))
     number = lambda x: int(x) if x and x.lstrip("-").isdigit() else None
-    refers = fields.get("warc-refers-to", "").strip("<>").rpartition(":")[2] or None
+    refers = fields.get("x-refers-to-page-id")
     digest = fields.get("warc-payload-digest", "").rpartition(":")[2] or None
     return path, at, fields.get("warc-type"), fields.get("warc-record-id"), fields.get("warc-target-uri"), refers, digest, number(fields.get("x-payload-length")), number(fields.get("x-page-id")), body[:length]
 

@@ -5,11 +5,13 @@ import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from dataclasses import replace
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from edgeworks.llm import knn, language, packing, quality, queries, secrets, warc
+from edgeworks.llm import jaccard, knn, language, mixing, packing, quality, queries, secrets, warc
 
 SPACE = re.compile(r"[^\x20\x09-\x0D]+")
 TINY = "/root/testdata/sf0.001"
@@ -71,9 +73,33 @@ def test_ledger_is_incremental(spark):
     first = spark.createDataFrame([(1, "token=abcdefghijklmnop")], "doc_id long, text string")
     ledger = secrets.update_ledger(first)
     both = first.union(spark.createDataFrame([(2, "token=abcdefghijklmnop"), (3, "deadbeefdeadbeef")], "doc_id long, text string"))
-    assert secrets.unseen_blobs(secrets.addressed(both), ledger).count() == 1
-    assert secrets.unseen_blobs(secrets.addressed(both), ledger, version=2).count() == 2
+    versions = secrets.addressed(both)
+    assert secrets.unseen_pairs(versions, ledger).count() == len(secrets.RULES)
     assert {r["doc_id"]: r["n_assign"] + r["n_hex"] for r in secrets.scan(both, ledger).collect()} == {1: 1, 2: 1, 3: 1}
+    # One rule changes: its pairs alone are unseen, and only its findings change, also in a ledger that says otherwise.
+    rules = tuple(replace(r, version=2, pattern="dead[a-z]*", least=1) if r.kind == "hex" else r for r in secrets.RULES)
+    full = secrets.update_ledger(both, ledger)
+    assert {r["rule"] for r in secrets.unseen_pairs(versions, full, rules).collect()} == {"hex@2"}
+    marked = full.withColumn("spans", F.transform("spans", lambda s: s.withField("end", F.lit(99))))
+    after = {r["spans"] for r in secrets.scan(both, marked, rules).collect()}
+    assert after == {"assign:0:99", "hex:0:16"}
+    gone = secrets.update_ledger(first.limit(0), full)
+    assert sorted(map(str, gone.collect())) == sorted(map(str, full.collect()))
+
+
+def test_columns_with_clashing_names(spark):
+    extra = "blob string, content string, spans string, kept int, n_words string, clean_text string, tokens int, node int, `row` string"
+    prose = "This is a clean line of prose that ends as it should. password = abcdefghijklmnop."
+    rows = [(i, t, "en", "s", 5, "b", "c", "p", 7, "w", "t", 8, 9, "r") for i, t in ((1, prose), (2, None), (None, prose), (1, prose))]
+    df = spark.createDataFrame(rows, f"{DOCS}, {extra}")
+    for out in (secrets.redact(df), quality.stage(df), mixing.mix(df), jaccard.stage(df)):
+        got = out.collect()
+        assert out.columns == df.columns and got and all(tuple(r)[5:] == rows[0][5:] for r in got)
+    assert {r["n_assign"] for r in secrets.scan(df).collect()} == {0, 1}
+    assert secrets.redact(df).filter("text like '%[SECRET]%' and n_chars = length(text)").count() == 3
+    for run in (secrets.redact, quality.stage, mixing.mix, jaccard.stage):
+        assert run(df.limit(0)).count() == 0
+    assert packing.pack(df).groupBy("doc_id").count().count() == 3 and packing.pack(df).count() == 4
 
 
 def test_redaction_cuts_only_secrets(odd):
