@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, slices, texts_of, word_codes, words_of
+from edgeworks.llm._text import BYTE_CODES, U64, Fingerprints, mix, released, slices, texts_of, word_codes, words_of
 from edgeworks.plans.session import reliable
 
 SKETCH_BITS = 18
@@ -105,7 +105,7 @@ def shard_counts(rows: DataFrame, unit: Unit) -> np.ndarray:
         return pdf.iloc[:1].assign(blob=[sum(np.frombuffer(b, dtype=f"<i{len(b) // step}").astype(np.int64) for b in pdf["blob"]).tobytes()])
 
     out = np.zeros(1 << SKETCH_BITS, np.int64)
-    for r in rows.select("text").mapInArrow(count, "part long, blob binary").groupBy("part").applyInPandas(add, "part long, blob binary").collect():
+    for r in rows.select("text").mapInArrow(released(count), "part long, blob binary").groupBy("part").applyInPandas(add, "part long, blob binary").collect():
         out[r["part"] * step : (r["part"] + 1) * step] = np.frombuffer(r["blob"], np.int64)
     usual = 4 * out.mean()
     return np.where(out > usual + SHARD_ROWS, -(-out // SHARD_ROWS), 1).astype(np.int32)
@@ -122,7 +122,7 @@ def _places(rows: DataFrame, unit: Unit, shards: np.ndarray) -> DataFrame:
                 rare = shards[_bucket(h)] == 1
                 yield pa.RecordBatch.from_arrays([pa.array(h[rare]), pa.array(keys[s:e][d[rare]]), pa.array(p0[rare].astype(np.int32))], names=["h", "key", "p0"])
 
-    return rows.mapInArrow(run, "h long, key long, p0 int")
+    return rows.mapInArrow(released(run), "h long, key long, p0 int")
 
 
 def _repeated(places: DataFrame) -> DataFrame:
@@ -146,7 +146,7 @@ def _repeated(places: DataFrame) -> DataFrame:
             last = h[-1]
             yield rest.filter(pa.array(keep))
 
-    return places.repartition("h").sortWithinPartitions("h").mapInArrow(run, "key long, p0 int")
+    return places.repartition("h").sortWithinPartitions("h").mapInArrow(released(run), "key long, p0 int")
 
 
 def _stretches(rows: DataFrame, repeated: DataFrame, unit: Unit, shards: np.ndarray) -> DataFrame:
@@ -191,7 +191,7 @@ def _stretches(rows: DataFrame, repeated: DataFrame, unit: Unit, shards: np.ndar
                     names=["h", "salt", "key", "lo", "starts", "body"])
 
     joined = rows.join(of_doc, "key", "left").select("key", "text", "found")
-    return joined.mapInArrow(run, "h long, salt int, key long, lo int, starts int, body binary")
+    return joined.mapInArrow(released(run), "h long, salt int, key long, lo int, starts int, body binary")
 
 
 Kernel = Callable[[np.ndarray, np.ndarray, np.ndarray, list[bytes], Unit], tuple[np.ndarray, np.ndarray, list[bytes]]]
@@ -259,7 +259,7 @@ def _judged(stretches: DataFrame, unit: Unit, shards: np.ndarray, kernel: Kernel
             yield from solve(held, open_)
 
     rows = stretches.repartition("h", "salt").sortWithinPartitions("h", "salt", "key", "lo")
-    return rows.mapInArrow(run, "w long, v long, key long, p int, n int, left int")
+    return rows.mapInArrow(released(run), "w long, v long, key long, p int, n int, left int")
 
 
 def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
@@ -290,7 +290,7 @@ def _settled(judged: DataFrame, first_stays: bool) -> DataFrame:
 
     order = judged.withColumn("rep", F.col("left") > 0)
     rows = order.repartition("w").sortWithinPartitions("w", "v", "rep", "key", "p").drop("rep")
-    return rows.mapInArrow(run, "key long, p int, n int")
+    return rows.mapInArrow(released(run), "key long, p int, n int")
 
 
 def numbered(docs: DataFrame) -> tuple[DataFrame, DataFrame | None]:

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgeworks.llm._components import components
-from edgeworks.llm._text import U64, mix, pieces, ranges, slices, texts_of, window_hashes, word_hashes
+from edgeworks.llm._text import U64, mix, pieces, ranges, released, slices, texts_of, window_hashes, word_hashes
 from edgeworks.plans.session import small_batches, stored
 
 SHINGLE = 5
@@ -121,7 +121,7 @@ def _sets(rows: DataFrame) -> DataFrame:
             pa.array([c.astype("<i8").tobytes() for c in counts.reshape(k, step)], pa.binary()),
         ], names=names)
 
-    return rows.mapInArrow(run, "kind int, doc_id long, node long, also long, n long, blob binary")
+    return rows.mapInArrow(released(run), "kind int, doc_id long, node long, also long, n long, blob binary")
 
 
 def _sketch(parts: DataFrame) -> np.ndarray:
@@ -183,7 +183,7 @@ def _prefixes(rows: DataFrame, classes: np.ndarray, other: dict[tuple[int, int],
                     pa.array(np.concatenate(parts).view(np.int64)), pa.array(np.repeat(np.array(sizes, np.int32), lengths)),
                     pa.array(np.repeat(np.array(nodes, np.int64), lengths))], names=["h", "n", "node"])
 
-    return rows.mapInArrow(run, "h long, n int, node long")
+    return rows.mapInArrow(released(run), "h long, n int, node long")
 
 
 def _groups(prefixes: DataFrame) -> DataFrame:
@@ -264,7 +264,7 @@ def _groups(prefixes: DataFrame) -> DataFrame:
             yield small(*rest, seen)
 
     rows = prefixes.repartition("h").sortWithinPartitions("h", "n", "node")
-    return rows.mapInArrow(run, "s long, t long, members array<struct<node:long,n:int>>, h long, node long, n int")
+    return rows.mapInArrow(released(run), "s long, t long, members array<struct<node:long,n:int>>, h long, node long, n int")
 
 
 def _tiles(groups: DataFrame) -> DataFrame:
@@ -309,7 +309,7 @@ def _by_tile(rows: DataFrame, work: Callable[[pa.Table], pa.RecordBatch], schema
         if sum(b.num_rows for b in held):
             yield work(pa.Table.from_batches(held))
 
-    return rows.repartition(*keys).sortWithinPartitions(*keys, "n", "node").mapInArrow(run, schema)
+    return rows.repartition(*keys).sortWithinPartitions(*keys, "n", "node").mapInArrow(released(run), schema)
 
 
 def _numbered(*columns: np.ndarray) -> np.ndarray:
@@ -495,7 +495,7 @@ def _arrays(rows: DataFrame, first: DataFrame, need: DataFrame) -> DataFrame:
     where = stored(_some(first, need, "node"))
     if where.count() <= BROADCAST_ROWS:
         where = F.broadcast(where)
-    return rows.join(where, rows["key"] == where["at"]).select("node", "text").mapInArrow(build, "node long, blob binary")
+    return rows.join(where, rows["key"] == where["at"]).select("node", "text").mapInArrow(released(build), "node long, blob binary")
 
 
 def _decided(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
@@ -512,7 +512,7 @@ def _decided(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
 
     left = arrays.select(F.col("node").alias("a"), F.col("blob").alias("xa"))
     right = arrays.select(F.col("node").alias("b"), F.col("blob").alias("xb"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "xa", "xb").mapInArrow(decide, "a long, b long")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "xa", "xb").mapInArrow(released(decide), "a long, b long")
 
 
 def _links(rows: DataFrame, marks: DataFrame, first: DataFrame, prefixes: DataFrame) -> tuple[DataFrame, DataFrame]:

@@ -18,12 +18,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeworks.llm._text import U64, Fingerprints, ranges, same_ranges
+from edgeworks.llm._text import CACHES, U64, Fingerprints, ranges, released, same_ranges
 from edgeworks.plans.session import reliable
 
 CAPACITY = 2048
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 _loaded: dict[str, PieceEncoder] = {}
+CACHES.append(_loaded.clear)
 
 
 def default_tokenizer() -> str:
@@ -62,7 +63,7 @@ class PieceEncoder:
     Texts with an ASCII apostrophe or a special token's string take the tokenizer's own path.
     """
 
-    def __init__(self, path: str, keep: int = 800_000):
+    def __init__(self, path: str, keep: int = 400_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         import regex
         from tokenizers import Tokenizer
@@ -203,7 +204,7 @@ def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPAC
                 )
                 at = stop
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(cut, PIECES)
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(released(cut, True), PIECES)
 
 
 def lower_bound(counts: np.ndarray, capacity: int) -> int:
