@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import functools
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -56,18 +55,19 @@ BYTE_CODES = mix(np.arange(1, 257, dtype=U64)) | U64(1)
 _PLACED = mix(np.arange(1, (64 << 8) + 1, dtype=U64) * U64(_MULTIPLIER))  # by place below 64 and byte
 
 
-@functools.lru_cache(maxsize=1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    out = []
-    for base in (_MULTIPLIER, pow(_MULTIPLIER, -1, 1 << 64)):
-        p = np.full(n, base, U64)
-        p[0] = 1
-        out.append(np.multiply.accumulate(p))
-    return out[0], out[1]
+_kept_powers: list[tuple[np.ndarray, np.ndarray]] = []
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    return _powers(1 << max(21, int(n).bit_length()))
+    """Powers of the base and of its inverse, n at least; the longest so far are kept."""
+    if not _kept_powers or len(_kept_powers[0][0]) < n:
+        out = []
+        for base in (_MULTIPLIER, pow(_MULTIPLIER, -1, 1 << 64)):
+            p = np.full(1 << max(18, int(n).bit_length()), base, U64)
+            p[0] = 1
+            out.append(np.multiply.accumulate(p))
+        _kept_powers[:] = [(out[0], out[1])]
+    return _kept_powers[0]
 
 
 class Fingerprints:

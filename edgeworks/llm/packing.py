@@ -19,9 +19,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgeworks.llm._text import CACHES, U64, Fingerprints, ranges, released, same_ranges
-from edgeworks.plans.session import reliable
+from edgeworks.plans.session import reliable, small_batches
 
 CAPACITY = 2048
+BATCH_ROWS = 1000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 _loaded: dict[str, PieceEncoder] = {}
 CACHES.append(_loaded.clear)
@@ -63,7 +64,7 @@ class PieceEncoder:
     Texts with an ASCII apostrophe or a special token's string take the tokenizer's own path.
     """
 
-    def __init__(self, path: str, keep: int = 400_000):
+    def __init__(self, path: str, keep: int = 300_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         import regex
         from tokenizers import Tokenizer
@@ -172,7 +173,7 @@ def encoder(path: str) -> PieceEncoder:
     return _loaded[path]
 
 
-def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, slice_chars: int = 1_000_000) -> DataFrame:
+def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, slice_chars: int = 250_000) -> DataFrame:
     """A row per piece of each document: its ids, then id 0, cut only beyond ``capacity``; the first piece takes the remainder.
 
     Null text is empty and gives the one id 0. Repeated rows give repeated pieces.
@@ -268,7 +269,8 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, par
 
     ``part_pieces`` bounds a partition, ``fan`` the number of partitions that exchange. An empty table gives no rows.
     """
-    pieces = reliable(token_pieces(docs, path, capacity))
+    with small_batches(docs.sparkSession, BATCH_ROWS):
+        pieces = reliable(token_pieces(docs, path, capacity))
     whole = pieces.filter(F.col("length") == capacity).withColumns({
         "sequence_id": F.monotonically_increasing_id() + F.lit(1 << 62), "offset": F.lit(0).cast("long")})
     open_pieces = pieces.filter(F.col("length") < capacity)
