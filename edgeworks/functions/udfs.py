@@ -121,11 +121,6 @@ def _places(lines):
     return spark.sql("SELECT l_orderkey AS id, p.at FROM udtf_lines, LATERAL places(l_linenumber) p")
 
 
-@operator("SELECT l_orderkey AS id, unnest(range(1, l_linenumber + 1)) AS at FROM lineitem WHERE l_orderkey < 50")
-def table_function(spark, d):
-    return _places(table(spark, d, "lineitem", "l_orderkey", "l_linenumber").filter("l_orderkey < 50"))
-
-
 @operator("SELECT l_orderkey AS id, unnest(range(1, l_linenumber + 1)) AS at FROM lineitem")
 def table_function_all(spark, d):
     """Over every line."""

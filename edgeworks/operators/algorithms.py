@@ -14,7 +14,7 @@ from pyspark.sql.types import StructType
 from edgeworks.operators import layouts
 from edgeworks.operators.config import Config
 from edgeworks.operators.engine import (
-    BITMAP_VERTICES, BROADCAST_ROWS, Log, Prepared, bits_of, fixed_plans, messages, pick_flow, prepare, pull_level, small,
+    BITMAP_VERTICES, BROADCAST_ROWS, Log, Prepared, bits_of, fixed_plans, messages, pick_flow, prepare, pull_level, reach, small,
 )
 from edgeworks.plans.session import discard, read_stored, reliable, stored, write_stored
 
@@ -78,6 +78,14 @@ def _out_edges(frontier: DataFrame, n_front: int, degree: DataFrame) -> int:
     return degree.join(small(frontier.select("id"), n_front), "id").agg(F.sum("deg")).first()[0] or 0
 
 
+def _reached(got: DataFrame, bound: int | None) -> tuple[DataFrame, int]:
+    """Messages, and how many there are at most: counted, unless a bound is known that is small."""
+    if bound is not None:
+        return got, bound
+    got = got.persist()
+    return got, got.count()
+
+
 def _known(got: DataFrame, n_got: int, state: DataFrame) -> DataFrame:
     """The state of the vertices that messages reached: the state is scanned, and shuffled only if they are many."""
     return state.join(small(got.select("id"), n_got), "id", "left_semi")
@@ -97,8 +105,7 @@ def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: L
         began, frontier = time.time(), steps.last
         front_edges = _out_edges(frontier, n_front, degree) if degree is not None else 0
         flow = pick_flow(p.config, front_edges, p.n_edges)
-        got = messages(p, frontier, n_front, flow, message, F.min).persist()
-        n_got = got.count()
+        got, n_got = _reached(messages(p, frontier, n_front, flow, message, F.min), reach(p, n_front, flow))
         old = least(_known(got, n_got, steps.all)).withColumnRenamed("value", "old")
         new = got.join(small(old, n_got), "id", "left").filter("old is null or msg < old").select("id", F.col("msg").alias("value"))
         n_new = steps.add(new)
@@ -138,8 +145,7 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
             new = got.select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent"))
         else:
             active = frontier.select("id", F.col("id").alias("value"))
-            seen = messages(p, active, n_front, flow, lambda v, w, s: v, F.min).persist()
-            n_got = seen.count()
+            seen, n_got = _reached(messages(p, active, n_front, flow, lambda v, w, s: v, F.min), reach(p, n_front, flow))
             known = _known(seen, n_got, steps.all.select("id"))
             new = seen.join(small(known, n_got), "id", "left_anti").select("id", F.lit(step + 1).alias("depth"), F.col("msg").alias("parent"))
         n_new = steps.add(new)

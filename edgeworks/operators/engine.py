@@ -25,6 +25,7 @@ from edgeworks.plans.session import reliable, stored
 BROADCAST_ROWS = 200_000  # of two longs; longer frontiers and states are delivered by a shuffle
 BITMAP_VERTICES = 1 << 26  # a set of vertices as bits takes 8 MB at most; larger graphs pull by joins
 PRUNE_ROWS = 4096  # a longer frontier touches most id ranges, so its ranges are not looked up
+PRUNE_EDGES = 10_000_000  # fewer edges are read in less time than their ranges are looked up
 
 
 @contextmanager
@@ -70,7 +71,7 @@ class Prepared:
     ins: DataFrame | None = None
     cells: DataFrame | None = None
     n_edges: int = 0
-    max_degree: int = 0
+    max_degree: int = 0  # of out-lists; 0 if it is not known
     parts: int = 1
     own: Callable[[str], Column] | None = None
     routes: dict[str, DataFrame] = field(default_factory=dict)
@@ -128,7 +129,10 @@ def prepare(edges: DataFrame, n: int, config: Config) -> Prepared:
                 out.ins = _lists(out, edges, "in", placed or config.sync == "owned", "id")
             if config.flow == "push_pull" and config.undirected:
                 out.ins = out.outs  # one set of lists serves both flows
-            out.n_edges = (out.outs if out.outs is not None else out.ins).agg(F.sum("deg")).first()[0] or 0
+            lists = out.outs if out.outs is not None else out.ins
+            sizes = lists.groupBy("id").agg(F.sum("deg").alias("deg")).agg(F.sum("deg"), F.max("deg")).first()
+            out.n_edges = sizes[0] or 0
+            out.max_degree = (sizes[1] or 0) if out.outs is not None else 0
     out.seconds["preprocess"] = time.time() - began
     return out
 
@@ -151,6 +155,12 @@ def _routes(table: DataFrame, block: Column) -> DataFrame:
     return stored(table.select(block.alias("block"), "owner").distinct())
 
 
+def reach(p: Prepared, n_front: int, flow: str) -> int | None:
+    """How many vertices a push can reach at most, if that is few enough to broadcast."""
+    bound = n_front * p.max_degree
+    return bound if flow == "push" and 0 < bound <= BROADCAST_ROWS else None
+
+
 def pick_flow(config: Config, frontier_edges: int, n_edges: int) -> str:
     """Pull while the frontier's out-edges are more than one in ``alpha`` of all edges; ``mode`` fixes one of the two."""
     if config.flow != "push_pull":
@@ -177,7 +187,7 @@ def _sent(p: Prepared, table: DataFrame, name: str, send: str, active: DataFrame
 
 def _active_only(p: Prepared, table: DataFrame, column: str, block: Column, active: DataFrame, n_active: int) -> DataFrame:
     """Only the id ranges that hold active vertices: their directories of lists, or their cells."""
-    if n_active > PRUNE_ROWS:
+    if n_active > PRUNE_ROWS or p.n_edges < PRUNE_EDGES:
         return table
     found = [r[0] for r in active.select(block.alias("b")).distinct().collect()]
     return table.filter(F.col(column).isin(found))

@@ -71,13 +71,6 @@ def cross(spark, d):
     return r.select(F.col("r_regionkey").alias("row_id")).crossJoin(r.select(F.col("r_regionkey").alias("col_id")))
 
 
-@operator("SELECT o_orderkey, b.node FROM orders JOIN (VALUES (0, 0.0, 50000.0), (1, 50000.0, 150000.0), (2, 150000.0, 300000.0)) b(node, lo, hi) ON o_totalprice >= b.lo AND o_totalprice < b.hi")
-def range_join(spark, d):
-    """Bounds are as few as nodes, so they are sent to every task."""
-    bounds = spark.createDataFrame([(0, 0.0, 50000.0), (1, 50000.0, 150000.0), (2, 150000.0, 300000.0)], "node int, lo double, hi double")
-    return table(spark, d, "orders", "o_orderkey", "o_totalprice").join(F.broadcast(bounds), (F.col("o_totalprice") >= F.col("lo")) & (F.col("o_totalprice") < F.col("hi"))).select("o_orderkey", "node")
-
-
 @operator("SELECT o_orderkey, b.node FROM orders JOIN (VALUES (0, 0.0, 50000.0), (1, 50000.0, 150000.0), (2, 150000.0, 300000.0), (3, 300000.0, NULL)) b(node, lo, hi) ON o_totalprice >= b.lo AND (b.hi IS NULL OR o_totalprice < b.hi)")
 def range_join_open(spark, d):
     """The last range has no end, so no order is left out."""
@@ -131,12 +124,6 @@ def _hops(first: DataFrame, e: DataFrame) -> DataFrame:
     return a.join(b, F.col("a.dst") == F.col("b.src")).groupBy(F.col("a.src").alias("src"), F.col("b.dst").alias("dst")).agg(F.count(F.lit(1)).alias("ways"))
 
 
-@operator(f"WITH e AS ({PARTS}) SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src WHERE a.src < 20 GROUP BY 1, 2")
-def two_hop(spark, d):
-    e = graphs.parts(spark, d)
-    return _hops(e.filter("src < 20"), e)
-
-
 @operator(f"WITH e AS ({PARTS}) SELECT a.src, b.dst, count(*) AS ways FROM e a JOIN e b ON a.dst = b.src GROUP BY 1, 2")
 def two_hop_all(spark, d):
     """From every vertex."""

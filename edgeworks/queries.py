@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from edgeworks.operators import algorithms as alg
 from edgeworks.operators import layouts, placement, relational
 from edgeworks.operators.config import PRESETS, Config, preset
-from edgeworks.plans import advisor, measures, oracles
+from edgeworks.plans import advisor, measures, oracles, workloads
 from edgeworks.plans.session import reliable
 from edgeworks.sources import graphs
 from edgeworks.streaming import events as streams
@@ -32,8 +32,19 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+KEPT: dict[tuple[str, str], tuple[DataFrame, int]] | None = None  # graphs that stay loaded between queries, if a caller wants that
+
+
 def load(spark: SparkSession, d: str, name: str) -> tuple[DataFrame, int]:
     """A graph's edges, materialised once, and its number of vertices."""
+    if KEPT is not None:
+        if (d, name) not in KEPT:
+            KEPT[d, name] = _load(spark, d, name)
+        return KEPT[d, name]
+    return _load(spark, d, name)
+
+
+def _load(spark: SparkSession, d: str, name: str) -> tuple[DataFrame, int]:
     made = getattr(graphs, name)(spark, d)
     edges = reliable(made[0] if isinstance(made, tuple) else made)
     return edges, graphs.size_of(edges)
@@ -65,7 +76,6 @@ for _name, _graph, _config in [
     ("bfs_interleaved", "buyers", Config(placement="interleaved", flow="push_pull", **EARLY)),
     ("bfs_adj_dynamic", "parts", Config(builder="dynamic")),
     ("bfs_adj_count_sort", "parts", Config(builder="count_sort")),
-    ("bfs_road", "road", Config()),
     ("bfs_lattice", "lattice", Config()),
 ]:
     query(_name, oracles.bfs(_graph, _config.undirected))(_bfs(_graph, _config))
@@ -88,6 +98,14 @@ query("bfs_frontier_log_pull", f"""{_LEVELS} SELECT CAST(f.iter AS INTEGER) AS i
       CAST((SELECT coalesce(sum(k), 0) FROM ins WHERE id NOT IN (SELECT id FROM lv WHERE depth < f.iter)) AS BIGINT) AS edges_touched, coalesce(found, 0) AS found FROM f LEFT JOIN n USING (iter)""")(_log(Config(flow="pull", sync="owned")))
 
 
+query("bfs_frontier_log_early_stop", f"""{_LEVELS},
+      hit AS (SELECT f.iter, e.dst, min(e.src) AS first FROM f JOIN lv ON lv.depth = f.iter - 1 JOIN e ON e.src = lv.id WHERE e.dst NOT IN (SELECT id FROM lv WHERE depth < f.iter) GROUP BY f.iter, e.dst),
+      looked AS (SELECT hit.iter, count(*) AS k FROM hit JOIN e ON e.dst = hit.dst AND e.src <= hit.first GROUP BY hit.iter),
+      rest AS (SELECT f.iter, coalesce(sum(ins.k), 0) AS k FROM f JOIN ins ON ins.id NOT IN (SELECT id FROM lv WHERE depth < f.iter) LEFT JOIN hit ON hit.iter = f.iter AND hit.dst = ins.id WHERE hit.dst IS NULL GROUP BY f.iter)
+    SELECT CAST(f.iter AS INTEGER) AS iter, frontier, CAST(coalesce(looked.k, 0) + coalesce(rest.k, 0) AS BIGINT) AS edges_touched, coalesce(found, 0) AS found
+    FROM f LEFT JOIN n USING (iter) LEFT JOIN looked USING (iter) LEFT JOIN rest USING (iter)""")(_log(Config(flow="pull", sync="owned", **EARLY)))
+
+
 @query("bfs_push_pull_switches")
 def bfs_push_pull_switches(spark, d):
     edges, n = load(spark, d, "word")
@@ -122,12 +140,6 @@ for _name, _graph, _config in [
     query(_name, oracles.wcc(_graph))(_wcc(_graph, _config))
 
 
-@query("wcc_road_sizes", f"{oracles.wcc_ctes('road')} SELECT component, count(*) AS size FROM c GROUP BY component")
-def wcc_road_sizes(spark, d):
-    edges, n = load(spark, d, "road")
-    return alg.wcc(edges, n, Config()).result.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
-
-
 @query("wcc_lattice_sizes", f"{oracles.wcc_ctes('lattice')} SELECT component, count(*) AS size FROM c GROUP BY component")
 def wcc_lattice_sizes(spark, d):
     edges, n = load(spark, d, "lattice")
@@ -153,7 +165,6 @@ for _name, _graph, _config in [
     ("sssp_adj_pull", "parts", Config(flow="pull", sync="owned")),
     ("sssp_push_pull", "parts", Config(flow="push_pull")),
     ("sssp_grid", "parts", Config("grid", sync="owned")),
-    ("sssp_road", "road", Config()),
     ("sssp_lattice", "lattice", Config()),
 ]:
     query(_name, oracles.sssp(_graph))(_sssp(_graph, _config))
@@ -337,14 +348,9 @@ def rmat_degrees(spark, d):
     return layouts.degrees(graphs.rmat(spark, 8)).groupBy("deg").agg(F.count(F.lit(1)).alias("n"))
 
 
-for _g in ("users", "buyers", "road", "lattice", "chain", "rate", "supply", "regions", "links", "word", "parts"):
+for _g in ("users", "buyers", "lattice", "chain", "rate", "supply", "regions", "links", "word", "parts"):
     query(f"graph_{_g}", f"{oracles.EDGES[_g]}")(lambda spark, d, g=_g: load(spark, d, g)[0].select("src", "dst", "w"))
 
-query("graph_near", """WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 64) AS BIGINT)) AS v FROM embeddings),
-    s AS (SELECT a.vec_id AS src, b.vec_id AS dst, CAST(list_sum(list_transform(range(1, len(a.v) + 1), lambda i: a.v[i] * b.v[i])) AS BIGINT) AS w
-      FROM e a JOIN e b ON a.vec_id // 50 = b.vec_id // 50 AND a.vec_id <> b.vec_id)
-    SELECT src, dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) AS r FROM s) WHERE r <= 3""")(lambda spark, d: graphs.near(spark, d))
-
 query("graph_near_all", """WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 64) AS BIGINT)) AS v FROM embeddings),
     s AS (SELECT a.vec_id AS src, b.vec_id AS dst, CAST(list_sum(list_transform(range(1, len(a.v) + 1), lambda i: a.v[i] * b.v[i])) AS BIGINT) AS w FROM e a JOIN e b ON a.vec_id <> b.vec_id)
     SELECT src, dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) AS r FROM s) WHERE r <= 3""")(lambda spark, d: graphs.near_all(spark, d))
@@ -473,6 +479,27 @@ def build_scaling_work(spark, d):
     return out
 
 
+def _accounted(algorithm: str, graph: str, names: tuple[str, ...]) -> Query:
+    """End-to-end seconds by phase of one workload under several configurations."""
+    def run(spark, d):
+        return workloads.sweep(spark, lambda: getattr(graphs, graph)(spark, d), graph, algorithm, names)
+    return run
+
+
+for _algorithm, _names in workloads.CANDIDATES.items():
+    query(f"workload_{_algorithm}_phases")(_accounted(_algorithm, "parts", _names))
+
+
+@query("workload_best_and_regret")
+def workload_best_and_regret(spark, d):
+    return workloads.best_and_regret(spark, lambda: graphs.parts(spark, d), "parts")
+
+
+@query("build_scaling_slope")
+def build_scaling_slope(spark, d):
+    return workloads.build_slope(spark, (10, 11, 12, 13))
+
+
 for _module in (relational, udfs, streams):
     for _name, (_f, _sql) in _module.REGISTRY.items():
         query(_name, _sql)(_f)
