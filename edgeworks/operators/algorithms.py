@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from edgeworks.operators import layouts
+from edgeworks.operators import layouts, tail
 from edgeworks.operators.config import Config
 from edgeworks.operators.engine import (
     BITMAP_VERTICES, BROADCAST_ROWS, Log, Prepared, bits_of, fixed_plans, messages, pick_flow, prepare, pull_level, reach, small,
@@ -91,18 +91,23 @@ def _known(got: DataFrame, n_got: int, state: DataFrame) -> DataFrame:
     return state.join(small(got.select("id"), n_got), "id", "left_semi")
 
 
-def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: Log, degree: DataFrame | None, in_edges: int) -> DataFrame:
-    """Propagate minima until nothing improves; ``start`` is ``id, value``.
+def _minimum_loop(p: Prepared, start: DataFrame, weighted: bool, max_iters: int, log: Log, degree: DataFrame | None, in_edges: int) -> DataFrame:
+    """Propagate minima of value (``weighted``: value + w) until nothing improves; ``start`` is ``id, value``.
 
     The state is the least of all values a vertex ever had, so a step adds its improvements.
     """
     least = lambda df: df.groupBy("id").agg(F.min("value").alias("value"))
+    message = (lambda v, w, s: v + w) if weighted else (lambda v, w, s: v)
     steps = Steps(start, least)
     for step in range(max_iters):
         n_front = steps.rows
         if not n_front:
             break
         began, frontier = time.time(), steps.last
+        if degree is None and tail.fits(step, p.n_edges, p.n):
+            n_new = steps.add(tail.rest_of_minima(p.travelled, weighted, least(steps.all), frontier, max_iters - step))
+            log.add(step + 1, "tail", n_front, p.n_edges, n_new, time.time() - began)
+            break
         front_edges = _out_edges(frontier, n_front, degree) if degree is not None else 0
         flow = pick_flow(p.config, front_edges, p.n_edges)
         got, n_got = _reached(messages(p, frontier, n_front, flow, message, F.min), reach(p, n_front, flow))
@@ -111,7 +116,8 @@ def _minimum_loop(p: Prepared, start: DataFrame, message, max_iters: int, log: L
         n_new = steps.add(new)
         got.unpersist()
         log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, in_edges), n_new, time.time() - began)
-    _ended(steps.rows, max_iters)
+    else:
+        _ended(steps.rows, max_iters)
     return least(steps.all)
 
 
@@ -134,6 +140,10 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
         if not n_front:
             break
         began, frontier = time.time(), steps.last
+        if degree is None and tail.fits(step, p.n_edges, n):
+            n_new = steps.add(tail.rest_of_tree(p.travelled, steps.all, step, max_iters - step))
+            log.add(step + 1, "tail", n_front, p.n_edges, n_new, time.time() - began)
+            break
         front_edges = _out_edges(frontier, n_front, degree) if degree is not None else 0
         flow = pick_flow(config, front_edges, p.n_edges)
         looked = p.n_edges
@@ -154,7 +164,8 @@ def bfs(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
             front = bits_of(steps.last.select("id"), n)
             visited = visited | front
         log.add(step + 1, flow, n_front, _touched(p, flow, front_edges, looked), n_new, time.time() - began)
-    _ended(steps.rows, max_iters)
+    else:
+        _ended(steps.rows, max_iters)
     return Run(steps.all, log, p)
 
 
@@ -168,7 +179,7 @@ def wcc(edges: DataFrame, n: int, config: Config, max_iters: int = 1_000_000, co
     log, both = Log(), layouts.undirect(edges)
     start = both.select(F.col("src").alias("id")).distinct().select("id", F.col("id").alias("value"))
     degree = stored(layouts.degrees(both)) if counted or config.flow == "push_pull" else None
-    out = _minimum_loop(p, start, lambda v, w, s: v, max_iters, log, degree, p.n_edges)
+    out = _minimum_loop(p, start, False, max_iters, log, degree, p.n_edges)
     return Run(out.select("id", F.col("value").alias("component")), log, p)
 
 
@@ -179,7 +190,7 @@ def sssp(edges: DataFrame, n: int, source: int, config: Config, max_iters: int =
     p, log = prepare(edges, n, config), Log()
     start = edges.sparkSession.createDataFrame([(source, 0)], "id long, value long")
     degree = stored(layouts.degrees(edges)) if counted or config.flow == "push_pull" else None
-    out = _minimum_loop(p, start, lambda v, w, s: v + w, max_iters, log, degree, p.n_edges)
+    out = _minimum_loop(p, start, True, max_iters, log, degree, p.n_edges)
     return Run(out.select("id", F.col("value").alias("dist")), log, p)
 
 

@@ -66,6 +66,7 @@ class Prepared:
 
     config: Config
     n: int
+    travelled: DataFrame | None = None  # the edges that a search goes along, in no layout
     edges: DataFrame | None = None
     outs: DataFrame | None = None
     ins: DataFrame | None = None
@@ -97,6 +98,7 @@ def prepare(edges: DataFrame, n: int, config: Config) -> Prepared:
     if config.undirected:
         both = layouts.undirect(edges)
         edges = layouts.clean(both) if config.layout == "adjacency" else both
+    out.travelled = edges
     if config.placement == "placed":
         edges = reliable(edges)
         out.bounds, out.parts = placement.bounds(edges, n, config.nodes), config.nodes

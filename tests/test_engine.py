@@ -156,6 +156,7 @@ def test_plans_stay_the_same_size_over_90_levels(spark, monkeypatch):
         return real(df, *by)
 
     monkeypatch.setattr(alg, "write_stored", counted)
+    monkeypatch.setattr(alg.tail, "TAIL_AFTER", 10**9)  # steps to the end
     path = edges_of(spark, [(i, i + 1) for i in range(90)])
     assert alg.bfs(path, 91, 0, Config()).result.count() == 91
     push, leaves[:] = max(leaves), []
@@ -219,6 +220,37 @@ def test_loops_that_do_not_end_say_so(spark):
     assert alg.bfs(path, 6, 0, Config(), max_iters=6).result.count() == 6
 
 
+@pytest.mark.parametrize("config", [PRESETS["edge_array"], Config(flow="pull", sync="owned", sorted_lists=True, early_stop=True)], ids=str)
+def test_a_search_ends_in_one_task_with_the_same_rows(spark, monkeypatch, config):
+    """Three components, one a path; ids far apart, edges that come twice, weights of 0."""
+    rng = np.random.default_rng(3)
+    pairs = {(int(a), int(b)) for a, b in rng.integers(0, 25, (40, 2)) if a != b} | {(30 + i, 31 + i) for i in range(5)} | {(50, 51)}
+    rows = [(a, b, int(rng.integers(0, 5))) for a, b in sorted(pairs)]
+    edges, source = edges_of(spark, [*rows, rows[0]]), rows[0][0]
+    runs = [lambda: alg.bfs(edges, 60, source, config), lambda: alg.sssp(edges, 60, 30, config), lambda: alg.wcc(edges, 60, config)]
+    got = []
+    for after in (10**9, 2):
+        monkeypatch.setattr(alg.tail, "TAIL_AFTER", after)
+        done = [run() for run in runs]
+        assert any(r[1] == "tail" for d in done for r in d.log.rows) == (after == 2)
+        got.append([sorted((tuple(r) for r in d.result.collect()), key=repr) for d in done])
+    assert got[0] == got[1]
+
+
+def test_a_tail_keeps_the_limit_and_the_range_of_a_long():
+    from edgeworks.operators import tail
+
+    src, dst = np.arange(6), np.arange(1, 7)
+    one, yes = np.zeros(1, np.int64), np.ones(1, bool)
+    assert tail.levels(src, dst, one, one, yes, 7)[1].tolist() == [1, 2, 3, 4, 5, 6]
+    with pytest.raises(RuntimeError):
+        tail.levels(src, dst, one, one, yes, 3)
+    with pytest.raises(OverflowError):
+        tail.minima(src, dst, np.full(6, 1 << 62), one, one, yes, 7)
+    none = np.zeros(0, np.int64)
+    assert [len(c) for c in tail.levels(none, none, none, none, none.astype(bool), 9)] == [0, 0, 0]
+
+
 def test_interleaved_edges_are_spread_over_the_nodes(spark):
     from edgeworks.operators.engine import prepare
 
