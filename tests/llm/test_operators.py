@@ -210,6 +210,49 @@ def test_language_profiles_and_held_out_accuracy(spark, odd):
         assert r["doc_id"] not in (0, 1) or r["lang_pred"] == "und"
 
 
+def _coded(gram):
+    """The code that a profile holds for an n-gram spelt with ``_`` as the pad."""
+    places = [0 if c == "_" else ord(c) for c in gram]
+    if len(places) == 1:
+        return places[0] | 1 << 63
+    a, b, c = places if len(places) == 3 else (*places, 0x1FFFFF)
+    return a << 42 | b << 21 | c
+
+
+def _brute_nearest(text, profiles, size):
+    """Label and score by the definition: each of a text's best n-grams is as far off as its rank differs, ``size`` if unknown."""
+    counts = Counter()
+    low = lambda c: c.lower() if len(c.lower()) == 1 else c
+    for word in "".join(low(c) if c.isalpha() else " " for c in text or "").split():
+        p = f"_{word}_"
+        counts.update([*word, *(p[i : i + k] for k in (2, 3) for i in range(len(p) - k + 1))])
+    if not counts or not profiles:
+        return "und", 0.0
+    fold = lambda code: code * 0x9E3779B97F4A7C15 % (1 << 64) >> 24  # noqa: E731 - the order of n-grams that come equally often
+    best = sorted((-n, fold(_coded(g)), _coded(g)) for g, n in counts.items())[:size]
+    far = {}
+    for label, profile in sorted(profiles.items()):
+        at = {int(code): r for r, code in enumerate(profile)}
+        far[label] = sum(abs(r - at[code]) if code in at else size for r, (_, _, code) in enumerate(best))
+    label = min(far, key=lambda k: (far[k], k))
+    return label, 1 - far[label] / (len(best) * size)
+
+
+@pytest.mark.parametrize("size", [7, 300])
+def test_language_distances_equal_brute_force(spark, odd, size):
+    docs = spark.read.parquet(f"{TINY}/documents.parquet").select("doc_id", "text", "lang")
+    profiles = language.learn_profiles(docs, size)
+    twins = {**profiles, "zz": profiles[min(profiles)]}  # a copy of the first profile: ties go to the smaller label
+    rows = docs.union(odd.select("doc_id", "text", "lang")).union(docs.limit(3)).union(spark.createDataFrame([(-1, "żółw", None), (-2, "q", None), (-3, "12 34", None)], docs.schema))
+    want = Counter()
+    for r in rows.collect():
+        label, score = _brute_nearest(r["text"], twins, size)
+        want[r["doc_id"], label, round(score, 9)] += 1
+    got = Counter((r["doc_id"], r["lang_pred"], round(r["score"], 9)) for r in language.predict(rows, twins, size).collect())
+    assert got == want and len({label for _, label, _ in got}) >= 3
+    assert {tuple(r) for r in language.predict(odd.select("doc_id", "text"), {}, size).select("lang_pred", "score").collect()} == {("und", 0.0)}
+
+
 def test_voronoi_top_k_equals_brute_force(spark):
     rng = np.random.default_rng(5)
     rows = [(i, [float(x) for x in rng.normal(size=8)], 0) for i in range(300)]
