@@ -5,7 +5,7 @@ import numpy as np
 import pytest
 
 from edgeworks import queries
-from edgeworks.operators import nearest
+from edgeworks.operators import nearest, retrieval
 from edgeworks.sources import graphs
 
 
@@ -58,3 +58,28 @@ def test_nearest_of_few_vectors(spark):
     df = spark.createDataFrame([(1, [1, 2]), (2, [3, 4])], "id long, v array<long>")
     assert sorted(tuple(r) for r in nearest.best_others(df, 3).collect()) == [(1, 2, 11), (2, 1, 11)]
     assert nearest.best_others(df.limit(0), 3).count() == 0
+
+
+def test_best_items_of_every_user(spark, monkeypatch):
+    """Copies, ties, a zero user and products below 0; many cells, more than one group of a cell, and fewer items than asked for."""
+    monkeypatch.setattr(retrieval, "CELL_USERS", 20)
+    monkeypatch.setattr(retrieval, "GROUP_USERS", 15)
+    rng = np.random.default_rng(5)
+    u = np.vstack([rng.normal(size=(250, 4)), np.zeros((1, 4)), np.tile([1.0, 2.0, 0.0, -1.0], (40, 1))])
+    v = np.vstack([rng.normal(size=(300, 4)), np.tile([3.0, 3.0, 0.0, 0.0], (20, 1)), rng.integers(-2, 3, (40, 4))])
+    names = rng.permutation(5000)[: len(v)]
+    frame = lambda ids, f: spark.createDataFrame([(int(i), x.tolist()) for i, x in zip(ids, f, strict=True)], "id long, f array<double>")
+    score = lambda a, b: (((0.0 + a[0] * b[0]) + a[1] * b[1]) + a[2] * b[2]) + a[3] * b[3]
+    for items, count in ((slice(None), 3), (slice(0, 2), 2)):
+        got = retrieval.top_items(frame(range(len(u)), u), frame(names[items], v[items]), 3).collect()
+        want = [(i, int(n), s) for i, a in enumerate(u) for s, n in sorted(((score(a, b), n) for b, n in zip(v[items], names[items], strict=True)), key=lambda x: (-x[0], x[1]))[:3]]
+        assert len(got) == count * len(u) and sorted(map(tuple, got)) == sorted(want)
+    assert retrieval.top_items(frame([], u[:0]), frame(names, v), 3).count() == 0
+
+
+def test_few_pairs_are_left_to_meet():
+    """Of 2000 users and 4000 items, most are never multiplied."""
+    rng = np.random.default_rng(6)
+    u, v = 1 + rng.random((2000, 4)) / 2, 1 + rng.random((4000, 4)) / 2
+    rows = [np.stack(x[:2]) for x in retrieval.best(u, v, np.arange(4000), 3)]
+    assert sum(r.shape[1] for r in rows) == 6000 and len(rows) > 40
