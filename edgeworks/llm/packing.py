@@ -55,9 +55,17 @@ class Pool:
         self.used += m
         self.count += k
 
+    def only(self, which: np.ndarray) -> None:
+        """Keep the arrays ``which``, in that order."""
+        values, lengths = self.flat[ranges(self.at[which], self.n[which])], self.n[which]
+        self.used = self.count = 0
+        self.add(values, lengths)
+
 
 class PieceEncoder:
-    """Encodes whole batches; each distinct pre-token goes through the tokenizer once per worker.
+    """Encodes whole batches; a distinct pre-token goes through the tokenizer once while it is known.
+
+    Beyond ``keep`` known ones those that came again stay, the most used of them if they are too many.
 
     Pre-tokens of the byte-level pattern are runs of one character class, found on the code point array. A hash finds
     the ids of one that is known, and its code points are compared with the known ones.
@@ -84,6 +92,21 @@ class PieceEncoder:
         self.known: dict[int, int] = {}
         self.slots = 0
         self.ids, self.chars = Pool(), Pool()
+        self.uses = np.zeros(1 << 14, np.int32)  # later batches that a slot served, halved at each clearance
+
+    def _thin(self) -> None:
+        """Forget slots that no later batch asked for, and the least used beyond half of ``keep``."""
+        hashes = np.fromiter(self.known.keys(), U64, len(self.known))
+        slot = np.fromiter(self.known.values(), np.int64, len(self.known))
+        uses = self.uses[slot]
+        stay = np.flatnonzero(uses)
+        stay = stay[np.argsort(-uses[stay], kind="stable")[: self.keep // 2]]
+        for pool in (self.ids, self.chars):
+            pool.only(slot[stay])
+        self.slots = len(stay)
+        self.known = dict(zip(hashes[stay].tolist(), range(self.slots), strict=True))
+        self.uses[: self.slots] = uses[stay] >> 1
+        self.uses[self.slots :] = 0
 
     def _batch(self, texts: list[str]) -> list[list[int]]:
         call = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
@@ -98,12 +121,14 @@ class PieceEncoder:
         self.ids.add(np.fromiter(itertools.chain.from_iterable(found), np.uint32, int(lengths.sum())), lengths)
         self.chars.add(cp[ranges(start, end - start)], end - start)
         self.slots += len(found)
+        if self.slots > len(self.uses):
+            self.uses = np.concatenate([self.uses, np.zeros(self.slots, np.int32)])
         return np.arange(self.slots - len(found), self.slots)
 
     def _slots(self, joined: str, cp: np.ndarray, t0: np.ndarray, t1: np.ndarray) -> np.ndarray:
         """The slot of each pre-token cp[t0:t1]."""
         if self.slots > self.keep:
-            self._clear()
+            self._thin()
         size = t1 - t0
         hashes, one, inv = np.unique(Fingerprints(cp.astype(U64) + U64(1))(t0, t1), return_index=True, return_inverse=True)
         like = one[inv]
@@ -117,6 +142,7 @@ class PieceEncoder:
         at, mine, theirs, other = at[same], mine[same], theirs[same], at[~same]
         same = same_ranges(cp, t0[mine], self.chars.at[theirs], size[mine], self.chars.flat)
         slot[other] = slot[at[~same]] = -1
+        self.uses[slot[slot >= 0]] += 1
         new = np.flatnonzero(slot < 0)
         slot[new] = self._learn(joined, cp, t0[one[new]], t1[one[new]])
         for h, k in zip(hashes[new].tolist(), slot[new].tolist(), strict=True):
@@ -173,7 +199,7 @@ def encoder(path: str) -> PieceEncoder:
     return _loaded[path]
 
 
-def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, slice_chars: int = 250_000) -> DataFrame:
+def token_pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, slice_chars: int = 500_000) -> DataFrame:
     """A row per piece of each document: its ids, then id 0, cut only beyond ``capacity``; the first piece takes the remainder.
 
     Null text is empty and gives the one id 0. Repeated rows give repeated pieces.

@@ -279,3 +279,16 @@ def test_grams_do_not_depend_on_the_slice():
     for i, t in enumerate(texts):
         assert sorted(codes[owner == i].tolist()) == sorted(language.grams([t])[0].tolist()), t
     assert len(language.grams([b"ab"])[0]) == 2 + 3 + 2
+
+
+def test_frequent_pre_tokens_stay_known():
+    """When the known ones are too many, those that came again are not tokenized anew; ids stay those of the tokenizer."""
+    from edgeworks.llm import packing
+
+    enc = packing.PieceEncoder(packing.default_tokenizer(), keep=60)
+    asked, plain = [], enc._batch
+    enc._batch = lambda texts: asked.extend(texts) or plain(texts)
+    texts = [f"often seen {' '.join(f'w{chr(97 + i)}{chr(97 + j)}q' for j in range(25))}" for i in range(20)]
+    got = [next(enc.encode([t])).tolist() for t in texts]
+    assert got == [x.ids for x in enc.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    assert asked.count("often") == asked.count(" seen") == 1 and enc.slots < 120
