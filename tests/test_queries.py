@@ -22,3 +22,12 @@ def test_every_sql_has_its_query():
 def test_entry_gives_ten_rows(spark):
     rows = __spark_entry__.entry(spark).collect()
     assert len(rows) == 10 and rows[0]["rank"] >= rows[-1]["rank"]
+
+
+READERS = ["radix_passes"]
+
+
+@pytest.mark.parametrize("name", READERS)
+def test_query_reads_its_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        queries.queries()[name](spark, str(tmp_path)).collect()
