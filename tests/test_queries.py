@@ -24,7 +24,7 @@ def test_entry_gives_ten_rows(spark):
     assert len(rows) == 10 and rows[0]["rank"] >= rows[-1]["rank"]
 
 
-READERS = ["rmat_edges", "radix_passes"]
+READERS = ["rmat_degrees", "rmat_edges", "radix_passes"]
 
 
 @pytest.mark.parametrize("name", READERS)
