@@ -24,7 +24,7 @@ def test_entry_gives_ten_rows(spark):
     assert len(rows) == 10 and rows[0]["rank"] >= rows[-1]["rank"]
 
 
-READERS = ["advisor_answer_key", "break_even", "loading_model", "rmat_degrees", "rmat_edges", "radix_passes"]
+READERS = ["build_scaling_work", "advisor_answer_key", "break_even", "loading_model", "rmat_degrees", "rmat_edges", "radix_passes"]
 
 
 @pytest.mark.parametrize("name", READERS)
