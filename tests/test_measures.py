@@ -61,3 +61,23 @@ def test_phase_clock(spark):
     assert clock.total() >= 2 and clock.frame(spark).count() == 2
     with pytest.raises(ValueError), clock.phase("lunch"):
         pass
+
+
+def test_a_layout_is_made_once_and_counts_in_each_run(spark, monkeypatch):
+    from edgeworks.plans import workloads
+
+    made = []
+    real = workloads.prepare
+
+    def counted(*args):
+        made.append(real(*args))
+        made[-1].seconds["preprocess"] = 1000.0
+        return made[-1]
+
+    monkeypatch.setattr(workloads, "prepare", counted)
+    monkeypatch.setattr(workloads.alg, "prepare", None)  # no algorithm makes a layout of its own
+    monkeypatch.setattr(workloads, "CANDIDATES", {"bfs": ("edge_array", "list_push"), "spmv": ("edge_array", "list_push")})
+    edges = spark.createDataFrame([(0, 1, 1), (1, 2, 1), (0, 2, 1)], "src long, dst long, w long")
+    rows = workloads.best_and_regret(spark, lambda: edges, "toy", ("bfs", "spmv")).collect()
+    assert len(made) == 2 and [r["algorithm"] for r in rows] == ["bfs", "spmv"]
+    assert all(r["best_total"] > 1000 and r["regret"] >= 0 for r in rows)
